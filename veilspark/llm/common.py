@@ -93,7 +93,7 @@ class CachedTokenizer:
     a text can be cut before every space, and the ids of those chunks are cached, too.
     """
 
-    def __init__(self, path: str, pattern: str, most: int = 400_000):
+    def __init__(self, path: str, pattern: str, most: int = 1_000_000):
         from tokenizers import Tokenizer
 
         inner = Tokenizer.from_file(path)
@@ -104,7 +104,7 @@ class CachedTokenizer:
         self.code = "H" if self.kind.itemsize == 2 else "I"
         self.to_letters = _byte_letters()
         self.space = self.to_letters[ord(" ")]
-        self.pieces = PieceCache(most)
+        self.pieces = PieceCache(most // 4)
         self.chunks = PieceCache(most)
 
     def _ids(self, letters: str) -> bytes:
