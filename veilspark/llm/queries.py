@@ -6,8 +6,10 @@ from collections.abc import Callable
 
 from veilspark import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from .bpe import round_trip_digest
+from .langid import held_out, predict, train
 from .packing import pack
 from .quality import quality
 from .token_store import digests, read_store, write_store
@@ -65,3 +67,10 @@ SELECT doc_id, CAST(n_words AS BIGINT) AS n_words, CAST(word_chars AS BIGINT) AS
             OR NOT regexp_matches(t, '\p{L}')) AS kept
 FROM f
 """
+
+
+@query
+def op4_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    model = train(docs.where(~held_out(F.col("doc_id"))), _tokenizer_assets.path("byte_bpe_multi_50k.tiktoken"))
+    return predict(docs, model).select("doc_id", held_out(F.col("doc_id")).alias("held_out"), "lang_pred", "score")
