@@ -9,6 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .bpe import round_trip_digest
+from .html_text import extract_text
 from .langid import held_out, predict, train
 from .packing import pack
 from .quality import quality
@@ -91,3 +92,8 @@ s AS (SELECT q.vec_id AS query_id, r.vec_id, CAST(list_sum(list_transform(range(
 k AS (SELECT *, CAST(row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id) AS INT) AS rank FROM s)
 SELECT query_id, rank, vec_id, score FROM k WHERE rank <= 5
 """
+
+
+@query
+def op7_html_text(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return extract_text(table(spark, sf_dir, "pages"))
