@@ -13,6 +13,7 @@ from .html_text import extract_text
 from .langid import held_out, predict, train
 from .packing import pack
 from .quality import quality
+from .repeats import remove_repeats
 from .token_store import digests, read_store, write_store
 from .topk import quantized, top_k
 
@@ -97,3 +98,8 @@ SELECT query_id, rank, vec_id, score FROM k WHERE rank <= 5
 @query
 def op7_html_text(spark: SparkSession, sf_dir: str) -> DataFrame:
     return extract_text(table(spark, sf_dir, "pages"))
+
+
+@query
+def op9_repeated_spans(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return remove_repeats(table(spark, sf_dir, "documents"), keep_text=False)
