@@ -11,6 +11,7 @@ from pyspark.sql import functions as F
 from .bpe import round_trip_digest
 from .html_text import extract_text
 from .langid import held_out, predict, train
+from .near_dups import near_duplicates
 from .packing import pack
 from .quality import quality
 from .repeats import remove_repeats
@@ -103,3 +104,8 @@ def op7_html_text(spark: SparkSession, sf_dir: str) -> DataFrame:
 @query
 def op9_repeated_spans(spark: SparkSession, sf_dir: str) -> DataFrame:
     return remove_repeats(table(spark, sf_dir, "documents"), keep_text=False)
+
+
+@query
+def op2_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return near_duplicates(table(spark, sf_dir, "documents"))
