@@ -11,6 +11,7 @@ from pyspark.sql import functions as F
 from .bpe import round_trip_digest
 from .html_text import extract_text
 from .langid import held_out, predict, train
+from .lines import drop_repeated_lines
 from .near_dups import near_duplicates
 from .packing import pack
 from .quality import quality
@@ -109,3 +110,9 @@ def op9_repeated_spans(spark: SparkSession, sf_dir: str) -> DataFrame:
 @query
 def op2_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicates(table(spark, sf_dir, "documents"))
+
+
+@query
+def op10_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows = drop_repeated_lines(table(spark, sf_dir, "documents"))
+    return rows.select("doc_id", "n_lines", "n_removed", F.sha2("text", 256).alias("kept_sha256"))
