@@ -3,8 +3,9 @@
 A byte goes if a string of `length` bytes that covers it also starts earlier: in a document with a smaller id, or earlier in
 the same one. Three steps, each over chunks of documents (exchange.py):
 
-1. Every window of `length` bytes names the least hash among its half-length strings. Equal windows name equal hashes, so a
-   window whose hash is named at one place only, in the whole corpus, repeats nowhere. Chunks ask how many chunks name a hash.
+1. Every window of `length` bytes names the least hash among its strings of 36 bytes (for a length of 100); neighbours that name one hash are a
+   group. Equal windows name equal hashes, so a window whose hash is named at one place only, in the whole corpus, repeats
+   nowhere. Chunks ask who else names a hash, and whether an earlier chunk has the whole group: most repeats end here.
 2. The windows left over are put in suffix order within the chunk, from ranks of 8, 16, 32 ... bytes. Equal windows are
    neighbours there, by position; so a window's previous smaller position with `length` bytes in common is the neighbour
    before it: its longest previous factor in the chunk reaches `length` or not. Windows that are the first of their kind in
@@ -21,11 +22,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .exchange import ASK, CHUNK_BYTES, REPLY, STATE, answered, by_bucket, in_chunks, messages, mixed, pack_words, unpack_words
+from .exchange import ASK, CHUNK_BYTES, MESSAGE, REPLY, STATE, answered, by_bucket, in_chunks, messages, mixed, pack_words, unpack_words
 
 LENGTH = 100
 SLICE_BYTES = 1 << 19
-ANCHOR_WIDTH = 5  # bytes of an anchor's fingerprint: false meetings only leave windows over for step 2
+VALUE_WIDTH = 4  # bytes of a named hash in its bucket: false meetings only leave windows over for step 2
+CONTENT_WIDTH = 7  # bytes of a group's content among those with its named hash
+_LOW = np.uint64((1 << 8 * VALUE_WIDTH) - 1)
 _BASES = (np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F))
 
 
@@ -57,6 +60,31 @@ def sliding(values: np.ndarray, width: int, pick) -> np.ndarray:
     return values if span == width else pick(values[: values.size - (width - span)], values[width - span :])
 
 
+class Groups:
+    """Groups of windows in order: first window, number, hash, content; `asks` are the first of each (hash, content) in the chunk."""
+
+    def __init__(self, first: np.ndarray, size: np.ndarray, value: np.ndarray, content: np.ndarray, named: np.ndarray):
+        self.first, self.size, self.value, self.content = first, size, value, content
+        values, places = np.unique(named, return_counts=True)  # a group may name its hash at two places
+        order = np.lexsort((np.arange(value.size), content, value))
+        new = np.ones(value.size, bool)
+        new[1:] = (value[order][1:] != value[order][:-1]) | (content[order][1:] != content[order][:-1])
+        self.asks = order[new]  # by value, then content
+        self.asked_by = np.zeros(value.size, np.int64)
+        self.asked_by[order] = np.cumsum(new) - 1
+        self.met_here = np.ones(value.size, bool)
+        self.met_here[self.asks] = False
+        self.twice_here = places[np.searchsorted(values, value)] > 1 if value.size else np.zeros(0, bool)
+
+    def keys(self, buckets: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """The order of the asking groups by bucket, the buckets and where each begins; within a bucket by (fingerprint, content)."""
+        value = self.value[self.asks]
+        bucket = ((value >> np.uint64(41)) % np.uint64(buckets)).astype(np.int32)
+        order = np.lexsort((self.content[self.asks], value & _LOW, bucket))
+        kept, starts = np.unique(bucket[order], return_index=True)
+        return order, kept, np.append(starts, order.size)
+
+
 class Chunk:
     """The documents of a chunk in order, as one array of bytes; later copies of a document in it are known as such."""
 
@@ -99,32 +127,36 @@ class Chunk:
         np.add.at(edge, self.ends[part] - at - self.length + 1, -1)
         return at, self.data[at:end], np.cumsum(edge[:-1]) > 0
 
-    def anchors(self):
-        """For each slice: its first byte, the windows' least hashes, which windows count, and the positions' hashes with the named ones."""
-        half = self.length // 2
-        for at, data, begins in self.slices():
-            grams = mixed(gram_hashes(data, half, _BASES[0])) >> np.uint64(1)
-            least = sliding(grams, self.length - half + 1, np.minimum)
-            yield at, grams, least, begins[: least.size]
-
-    def named(self) -> tuple[np.ndarray, np.ndarray]:
-        """Hashes that windows name, ascending, and at how many positions of the chunk."""
-        span = self.length - self.length // 2 + 1
-        found = []
-        for _, grams, least, begins in self.anchors():
-            padded = np.concatenate([np.zeros(span - 1, np.uint64), np.where(begins, least, np.uint64(0)), np.zeros(span - 1, np.uint64)])
-            top = sliding(padded, span, np.maximum)[: grams.size]
-            found.append(grams[grams == top])
-        return np.unique(np.concatenate(found), return_counts=True) if found else (np.zeros(0, np.uint64), np.zeros(0, np.int64))
-
-    def candidates(self, repeated: np.ndarray) -> np.ndarray:
-        """Positions of windows that name a repeated hash, ascending."""
-        out = [np.zeros(0, np.int64)]
-        for at, _, least, begins in self.anchors():
-            if repeated.size:
-                k = np.minimum(np.searchsorted(repeated, least), repeated.size - 1)
-                out.append(np.nonzero(begins & (repeated[k] == least))[0] + at)
-        return np.concatenate(out)
+    def groups(self) -> Groups:
+        """Neighbouring windows that name one hash; a group's first and last window meet, so they hold all of it."""
+        gram = max(1, self.length * 9 // 25)
+        span = self.length - gram + 1
+        inside = [*range(0, self.length - gram, gram), self.length - gram]
+        parts = []
+        with np.errstate(over="ignore"):
+            for at, data, begins in self.slices():
+                grams = gram_hashes(data, gram, _BASES[0])
+                order = mixed(grams) >> np.uint64(1)
+                least = sliding(order, span, np.minimum)
+                begins = begins[: least.size]
+                least[~begins] = 0
+                padded = np.concatenate([np.zeros(span - 1, np.uint64), least, np.zeros(span - 1, np.uint64)])
+                named = order[order == sliding(padded, span, np.maximum)[: order.size]]
+                change = np.nonzero(np.concatenate([[True], least[1:] != least[:-1]]))[0]
+                size = np.diff(np.append(change, least.size))
+                use = begins[change]
+                first, size = change[use], size[use]
+                if size.size and size.max() > span:  # a text that repeats with a short period
+                    n = -(-size // span)
+                    k = np.arange(int(n.sum())) - np.repeat(np.cumsum(n) - n, n)
+                    first, size = np.repeat(first, n) + k * span, np.minimum(span, np.repeat(size, n) - k * span)
+                content = size.astype(np.uint64)
+                for end in (first, first + size - 1):  # the first and the last window hold every byte of the group
+                    for k in inside:
+                        content = mixed(content * _BASES[1] + grams[end + k])
+                parts.append((first + at, size, least[first], content, named))
+        columns = [np.concatenate(c) for c in zip(*parts, strict=True)] if parts else [np.zeros(0, np.int64)] * 2 + [np.zeros(0, np.uint64)] * 3
+        return Groups(*columns)
 
     def gathered(self, positions: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """The bytes that windows at these ascending positions cover, runs apart from each other, and the windows' places there."""
@@ -140,23 +172,35 @@ class Chunk:
         return self.data[index], place
 
 
-def suffix_classes(data: np.ndarray, place: np.ndarray, length: int) -> tuple[np.ndarray, np.ndarray]:
-    """For windows at `place`: the first of each class of equal windows in suffix order, as a mask, and each window's class."""
+def _ranked(key: np.ndarray) -> np.ndarray:
+    """The rank of each key among the distinct ones."""
+    order = np.argsort(key)
+    ranked = key[order]
+    new = np.cumsum(np.concatenate([[0], (ranked[1:] != ranked[:-1]).astype(np.int32)]), dtype=np.int32)
+    out = np.empty(key.size, np.int32)
+    out[order] = new
+    return out
+
+
+def suffix_classes(data: np.ndarray, place: np.ndarray, length: int) -> np.ndarray:
+    """For windows at ascending `place`: whether none before has a common prefix of `length` bytes, from suffix order."""
     n = data.size
-    padded = np.concatenate([data, np.zeros(length + 8, np.uint8)])
+    padded = np.concatenate([data, np.zeros(8, np.uint8)])
     key = np.zeros(n, np.uint64)
     for k in range(8):
-        key = key << np.uint64(8) | padded[k : k + n].astype(np.uint64)
-    rank, span = np.unique(key, return_inverse=True)[1].astype(np.int64), 8
+        key = key << np.uint64(8) | padded[k : k + n]
+    rank, span = _ranked(key), 8
     while span * 2 <= length:
-        ahead = np.concatenate([rank[span:], np.zeros(min(span, n), np.int64)])[:n]
-        rank = np.unique(rank * (n + 1) + ahead, return_inverse=True)[1].astype(np.int64)
+        key = rank.astype(np.int64) << 32
+        key[: n - span] |= rank[span:]
+        rank = _ranked(key)
         span *= 2
-    key = rank[place] * (n + 1) + rank[np.minimum(place + length - span, n - 1)]
-    _, first, group = np.unique(key, return_index=True, return_inverse=True)
-    new = np.zeros(place.size, bool)
-    new[first] = True
-    return new, group
+    key = rank[place].astype(np.int64) << 32 | rank[np.minimum(place + length - span, n - 1)]
+    order = np.argsort(key, kind="stable")
+    ranked = key[order]
+    new = np.empty(place.size, bool)
+    new[order] = np.concatenate([[True], ranked[1:] != ranked[:-1]])
+    return new
 
 
 def _runs(positions: np.ndarray) -> np.ndarray:
@@ -180,17 +224,25 @@ def _window_keys(chunk: Chunk, positions: np.ndarray, buckets: int) -> tuple[np.
     return bucket, value
 
 
-def _anchor_keys(hashes: np.ndarray, buckets: int) -> tuple[np.ndarray, np.ndarray]:
-    # hashes ascend and lack the top bit: buckets by their high half, values by their low bytes
-    return ((hashes >> np.uint64(41)) % np.uint64(buckets)).astype(np.int32), hashes & np.uint64((1 << 8 * ANCHOR_WIDTH) - 1)
-
-
-def _in_two_chunks(chunks: list[int], arrays: list[bytes]) -> list[bytes]:
-    """A bit for each fingerprint: more than one chunk has it."""
-    values = [unpack_words(a, ANCHOR_WIDTH) for a in arrays]
-    _, group, n = np.unique(np.concatenate(values), return_inverse=True, return_counts=True)
-    bits = np.split(n[group] > 1, np.cumsum([v.size for v in values])[:-1])
-    return [np.packbits(b).tobytes() for b in bits]
+def _groups_met(chunks: list[int], arrays: list[bytes]) -> list[bytes]:
+    """Two bits for each group: more than one chunk names its hash; a chunk before this one has the whole group."""
+    sizes = [len(a) // (VALUE_WIDTH + CONTENT_WIDTH) for a in arrays]
+    value = np.concatenate([unpack_words(a[: n * VALUE_WIDTH], VALUE_WIDTH) for a, n in zip(arrays, sizes, strict=True)])
+    content = np.concatenate([unpack_words(a[n * VALUE_WIDTH :], CONTENT_WIDTH) for a, n in zip(arrays, sizes, strict=True)])
+    chunk = np.repeat(np.arange(len(sizes)), sizes)
+    order = np.lexsort((chunk, content, value))
+    v, c, k = value[order], content[order], chunk[order]
+    same_value = np.concatenate([[False], v[1:] == v[:-1]])
+    same_content = same_value & np.concatenate([[False], c[1:] == c[:-1]])
+    earlier = np.zeros(order.size, bool)
+    earlier[order] = same_content  # a chunk sends a content once, and equal ones come by chunk
+    start = np.nonzero(~same_value)[0]
+    several = np.zeros(order.size, bool)
+    if order.size:
+        many = np.maximum.reduceat(k, start) != np.minimum.reduceat(k, start)
+        several[order] = np.repeat(many, np.diff(np.append(start, order.size)))
+    ends = np.cumsum(sizes)[:-1]
+    return [np.packbits(np.concatenate([x, y])).tobytes() for x, y in zip(np.split(several, ends), np.split(earlier, ends), strict=True)]
 
 
 def _in_an_earlier_chunk(chunks: list[int], arrays: list[bytes]) -> list[bytes]:
@@ -224,28 +276,36 @@ def remove_repeats(docs: DataFrame, length: int = LENGTH, chunk_bytes: int = CHU
     rows, n_chunks = in_chunks(docs, chunk_bytes)
     buckets = n_chunks
 
-    def ask_anchors(key: tuple, table: pa.Table) -> pa.Table:
-        chunk = Chunk(table, length)
-        hashes, _ = chunk.named()
-        order, kept, starts = by_bucket(*(k := _anchor_keys(hashes, buckets)))
-        return messages([(int(b), key[0].as_py(), ASK, pack_words(k[1][order[s:e]], ANCHOR_WIDTH)) for b, s, e in zip(kept, starts[:-1], starts[1:], strict=True)])
+    def ask_groups(key: tuple, table: pa.Table) -> pa.Table:
+        g = Chunk(table, length).groups()
+        order, kept, starts = g.keys(buckets)
+        value, content = g.value[g.asks][order], g.content[g.asks][order]
+        return messages([(int(b), key[0].as_py(), ASK, pack_words(value[s:e], VALUE_WIDTH) + pack_words(content[s:e], CONTENT_WIDTH)) for b, s, e in zip(kept, starts[:-1], starts[1:], strict=True)])
 
     def ask_windows(key: tuple, table: pa.Table, told: pa.Table) -> pa.Table:
         if not table.num_rows:
             return messages([])
         number = key[0].as_py()
         chunk = Chunk(table, length)
-        hashes, n = chunk.named()
-        repeated = _answers(*by_bucket(*_anchor_keys(hashes, buckets)), _replies(told, REPLY)) | (n > 1)
-        positions = chunk.candidates(hashes[repeated])
+        g = chunk.groups()
+        order, kept, starts = g.keys(buckets)
+        replies = _replies(told, REPLY)
+        several, earlier = np.zeros(order.size, bool), np.zeros(order.size, bool)
+        for b, s, e in zip(kept.tolist(), starts[:-1].tolist(), starts[1:].tolist(), strict=True):
+            bits = np.unpackbits(np.frombuffer(replies[b], np.uint8), count=2 * (e - s)).astype(bool)
+            several[order[s:e]], earlier[order[s:e]] = bits[: e - s], bits[e - s :]
+        gone = g.met_here | earlier[g.asked_by]
+        left = ~gone & (several[g.asked_by] | g.twice_here)
+        runs = lambda of: np.stack([g.first[of], g.first[of] + g.size[of] - 1], 1)
+        positions = _spread(runs(left))
         out, new, old = [], positions, positions
         if positions.size:
-            mask, _ = suffix_classes(*chunk.gathered(positions), length)
+            mask = suffix_classes(*chunk.gathered(positions), length)
             new, old = positions[mask], positions[~mask]
             bucket, value = _window_keys(chunk, new, buckets)
             order, kept, starts = by_bucket(bucket, value)
             out = [(int(b), number, ASK, pack_words(value[order[s:e]], 8)) for b, s, e in zip(kept, starts[:-1], starts[1:], strict=True)]
-        state = [_runs(new), _runs(old)]
+        state = [_runs(new), np.concatenate([_runs(old), runs(gone)])]
         out.append((-1 - number, number, STATE, np.array([len(state[0])], "<i8").tobytes() + b"".join(s.astype("<i8").tobytes() for s in state)))
         return messages(out)
 
@@ -277,8 +337,8 @@ def remove_repeats(docs: DataFrame, length: int = LENGTH, chunk_bytes: int = CHU
         return pa.Table.from_arrays([pa.array(c, f.type) for c, f in zip(out, kind, strict=True)], schema=kind)
 
     by_chunk = rows.groupBy("chunk")
-    first = answered(by_chunk.applyInArrow(ask_anchors, "target int, chunk int, kind int, data binary"), _in_two_chunks)
-    second = answered(by_chunk.cogroup(first.groupBy("chunk")).applyInArrow(ask_windows, "target int, chunk int, kind int, data binary"), _in_an_earlier_chunk)
+    first = answered(by_chunk.applyInArrow(ask_groups, MESSAGE), _groups_met)
+    second = answered(by_chunk.cogroup(first.groupBy("chunk")).applyInArrow(ask_windows, MESSAGE), _in_an_earlier_chunk)
     schema = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string" + ", kept binary" * keep_text
     return by_chunk.cogroup(second.groupBy("chunk")).applyInArrow(cut, schema)
 
