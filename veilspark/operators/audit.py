@@ -11,25 +11,25 @@ from veilspark.schema import QuasiSpec
 
 
 def classes(df: DataFrame, columns: Sequence[str]) -> DataFrame:
-    """The classes of rows equal on `columns`, with their sizes; NULL equals NULL."""
-    return df.groupBy(*columns).agg(F.count("*").alias("size"))
+    """The classes of rows equal on `columns`, with their sizes (veil_n); NULL equals NULL."""
+    return df.groupBy(*columns).agg(F.count("*").alias("veil_n"))
 
 
 def check_k(df: DataFrame, columns: Sequence[str], k: int) -> DataFrame:
     """One row: is_k_anonymous, min_class, violating_rows. An empty table satisfies every k."""
     sizes = classes(df, columns)
     return sizes.agg(
-        (F.coalesce(F.min("size"), F.lit(k)) >= k).alias("is_k_anonymous"), F.coalesce(F.min("size"), F.lit(0)).cast("long").alias("min_class"), F.coalesce(F.sum(F.when(F.col("size") < k, F.col("size"))), F.lit(0)).cast("long").alias("violating_rows")
+        (F.coalesce(F.min("veil_n"), F.lit(k)) >= k).alias("is_k_anonymous"), F.coalesce(F.min("veil_n"), F.lit(0)).cast("long").alias("min_class"), F.coalesce(F.sum(F.when(F.col("veil_n") < k, F.col("veil_n"))), F.lit(0)).cast("long").alias("violating_rows")
     )
 
 
 def class_histogram(df: DataFrame, columns: Sequence[str]) -> DataFrame:
-    return classes(df, columns).groupBy("size").agg(F.count("*").alias("classes"))
+    return classes(df, columns).groupBy(F.col("veil_n").alias("size")).agg(F.count("*").alias("classes"))
 
 
 def uniqueness(df: DataFrame, columns: Sequence[str]) -> DataFrame:
     """rows, unique_rows and signatures: how many rows their combination of `columns` singles out."""
-    return classes(df, columns).agg(F.sum("size").cast("long").alias("n_rows"), F.coalesce(F.sum(F.when(F.col("size") == 1, 1)), F.lit(0)).cast("long").alias("unique_rows"), F.count("*").alias("signatures"))
+    return classes(df, columns).agg(F.sum("veil_n").cast("long").alias("n_rows"), F.coalesce(F.sum(F.when(F.col("veil_n") == 1, 1)), F.lit(0)).cast("long").alias("unique_rows"), F.count("*").alias("signatures"))
 
 
 def suppression_cost(released: DataFrame, columns: Sequence[str]) -> DataFrame:

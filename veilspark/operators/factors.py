@@ -13,6 +13,7 @@ from pyspark.sql import functions as F
 
 from veilspark.schema import QuasiSpec
 
+from .encode import weight
 from .neighbours import MOST_FOR_PAIRS
 
 MAX_BLOCK_2, MAX_BLOCK_3 = 13, 9
@@ -221,6 +222,15 @@ def _blocks(ids: list[int], links: list[tuple[int, int, int]], most: int, least:
     return block, exact
 
 
+def useful_edges(sigs: DataFrame, near: DataFrame, spec: QuasiSpec) -> DataFrame:
+    """a, b, w between lone vectors no farther apart than their nearest ones together: longer edges can always be exchanged."""
+    close = near.where("rank = 1").select(F.col("src").alias("sig"), F.col("w").alias("nn"))
+    lone = sigs.where("c = 1").join(close, "sig")
+    x, y = lone.alias("x"), lone.alias("y")
+    pairs = x.join(y, F.col("x.sig") < F.col("y.sig")).select(F.col("x.sig").alias("a"), F.col("y.sig").alias("b"), (F.col("x.nn") + F.col("y.nn")).alias("most"), weight(F.col("x.q"), F.col("y.q"), spec.steps).alias("w"))
+    return pairs.where("w <= most").select("a", "b", "w")
+
+
 def clusters(sigs: DataFrame, near: DataFrame, spec: QuasiSpec, k: int, method: str, objective: str = "kept") -> tuple[DataFrame, bool, int]:
     """(places sig, place, piece; whether the factor is the optimum; its scaled weight). Signature counts are size-checked."""
     import pandas as pd
@@ -237,7 +247,11 @@ def clusters(sigs: DataFrame, near: DataFrame, spec: QuasiSpec, k: int, method:
     for r in near.orderBy("src", "rank").select("src", "dst", "w").collect():
         lists.setdefault(r.src, []).append((r.w, r.dst))
     links = [(s, d, w) for s, x in lists.items() for w, d in x if d in rows and s in rows]
-    block, exact = _blocks(list(rows), links, MAX_BLOCK_2 if need == 2 else MAX_BLOCK_3 // 2, 2 if need == 2 else 3)
+    all_links = need == 2 and len(rows) <= MOST_FOR_PAIRS
+    if all_links:
+        links = [(r.a, r.b, r.w) for r in useful_edges(sigs, near, spec).collect()]
+    block, exact = _blocks(list(rows), links, MAX_BLOCK_2 if need == 2 else MAX_BLOCK_3 // 2, 1 if need == 2 else 3)
+    exact = exact and (all_links or len(set(block.values())) == 1)
     steps = spec.steps
     hubs = {s: min(((w, d) for w, d in x if d in large), default=None) for s, x in lists.items()}
     table = [(s, block[s], c, [list(x) for x in q], *(hubs.get(s) or (None, None))) for s, (c, q) in sorted(rows.items())]

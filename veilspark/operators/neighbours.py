@@ -50,8 +50,9 @@ def by_lattice(sigs: DataFrame, spec: QuasiSpec, k: int, waves: int | None = Non
     asking, found = sigs.where(F.col("c") < k), None
     for at in range(0, len(nodes), size):
         part = nodes[at : at + size]
-        places = F.array(*[F.struct(F.lit(at + i).alias("node"), F.lit(cost).cast("long").alias("w"), F.array(*[F.col("q")[j][level] for j, level in enumerate(levels)]).alias("key")) for i, (cost, levels) in enumerate(part)])
-        spread = lambda df: df.select("sig", F.explode(places).alias("p")).select("sig", "p.node", "p.w", "p.key")  # noqa: B023,E731
+        # one literal with the nodes of this wave; keys follow from it, so the plan doesn't grow with the lattice
+        table = F.array(*[F.struct(F.lit(at + i).alias("node"), F.lit(cost).cast("long").alias("w"), F.array(*[F.lit(v) for v in levels]).alias("levels")) for i, (cost, levels) in enumerate(part)])
+        spread = lambda df: df.select("sig", "q", F.explode(table).alias("p")).select("sig", "p.node", "p.w", F.zip_with("q", "p.levels", lambda c, v: F.get(c, v)).alias("key"))  # noqa: B023,E731
         first = Window.partitionBy("node", "key").orderBy("sig")
         offered = spread(sigs).withColumn("r", F.row_number().over(first)).where(F.col("r") <= k).groupBy("node", "key").agg(F.collect_list("sig").alias("ids"))
         met = spread(asking).join(offered, ["node", "key"]).select(F.col("sig").alias("src"), "w", F.explode("ids").alias("dst")).where("src <> dst")
