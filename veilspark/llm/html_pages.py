@@ -128,6 +128,8 @@ class PageWriter:
         body = "".join(before) + main + "".join(after)
         if r.random() < 0.3:
             body = f'<div{self.attr("main", 0.2)}>{body}</div>'
+        if r.random() < 0.15:  # a fragment, as some crawls keep them
+            return body if r.random() < 0.5 else main
         script = "<script>var t='</p>';</script>" if r.random() < 0.5 else ""
         return f"<!DOCTYPE html><html><head><title>{self.words(4)}</title><style>p{{}}</style>{script}</head><body>{body}{script}</body></html>"
 

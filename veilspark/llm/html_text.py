@@ -18,11 +18,12 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .common import worker_cache
 from .html_pages import END, MARK, labelled_pages
 from .html_tree import RAW, Node, parse, walk
 
 TRAIN_PAGES = 1200
-EPOCHS = 8
+EPOCHS = 16
 #: Elements whose text is never shown as part of a page's text.
 HIDDEN = frozenset(RAW | {"head", "template", "noscript", "select", "option", "button"})
 _WORD = re.compile(r"[a-z]+")
@@ -93,12 +94,12 @@ def labels_of(nodes: list[Node]) -> list[int]:
             x.text = x.text.replace(MARK, "").replace(END, "").strip() or "."
             x.linked = min(x.linked, len(x.text))
             out[i] = 1
-        if out[i] and x.parent is not None and x.parent.tag != "#root":
+        if out[i] and x.parent is not None:
             out[place[id(x.parent)]] = 1
     return out
 
 
-def train(pages: list[str], epochs: int = EPOCHS, rate: float = 0.3) -> TreeModel:
+def train(pages: list[str], epochs: int = EPOCHS, rate: float = 0.6) -> TreeModel:
     """Fit on pages whose main text stands between MARK and END."""
     model = TreeModel({}, [[1.0, -1.0, -1.0, 1.0] for _ in range(3)])
     ready = []
@@ -159,16 +160,13 @@ def main_text(source: str | None, model: TreeModel, least: float = 0.5) -> str:
     return "\n".join(t for t, p in content_marginals(source, model) if p >= least)
 
 
-_models: dict[str, TreeModel] = {}
-
-
 def text_column(docs: DataFrame, source: Column, model: TreeModel, least: float = 0.5) -> Column:
     sent = docs.sparkSession.sparkContext.broadcast(model)  # weights of the trained features: a few hundred
     key = uuid.uuid4().hex
 
     @F.arrow_udf("string")
     def extract(columns: Iterator[pa.Array]) -> Iterator[pa.Array]:
-        own = _models.setdefault(key, sent.value)
+        own = worker_cache(key, lambda: sent.value)
         for column in columns:
             yield pa.array([main_text(column[i].as_py(), own, least) for i in range(len(column))], pa.string())
 
