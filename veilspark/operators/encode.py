@@ -9,18 +9,18 @@ from veilspark.schema import QuasiSpec
 
 
 def encode(df: DataFrame, spec: QuasiSpec) -> DataFrame:
-    """rid, q (array of label chains, in attribute order), sig (64-bit hash of the finest labels) and the sensitive columns.
+    """rid, q (array of label chains, in attribute order) and the sensitive columns.
 
-    The id column is the row's id; without one, ids number the rows in the order of their values, which needs a sort.
+    The id column is the row's id; without one, ids rise with the rows' values over ranges of them. Equal rows are
+    interchangeable; write the result before it is used twice, so that its ids stay.
     """
     spec.check(df)
     chains = F.array(*[h.chain() for h in spec.quasi])
     if spec.id_column:
         rows = df.withColumn("rid", F.col(spec.id_column).cast("long"))
     else:
-        from pyspark.sql import Window
-
-        rows = df.withColumn("rid", F.row_number().over(Window.orderBy(*[F.col(c).asc_nulls_first() for c in df.columns])).cast("long"))
+        ordered = df.repartitionByRange(*df.columns).sortWithinPartitions(*df.columns)
+        rows = ordered.withColumn("rid", F.monotonically_increasing_id())
     return rows.select("rid", chains.alias("q"), *spec.sensitive)
 
 

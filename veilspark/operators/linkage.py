@@ -56,12 +56,12 @@ def enforce_diversity(rows: DataFrame, labelled: DataFrame, spec: QuasiSpec, sen
 
 
 def release_intersection_audit(first: DataFrame, second: DataFrame) -> DataFrame:
-    """rid, both: rows that share its cluster in either release. A small number tells more than each release alone does."""
+    """rid, shared_rows: rows that share its cluster in either release. A small number tells more than each release alone does."""
     a = first.select("rid", F.col("cluster_id").alias("c1"))
     b = second.select("rid", F.col("cluster_id").alias("c2"))
     joined = a.join(b, "rid")
-    size = joined.groupBy("c1", "c2").agg(F.count("*").alias("both"))
-    return joined.join(size, ["c1", "c2"]).select("rid", "both")
+    size = joined.groupBy("c1", "c2").agg(F.count("*").alias("shared_rows"))
+    return joined.join(size, ["c1", "c2"]).select("rid", "shared_rows")
 
 
 def incremental_release(previous: DataFrame, inserted: DataFrame, deleted_ids: DataFrame, spec: QuasiSpec, k: int) -> DataFrame:

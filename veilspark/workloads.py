@@ -466,7 +466,7 @@ def w37_suppress_all(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 @query("""WITH a AS (SELECT event_id, user_id % 7 AS c1, CAST(ts AS DATE) AS c2 FROM events), z AS (SELECT c1, c2, count(*) AS n FROM a GROUP BY 1, 2)
-SELECT event_id AS rid, n AS both FROM a JOIN z USING (c1, c2)""")
+SELECT event_id AS rid, n AS shared_rows FROM a JOIN z USING (c1, c2)""")
 def w43_two_releases(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows = load(spark, sf_dir, "events")
     return linkage.release_intersection_audit(rows.select(F.col("event_id").alias("rid"), (F.col("user_id") % 7).alias("cluster_id")), rows.select(F.col("event_id").alias("rid"), F.to_date("ts").alias("cluster_id")))
