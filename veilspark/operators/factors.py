@@ -14,9 +14,12 @@ from pyspark.sql import functions as F
 from veilspark.schema import QuasiSpec
 
 from .encode import weight
+from .matching import factor2_by_matching, factor12_by_matching
 from .neighbours import MOST_FOR_PAIRS
 
-MAX_BLOCK_2, MAX_BLOCK_3 = 13, 9
+#: Rows of a block that subset programs solve, and that matchings do; larger blocks are cut.
+SUBSETS_2, SUBSETS_3 = 13, 9
+MAX_BLOCK_2, MAX_BLOCK_3 = 60, 24
 
 
 def chain_weight(a: Sequence[Sequence[str]], b: Sequence[Sequence[str]], steps: Sequence[int]) -> int:
@@ -265,14 +268,15 @@ def clusters(sigs: DataFrame, near: DataFrame, spec: QuasiSpec, k: int, method:
         out, weight = [], 0
         if need == 2:
             hub = {int(s): (None if v != v or v is None else (int(v), int(h))) for s, v, h in zip(pdf["sig"], pdf["hub_w"], pdf["hub"], strict=True)}
-            weight, parts = best_factor12(w, [hub[s][0] if hub[s] else None for s, _ in rows_here])
+            solver = best_factor12 if len(w) <= SUBSETS_2 else factor12_by_matching
+            weight, parts = solver(w, [hub[s][0] if hub[s] else None for s, _ in rows_here])
             if weight < 0:
                 parts, weight = [list(range(len(rows_here)))], 0
             for p in parts:
                 name = f"hub {hub[rows_here[p[0]][0]][1]}" if len(p) == 1 and hub[rows_here[p[0]][0]] else f"block {rows_here[p[0]][0]} {rows_here[p[0]][1]}"
                 out += [(*rows_here[v], name) for v in p]
         else:
-            weight, cycles = best_factor2(w) if len(rows_here) <= 12 else (-1, [])
+            weight, cycles = best_factor2(w) if len(w) <= SUBSETS_3 else factor2_by_matching(w)
             if weight < 0:
                 cycles, weight = [list(range(len(rows_here)))], 0
             for c in cycles:
