@@ -3,10 +3,12 @@
 from __future__ import annotations
 
 import atexit
+import contextlib
+import ctypes
+import gc
 import tempfile
 import uuid
-from array import array
-from collections.abc import Iterable, Iterator
+from collections.abc import Callable, Iterable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -44,11 +46,11 @@ def _remove_quietly(spark: SparkSession, path: str) -> None:
         return
 
 
-def written(df: DataFrame, label: str, codec: str = "zstd") -> DataFrame:
+def written(df: DataFrame, label: str, options: dict[str, str] | None = None) -> DataFrame:
     """Write `df` to the shared folder and read it back: its lineage ends there, so a lost executor costs no more than a read."""
     spark = df.sparkSession
     path = f"{shared_folder(spark)}/{label}-{uuid.uuid4().hex}"
-    df.write.option("compression", codec).parquet(path)
+    df.write.option("compression", "zstd").options(**(options or {})).parquet(path)
     atexit.register(_remove_quietly, spark, path)
     out = spark.read.schema(df.schema).parquet(path)
     out.veil_path = path
@@ -57,8 +59,6 @@ def written(df: DataFrame, label: str, codec: str = "zstd") -> DataFrame:
 
 def free_shuffles(spark: SparkSession) -> None:
     """Let Spark delete the shuffle files of plans that are no longer held, now instead of at some later collection."""
-    import gc
-
     gc.collect()
     spark._jvm.System.gc()
 
@@ -71,6 +71,10 @@ def rows_of(batches: Iterable[pa.RecordBatch], *names: str, size: int = SLICE_RO
             yield tuple(part.column(part.schema.get_field_index(n)).to_pylist() for n in names)
 
 
+#: ASCII characters that are neither letters, digits nor white space.
+_MARKS = "!\"#$%&'()*+,-./:;<=>?@[\\]^_`{|}~"
+
+
 class PieceCache(dict):
     """A dict that forgets the older half of its entries when it is full."""
 
@@ -85,6 +89,21 @@ class PieceCache(dict):
             self.update(late)
 
 
+class _Chunks(dict):
+    """Ids of a space and the chunk, found out when first asked for. Two generations: what is asked for again outlives the older one."""
+
+    def __init__(self, owner: CachedTokenizer, older: dict[str, bytes]):
+        super().__init__()
+        self.owner, self.older = owner, older
+
+    def __missing__(self, chunk: str) -> bytes:
+        ids = self.older.get(chunk)
+        if ids is None:
+            ids = self.owner._after_space(chunk)
+        self[chunk] = ids
+        return ids
+
+
 class CachedTokenizer:
     """Ids of whole texts by the tokenizers library, each distinct piece encoded once while it is in the cache.
 
@@ -93,7 +112,7 @@ class CachedTokenizer:
     a text can be cut before every space, and the ids of those chunks are cached, too.
     """
 
-    def __init__(self, path: str, pattern: str, most: int = 1_000_000):
+    def __init__(self, path: str, pattern: str, most: int = 500_000):
         from tokenizers import Tokenizer
 
         inner = Tokenizer.from_file(path)
@@ -101,14 +120,14 @@ class CachedTokenizer:
         self.model._clear_cache()
         self.matches = regex.compile(pattern).findall
         self.kind = np.dtype("<u2" if inner.get_vocab_size() <= 1 << 16 else "<u4")
-        self.code = "H" if self.kind.itemsize == 2 else "I"
+        self.bytes_of = [np.array([i], self.kind).tobytes() for i in range(inner.get_vocab_size())]
         self.to_letters = _byte_letters()
         self.space = self.to_letters[ord(" ")]
         self.pieces = PieceCache(most // 4)
-        self.chunks = PieceCache(most)
+        self.most, self.chunks = most // 2, _Chunks(self, {})
 
     def _ids(self, letters: str) -> bytes:
-        return array(self.code, [t.id for t in self.model.tokenize(letters)]).tobytes()
+        return b"".join([self.bytes_of[t.id] for t in self.model.tokenize(letters)])
 
     def _piece(self, piece: str) -> bytes:
         ids = self.pieces.get(piece)
@@ -120,19 +139,18 @@ class CachedTokenizer:
         return b"".join(map(self._piece, self.matches(text)))
 
     def _after_space(self, chunk: str) -> bytes:
-        """The ids of a space and `chunk`; a word of letters is one match, a single mark behind it another."""
+        """The ids of a space and `chunk`; a word of letters is one match, marks behind it another, a line end between words one more."""
         if chunk.isalpha():
             if chunk.isascii():
-                ids = self._ids(self.space + chunk)
-            else:
-                ids = self._ids(self.space + chunk.encode("utf-8").decode("latin-1").translate(self.to_letters))
-        elif chunk[-1:] in (".", ",") and chunk[:-1].isalpha():
-            word = chunk[:-1]
-            ids = (self.chunks.get(word) or self._after_space(word)) + self._piece(chunk[-1])
-        else:
-            ids = self._by_pieces(" " + chunk)
-        self.chunks[chunk] = ids
-        return ids
+                return self._ids(self.space + chunk)
+            return self._ids(self.space + chunk.encode("utf-8").decode("latin-1").translate(self.to_letters))
+        word = chunk.rstrip(_MARKS)
+        if word.isalpha():
+            return self.chunks[word] + self._piece(chunk[len(word) :])
+        before, line, after = chunk.partition("\n")
+        if line and after.isalpha() and before.rstrip(_MARKS).isalpha():
+            return self.chunks[before] + self._piece("\n") + self._piece(after)
+        return self._by_pieces(" " + chunk)
 
     def encode(self, text: str | None) -> bytes:
         """The ids of a text, as little-endian integers of `kind`."""
@@ -141,18 +159,13 @@ class CachedTokenizer:
         if "  " in text:
             return self._by_pieces(text)
         first, *rest = text.split(" ")
-        known = self.chunks
-        try:
-            tail = list(map(known.__getitem__, rest))
-        except KeyError:
-            learn = self._after_space
-            tail = [known[chunk] if chunk in known else learn(chunk) for chunk in rest]
-        tail.insert(0, self._by_pieces(first))
-        return b"".join(tail)
+        return self._by_pieces(first) + b"".join(map(self.chunks.__getitem__, rest))
 
     def encode_batch(self, texts: list[str | None]) -> list[bytes]:
         self.pieces.trim()
-        self.chunks.trim()
+        if len(self.chunks) > self.most:
+            self.chunks.older = {}
+            self.chunks = _Chunks(self, self.chunks)
         return list(map(self.encode, texts))
 
 
@@ -163,11 +176,28 @@ def _byte_letters() -> dict[int, str]:
     return {b: chr(256 + hidden.index(b)) if b not in shown else chr(b) for b in range(256)}
 
 
-_tokenizers: dict[tuple[str, str], CachedTokenizer] = {}
+_held: dict[object, object] = {}
+
+
+def worker_cache(key: object, make: Callable[[], object]) -> object:
+    """What `make` gives, kept from task to task in this worker process until something else is asked for.
+
+    Workers are used again by later stages, so only one operator's cache is held at a time.
+    """
+    if key not in _held:
+        drop_worker_cache()
+        _held[key] = make()
+    return _held[key]
+
+
+def drop_worker_cache() -> None:
+    """Give back to the system what this worker process holds or has freed: later stages run in the same processes."""
+    _held.clear()
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):  # only where the C library has it
+        ctypes.CDLL(None).malloc_trim(0)
 
 
 def tokenizer_for(path: str, pattern: str) -> CachedTokenizer:
-    """One for each worker process, kept from task to task."""
-    if (path, pattern) not in _tokenizers:
-        _tokenizers[path, pattern] = CachedTokenizer(path, pattern)
-    return _tokenizers[path, pattern]
+    return worker_cache(("tokenizer", path, pattern), lambda: CachedTokenizer(path, pattern))

@@ -18,19 +18,22 @@ from __future__ import annotations
 
 import uuid
 import zlib
+from bisect import bisect_right
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import free_shuffles, rows_of, shared_folder, tokenizer_for, written
+from .common import drop_worker_cache, free_shuffles, rows_of, shared_folder, tokenizer_for, written
+from .exchange import in_chunks
 
 MAX_BITS = 16
 BLOCK_TOKENS = 1 << 17
-CHECKPOINT = 256
+CHECKPOINT = 128
+#: Ids that are coded at a time: arrays of this size stay in a core's cache.
+STEP = 1 << 14
 #: Bytes of text that a range of doc_ids is cut for.
 RANGE_BYTES = 24 << 20
 
@@ -69,7 +72,7 @@ def code_lengths(counts: np.ndarray, max_bits: int = MAX_BITS) -> np.ndarray:
 def canonical_codes(lengths: np.ndarray) -> np.ndarray:
     order = np.lexsort((np.arange(len(lengths)), lengths))
     order = order[lengths[order] > 0]
-    codes, code, last = np.zeros(len(lengths), np.uint32), 0, 0
+    codes, code, last = np.zeros(len(lengths), np.uint64), 0, 0
     for s in order.tolist():
         code <<= int(lengths[s]) - last
         last = int(lengths[s])
@@ -78,66 +81,69 @@ def canonical_codes(lengths: np.ndarray) -> np.ndarray:
     return codes
 
 
-def decode_table(lengths: np.ndarray, max_bits: int = MAX_BITS) -> tuple[np.ndarray, np.ndarray]:
-    """For each value of `max_bits` bits the id whose code begins it, and that code's length (0: no code does)."""
+def decode_table(lengths: np.ndarray, max_bits: int = MAX_BITS) -> np.ndarray:
+    """For each value of `max_bits` bits the id whose code begins it, times 32, plus that code's length (0: no code does)."""
     order = np.lexsort((np.arange(len(lengths)), lengths))
     order = order[lengths[order] > 0]
     spans = 1 << (max_bits - lengths[order].astype(np.int64))
-    ids, sizes = np.zeros(1 << max_bits, np.uint32), np.zeros(1 << max_bits, np.int64)
-    filled = np.repeat(order, spans)
-    ids[: filled.size], sizes[: filled.size] = filled, lengths[filled]
-    return ids, sizes
+    out = np.zeros(1 << max_bits, np.uint32)
+    filled = np.repeat(order.astype(np.uint32) << 5 | lengths[order], spans)
+    out[: filled.size] = filled
+    return out
 
 
 def encode_block(ids: np.ndarray, codes: np.ndarray, lengths: np.ndarray, checkpoint: int = CHECKPOINT) -> tuple[bytes, np.ndarray]:
     """The codes of `ids` as bytes, and the bit offset of every `checkpoint`-th one."""
-    size = lengths[ids].astype(np.int64)
-    if ids.size and not size.all():
-        raise ValueError("an id has no code")
-    ends = np.cumsum(size)
-    starts = ends - size
-    if not ids.size:
-        return b"", starts
-    word, shift = starts >> 5, 64 - (starts & 31) - size  # each code lies in two 32-bit words at most
-    value = codes[ids].astype(np.uint64) << shift.astype(np.uint64)
-    first = np.nonzero(np.diff(word, prepend=-1))[0]
-    out = np.zeros(int(word[-1]) + 2, np.uint64)
-    both = np.add.reduceat(value, first)
-    # sums below 2**64: codes in a word don't overlap
-    out[word[first]] |= both >> np.uint64(32)
-    out[word[first] + 1] |= both & np.uint64(0xFFFFFFFF)
-    return out.astype(">u4").tobytes()[: (int(ends[-1]) + 7) // 8], starts[::checkpoint]
-
-
-def decode_block(payload: bytes, n_tokens: int, checkpoints: np.ndarray, table: tuple[np.ndarray, np.ndarray], checkpoint: int = CHECKPOINT, max_bits: int = MAX_BITS) -> np.ndarray:
+    total = int(lengths[ids].sum(dtype=np.int64))
+    if total >= 1 << 31:
+        raise ValueError("a block holds less than 2**31 bits")
+    out, base, marks = np.zeros(total // 32 + 2, np.uint64), 0, []
+    for at in range(0, ids.size, STEP):
+        part = ids[at : at + STEP]
+        size = lengths[part]
+        if not size.all():
+            raise ValueError("an id has no code")
+        ends = np.cumsum(size, dtype=np.int32) + np.int32(base)
+        starts = ends - size
+        marks.append(starts[-at % checkpoint :: checkpoint])
+        word, shift = starts >> 5, (64 - (starts & 31) - size).astype(np.uint64)  # each code lies in two 32-bit words at most
+        value = codes[part] << shift
+        first = np.nonzero(np.diff(word, prepend=-1))[0]
+        both = np.add.reduceat(value, first)  # codes in a word don't overlap
+        out[word[first]] |= both >> np.uint64(32)
+        out[word[first] + 1] |= both & np.uint64(0xFFFFFFFF)
+        base = int(ends[-1])
+    return out.astype(">u4").tobytes()[: (total + 7) // 8], np.concatenate(marks) if marks else np.zeros(0, np.int32)
+
+
+def decode_block(payload: bytes, n_tokens: int, checkpoints: np.ndarray, table: np.ndarray, checkpoint: int = CHECKPOINT, max_bits: int = MAX_BITS) -> np.ndarray:
     """All ids of a block; the runs between checkpoints are decoded side by side."""
     if not n_tokens:
         return np.zeros(0, np.uint32)
     raw = np.frombuffer(payload + bytes(8), np.uint8).astype(np.uint32)
     window = raw[:-3] << 24 | raw[1:-2] << 16 | raw[2:-1] << 8 | raw[3:]  # the 32 bits from each byte on
-    ids_of, size_of = table
-    at = np.array(checkpoints, np.int64)
-    out = np.zeros((len(at), checkpoint), np.uint32)
-    tail = n_tokens - (len(at) - 1) * checkpoint
-    mask = np.uint32((1 << max_bits) - 1)
+    at = np.array(checkpoints, np.uint32)
+    out = np.zeros((checkpoint, at.size), np.uint32)
+    tail = n_tokens - (at.size - 1) * checkpoint
+    room, mask, seven, low = np.uint32(32 - max_bits), np.uint32((1 << max_bits) - 1), np.uint32(7), np.uint32(31)
     for k in range(checkpoint):
         if k == tail:
             at = at[:-1]
             if not at.size:
                 break
-        look = (window[at >> 3] >> (32 - max_bits - (at & 7)).astype(np.uint32)) & mask
-        out[: at.size, k] = ids_of[look]
-        step = size_of[look]
-        if not step.all():
-            raise ValueError("damaged block: no code fits")
-        at = at + step
-    return out.reshape(-1)[:n_tokens]
+        found = table[(window[at >> 3] >> (room - (at & seven))) & mask]
+        out[k, : at.size] = found
+        at = at + (found & low)
+    ids = out.T.reshape(-1)[:n_tokens]
+    if not (ids & low).all():
+        raise ValueError("damaged block: no code fits")
+    return ids >> np.uint32(5)
 
 
 _RAW = "doc_id long, tokens binary, counts binary, part int, start long, token_count long"
 _RAW_KIND = pa.schema([("doc_id", pa.int64()), ("tokens", pa.binary()), ("counts", pa.binary()), ("part", pa.int32()), ("start", pa.int64()), ("token_count", pa.int64())])
-_BLOCK = "part int, first_token long, n_tokens long, doc_ids array<long>, doc_tokens array<long>, payload binary, checkpoints array<long>"
-_BLOCK_KIND = pa.schema([("part", pa.int32()), ("first_token", pa.int64()), ("n_tokens", pa.int64()), ("doc_ids", pa.list_(pa.int64())), ("doc_tokens", pa.list_(pa.int64())), ("payload", pa.binary()), ("checkpoints", pa.list_(pa.int64()))])
+_BLOCK = "part int, first_token long, n_tokens long, doc_ids array<long>, doc_tokens array<long>, payload binary, checkpoints array<int>"
+_BLOCK_KIND = pa.schema([("part", pa.int32()), ("first_token", pa.int64()), ("n_tokens", pa.int64()), ("doc_ids", pa.list_(pa.int64())), ("doc_tokens", pa.list_(pa.int64())), ("payload", pa.binary()), ("checkpoints", pa.list_(pa.int32()))])
 
 
 def _tokenize(tokenizer: str, pattern: str, end_id: int):
@@ -145,19 +151,31 @@ def _tokenize(tokenizer: str, pattern: str, end_id: int):
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = tokenizer_for(tokenizer, pattern)
-        end = np.array([end_id], own.kind).tobytes()
+        end_bytes = np.array([end_id], own.kind).tobytes()
         counts = np.zeros(end_id + 1, np.int64)
-        part, total, wide = TaskContext.get().partitionId(), 0, own.kind.itemsize
-        for ids, texts in rows_of(batches, "doc_id", "text"):
-            raw = [b + end for b in own.encode_batch(texts)]
-            some = np.bincount(np.frombuffer(b"".join(raw), own.kind), minlength=len(counts))
-            some[: len(counts)] += counts
-            counts, n = some, len(raw)
-            ends = total + np.cumsum([len(b) // wide for b in raw])
-            starts, total = np.append(total, ends[:-1]), int(ends[-1])
-            yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(raw, pa.binary()), pa.nulls(n, pa.binary()), pa.array([part] * n, pa.int32()), pa.array(starts, pa.int64()), pa.nulls(n, pa.int64())], schema=_RAW_KIND)
-        if total:
-            yield pa.RecordBatch.from_arrays([pa.nulls(1, pa.int64()), pa.nulls(1, pa.binary()), pa.array([counts.astype("<i8").tobytes()], pa.binary()), pa.array([part], pa.int32()), pa.nulls(1, pa.int64()), pa.array([total], pa.int64())], schema=_RAW_KIND)
+        wide, now, total = own.kind.itemsize, None, 0
+
+        def ended() -> pa.RecordBatch:
+            return pa.RecordBatch.from_arrays([pa.nulls(1, pa.int64()), pa.nulls(1, pa.binary()), pa.array([counts.astype("<i8").tobytes()], pa.binary()), pa.array([now], pa.int32()), pa.nulls(1, pa.int64()), pa.array([total], pa.int64())], schema=_RAW_KIND)
+
+        for ids, parts, texts in rows_of(batches, "doc_id", "chunk", "text"):
+            at = 0
+            while at < len(ids):
+                end = bisect_right(parts, parts[at], at)
+                if parts[at] != now:
+                    if now is not None:
+                        yield ended()
+                    now, total, counts = parts[at], 0, np.zeros(end_id + 1, np.int64)
+                raw = [b + end_bytes for b in own.encode_batch(texts[at:end])]
+                some = np.bincount(np.frombuffer(b"".join(raw), own.kind), minlength=len(counts))
+                some[: len(counts)] += counts
+                counts, n = some, len(raw)
+                ends = total + np.cumsum([len(b) // wide for b in raw])
+                starts, total = np.append(total, ends[:-1]), int(ends[-1])
+                yield pa.RecordBatch.from_arrays([pa.array(ids[at:end], pa.int64()), pa.array(raw, pa.binary()), pa.nulls(n, pa.binary()), pa.array([now] * n, pa.int32()), pa.array(starts, pa.int64()), pa.nulls(n, pa.int64())], schema=_RAW_KIND)
+                at = end
+        if now is not None:
+            yield ended()
 
     return run
 
@@ -182,9 +200,10 @@ def _encode(lengths: np.ndarray, bases: dict[int, int], kind: str, block_tokens:
     def block(part: int, first: int, ids: list, raw: list[bytes]) -> pa.RecordBatch:
         tokens = np.frombuffer(b"".join(raw), kind)
         payload, checkpoints = encode_block(tokens, codes, lengths)
-        return pa.RecordBatch.from_arrays([pa.array([part], pa.int32()), pa.array([bases[part] + first], pa.int64()), pa.array([tokens.size], pa.int64()), pa.array([ids], pa.list_(pa.int64())), pa.array([[len(b) // wide for b in raw]], pa.list_(pa.int64())), pa.array([payload], pa.binary()), pa.array([checkpoints.tolist()], pa.list_(pa.int64()))], schema=_BLOCK_KIND)
+        return pa.RecordBatch.from_arrays([pa.array([part], pa.int32()), pa.array([bases[part] + first], pa.int64()), pa.array([tokens.size], pa.int64()), pa.array([ids], pa.list_(pa.int64())), pa.array([[len(b) // wide for b in raw]], pa.list_(pa.int64())), pa.array([payload], pa.binary()), pa.array([checkpoints], pa.list_(pa.int32()))], schema=_BLOCK_KIND)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        drop_worker_cache()
         part, first, ids, raw, size = None, 0, [], [], 0
         for doc_ids, parts, starts, tokens in rows_of(batches, "doc_id", "part", "start", "tokens"):
             for d, p, start, t in zip(doc_ids, parts, starts, tokens, strict=True):
@@ -202,12 +221,6 @@ def _encode(lengths: np.ndarray, bases: dict[int, int], kind: str, block_tokens:
     return run
 
 
-def _bytes_of(rows: DataFrame) -> int:
-    """Catalyst's estimate where it has one, else a sum over the texts."""
-    guess = int(str(rows._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
-    return guess * 2 if guess < 1 << 60 else rows.agg(F.sum(F.octet_length("text"))).first()[0] or 0
-
-
 def write_store(docs: DataFrame, tokenizer: str, pattern: str, end_id: int = 0, path: str | None = None, block_tokens: int = BLOCK_TOKENS) -> str:
     """Encode every whole text of `docs` (doc_id, text), append `end_id` to each, write the store; returns its path.
 
@@ -218,9 +231,9 @@ def write_store(docs: DataFrame, tokenizer: str, pattern: str, end_id: int = 0,
     spark = docs.sparkSession
     path = path or f"{shared_folder(spark)}/token-store-{uuid.uuid4().hex}"
     rows = docs.select("doc_id", "text")
-    ranges = max(1, min(20_000, -(-_bytes_of(rows) // RANGE_BYTES)))
-    in_order = rows.repartitionByRange(ranges, "doc_id").sortWithinPartitions("doc_id")
-    raw = written(in_order.mapInArrow(_tokenize(tokenizer, pattern, end_id), _RAW), "ids")
+    rows, ranges = in_chunks(rows, RANGE_BYTES)
+    in_order = rows.repartition(ranges, "chunk").sortWithinPartitions("chunk", "doc_id")
+    raw = written(in_order.mapInArrow(_tokenize(tokenizer, pattern, end_id), _RAW), "ids", {"parquet.compression.codec.zstd.level": "1"})
     del in_order
     free_shuffles(spark)
     ends = raw.where("token_count is not null")
@@ -245,9 +258,10 @@ def read_store(spark: SparkSession, path: str, each) -> DataFrame:
     kind = pa.schema([("doc_id", pa.int64()), ("start", pa.int64()), ("n_tokens", pa.int64()), ("ids_crc32", pa.int64())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        drop_worker_cache()
         table = decode_table(lengths)
         for first, n, doc_ids, doc_tokens, payload, checkpoints in rows_of(batches, "first_token", "n_tokens", "doc_ids", "doc_tokens", "payload", "checkpoints", size=1):
-            ids = decode_block(payload[0], n[0], np.array(checkpoints[0], np.int64), table)
+            ids = decode_block(payload[0], n[0], np.array(checkpoints[0], np.uint32), table)
             ends = np.cumsum(doc_tokens[0])
             out = [each(d, first[0] + e - t, ids[e - t : e]) for d, t, e in zip(doc_ids[0], doc_tokens[0], ends.tolist(), strict=True)]
             yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*out, strict=True), kind, strict=True)], schema=kind)
