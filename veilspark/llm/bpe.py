@@ -16,7 +16,7 @@ import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame
 
-from .common import PieceCache, rows_of
+from .common import PieceCache, rows_of, worker_cache
 
 #: Array cells that the trees of one batch may take.
 BATCH_CELLS = 1 << 20
@@ -135,13 +135,8 @@ class RankBpe:
         return b"".join(map(self.token.__getitem__, ids))
 
 
-_own: dict[tuple[str, str], RankBpe] = {}
-
-
 def bpe_for(path: str, pattern: str) -> RankBpe:
-    if (path, pattern) not in _own:
-        _own[path, pattern] = RankBpe(path, pattern)
-    return _own[path, pattern]
+    return worker_cache(("ranks", path, pattern), lambda: RankBpe(path, pattern))
 
 
 def encode_documents(docs: DataFrame, path: str, pattern: str) -> DataFrame:

@@ -16,6 +16,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .common import drop_worker_cache
+
 CHUNK_BYTES = 8 << 20
 #: Chunks that bounds of doc_id are computed for at most; beyond, chunks get larger.
 MOST_CHUNKS = 1 << 16
@@ -43,6 +45,7 @@ def in_chunks(docs: DataFrame, chunk_bytes: int = CHUNK_BYTES, columns: tuple[st
 
     @F.arrow_udf("int")
     def chunk_of(ids: Iterator[pa.Array]) -> Iterator[pa.Array]:
+        drop_worker_cache()
         for column in ids:
             values = column.fill_null(np.iinfo(np.int64).min).to_numpy(zero_copy_only=False)
             yield pa.array(np.searchsorted(bounds, values, side="left").astype(np.int32))
@@ -91,6 +94,7 @@ def answered(sent: DataFrame, answer: Callable[[list[int], list[bytes]], list[by
     """
 
     def run(table: pa.Table) -> pa.Table:
+        drop_worker_cache()
         rows = sorted(zip(*(table.column(n).to_pylist() for n in ("target", "chunk", "kind", "data")), strict=True), key=lambda r: r[1])
         out = [r for r in rows if r[2] == STATE]
         asked = [r for r in rows if r[2] == ASK]

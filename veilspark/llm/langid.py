@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import PieceCache
+from .common import PieceCache, worker_cache
 
 LONGEST = 12
 #: Documents for each language that training reads at most, those with the smallest hashes of their ids.
@@ -178,7 +178,7 @@ def train(labelled: DataFrame, vocabulary: str, documents: int = TRAIN_DOCUMENTS
 
 
 class Scorer:
-    def __init__(self, model: LanguageModel, most: int = 500_000):
+    def __init__(self, model: LanguageModel, most: int = 400_000):
         self.model, self.index = model, PieceIndex(model.vocabulary)
         self.known = PieceCache(most)
 
@@ -198,9 +198,6 @@ class Scorer:
         return np.array([np.frombuffer(b"".join(map(get, words)), np.float32).reshape(-1, langs).sum(0, dtype=np.float64) for words in split]).reshape(-1, langs)
 
 
-_scorers: dict[str, Scorer] = {}
-
-
 def label_column(spark: SparkSession, model: LanguageModel, text: Column) -> Column:
     """struct<lang_pred, score> of a text column; only that column goes to Python."""
     sent = spark.sparkContext.broadcast(model)  # pieces x languages: bounded by the vocabulary
@@ -208,10 +205,7 @@ def label_column(spark: SparkSession, model: LanguageModel, text: Column) -> Col
 
     @F.arrow_udf("struct<lang_pred:string,score:double>")
     def label(columns: Iterator[pa.Array]) -> Iterator[pa.Array]:
-        if key not in _scorers:
-            _scorers.clear()
-            _scorers[key] = Scorer(sent.value)
-        own = _scorers[key]
+        own = worker_cache(key, lambda: Scorer(sent.value))
         names = own.model.languages
         for column in columns:
             lang, score = [], []

@@ -19,7 +19,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import rows_of, written
+from .common import drop_worker_cache, rows_of, written
 
 RARE_SHARE = 0.02
 LEAST_WORDS = 5
@@ -39,6 +39,7 @@ def text_key(text: str) -> bytes:
 
 def _split(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """A row for each distinct line of a document, with its places."""
+    drop_worker_cache()
     for ids, texts in rows_of(batches, "doc_id", "text"):
         out: list[list] = [[] for _ in _LINES_KIND]
         for i, t in zip(ids, texts, strict=True):

@@ -24,8 +24,8 @@ from pyspark.sql import types as T
 
 from veilspark.operators.components import components
 
-from .common import free_shuffles, written
-from .exchange import ASK, CHUNK_BYTES, REPLY, answered, by_bucket, in_chunks, messages, mixed, pack_words, unpack_words
+from .common import drop_worker_cache, free_shuffles, written
+from .exchange import ASK, REPLY, answered, by_bucket, in_chunks, messages, mixed, pack_words, unpack_words
 
 WORDS = 5
 THRESHOLD = 0.8
@@ -33,6 +33,7 @@ BANDS, ROWS = 20, 4
 IDF_RANGE = 0.1
 ROUNDS = 3
 WIDTH = 5  # bytes of a shingle's fingerprint in its bucket
+CHUNK_BYTES = 4 << 20
 #: Pairs whose samples agree less than this are not verified: for a similarity of 0.8 and 80 samples, under one in a million.
 LEAST_AGREEMENT = 0.55
 _SPACE = np.zeros(256, bool)
@@ -204,6 +205,7 @@ def candidates(docs: DataFrame, threshold: float = THRESHOLD, bands: int = BANDS
     idf = lambda df: 1 + idf_range * np.log(total / np.minimum(df, total)) / math.log(total)
 
     def ask(key: tuple, table: pa.Table) -> pa.Table:
+        drop_worker_cache()
         own = Texts(table)
         bucket, value = _keys(own.distinct, buckets)
         order, kept, starts = by_bucket(bucket, value)
@@ -215,6 +217,7 @@ def candidates(docs: DataFrame, threshold: float = THRESHOLD, bands: int = BANDS
         return messages(out)
 
     def sample(key: tuple, table: pa.Table, told: pa.Table) -> pa.Table:
+        drop_worker_cache()
         own = Texts(table) if table.num_rows else None
         if own is None or not own.value.size:
             return _CANDIDATE_KIND.empty_table()
