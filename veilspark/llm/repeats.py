@@ -20,8 +20,8 @@ import hashlib
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
-from pyspark.sql import functions as F
 
+from .common import drop_worker_cache
 from .exchange import ASK, CHUNK_BYTES, MESSAGE, REPLY, STATE, answered, by_bucket, in_chunks, messages, mixed, pack_words, unpack_words
 
 LENGTH = 100
@@ -92,6 +92,7 @@ class Chunk:
         ids = table.column("doc_id").to_pylist()
         texts = [(t or "").encode("utf-8", "surrogatepass") for t in table.column("text").to_pylist()]
         order = sorted(range(len(ids)), key=lambda i: (ids[i] is not None, ids[i] or 0, texts[i]))
+        self.order = order
         self.ids = [ids[i] for i in order]
         self.texts = [texts[i] for i in order]
         self.length = length
@@ -266,23 +267,25 @@ def _answers(order: np.ndarray, kept: np.ndarray, starts: np.ndarray, replies: d
     return out
 
 
-def remove_repeats(docs: DataFrame, length: int = LENGTH, chunk_bytes: int = CHUNK_BYTES, columns: tuple[str, ...] = ("doc_id", "text"), keep_text: bool = True) -> DataFrame:
-    """doc_id, n_bytes, n_removed, n_spans, kept_sha256 and, with `keep_text`, kept (binary: the bytes that stay) of each document.
+def remove_repeats(docs: DataFrame, length: int = LENGTH, chunk_bytes: int = CHUNK_BYTES, keep_text: bool = True, carry: tuple[str, ...] = ()) -> DataFrame:
+    """doc_id, n_bytes, n_removed, n_spans, kept_sha256 of each document, with `keep_text` its kept_text, and its columns `carry`.
 
-    A null text counts as empty. Documents with one id come in the order of their texts; a null id comes first. Repeated
-    rows count as copies, the first stays. Cuts may fall inside a character of several bytes. An empty table gives an empty
-    result. Columns other than doc_id and text are not looked at.
+    kept_text is what the bytes that stay say; bytes of a character that a cut went through go. A null text counts as empty. Documents with one id come in the order of their texts; a null id comes first. Repeated
+    rows count as copies, the first stays. An empty table gives an empty
+    result. Other columns are not looked at, nor may those in `carry` have the names of results.
     """
-    rows, n_chunks = in_chunks(docs, chunk_bytes)
+    rows, n_chunks = in_chunks(docs, chunk_bytes, ("doc_id", "text", *carry))
     buckets = n_chunks
 
     def ask_groups(key: tuple, table: pa.Table) -> pa.Table:
+        drop_worker_cache()
         g = Chunk(table, length).groups()
         order, kept, starts = g.keys(buckets)
         value, content = g.value[g.asks][order], g.content[g.asks][order]
         return messages([(int(b), key[0].as_py(), ASK, pack_words(value[s:e], VALUE_WIDTH) + pack_words(content[s:e], CONTENT_WIDTH)) for b, s, e in zip(kept, starts[:-1], starts[1:], strict=True)])
 
     def ask_windows(key: tuple, table: pa.Table, told: pa.Table) -> pa.Table:
+        drop_worker_cache()
         if not table.num_rows:
             return messages([])
         number = key[0].as_py()
@@ -309,11 +312,14 @@ def remove_repeats(docs: DataFrame, length: int = LENGTH, chunk_bytes: int = CHU
         out.append((-1 - number, number, STATE, np.array([len(state[0])], "<i8").tobytes() + b"".join(s.astype("<i8").tobytes() for s in state)))
         return messages(out)
 
-    kind = pa.schema([("doc_id", pa.int64()), ("n_bytes", pa.int64()), ("n_removed", pa.int64()), ("n_spans", pa.int64()), ("kept_sha256", pa.string())] + [("kept", pa.binary())] * keep_text)
+    kind = pa.schema([("doc_id", pa.int64()), ("n_bytes", pa.int64()), ("n_removed", pa.int64()), ("n_spans", pa.int64()), ("kept_sha256", pa.string())] + [("kept_text", pa.string())] * keep_text)
 
     def cut(key: tuple, table: pa.Table, told: pa.Table) -> pa.Table:
+        drop_worker_cache()
+        more = table.select(list(carry))
+        whole = pa.schema([*kind, *more.schema])
         if not table.num_rows:
-            return kind.empty_table()
+            return whole.empty_table()
         chunk = Chunk(table, length)
         raw = np.frombuffer(_replies(told, STATE)[-1 - key[0].as_py()], "<i8")
         runs = raw[1:].reshape(-1, 2)
@@ -332,17 +338,15 @@ def remove_repeats(docs: DataFrame, length: int = LENGTH, chunk_bytes: int = CHU
             removed = int(mask.sum())
             kept = text if not removed else chunk.data[s:e][~mask].tobytes()
             spans = int((np.diff(mask.astype(np.int8), prepend=0) == 1).sum()) if removed else 0
-            for c, v in zip(out, (chunk.ids[i], len(text), removed, spans, hashlib.sha256(kept).hexdigest(), kept), strict=False):
+            row = (chunk.ids[i], len(text), removed, spans, hashlib.sha256(kept).hexdigest(), *([kept.decode("utf-8", "ignore")] * keep_text))
+            for c, v in zip(out, row, strict=True):
                 c.append(v)
-        return pa.Table.from_arrays([pa.array(c, f.type) for c, f in zip(out, kind, strict=True)], schema=kind)
+        arrays = [pa.array(c, f.type) for c, f in zip(out, kind, strict=True)]
+        return pa.Table.from_arrays([*arrays, *more.take(pa.array(chunk.order)).columns], schema=whole)
 
-    by_chunk = rows.groupBy("chunk")
+    by_chunk = rows.groupBy("chunk")  # one shuffle for all three steps, so all of them see the carried columns
     first = answered(by_chunk.applyInArrow(ask_groups, MESSAGE), _groups_met)
     second = answered(by_chunk.cogroup(first.groupBy("chunk")).applyInArrow(ask_windows, MESSAGE), _in_an_earlier_chunk)
-    schema = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string" + ", kept binary" * keep_text
+    schema = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string" + ", kept_text string" * keep_text
+    schema += "".join(f", `{c}` {docs.schema[c].dataType.simpleString()}" for c in carry)
     return by_chunk.cogroup(second.groupBy("chunk")).applyInArrow(cut, schema)
-
-
-def kept_text(kept) -> object:
-    """Column: kept bytes as text; bytes that no longer make a character go."""
-    return F.try_validate_utf8(kept.cast("string"))
