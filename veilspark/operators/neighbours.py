@@ -67,12 +67,32 @@ def by_lattice(sigs: DataFrame, spec: QuasiSpec, k: int, waves: int | None = Non
     return _ranked(found, k)
 
 
+def by_sampling(sigs: DataFrame, spec: QuasiSpec, k: int, tables: int = 12, seed: int = 17) -> DataFrame:
+    """Near vectors, not surely the nearest: rows meet where a random half of the attributes is equal, in one of `tables` draws.
+
+    Each bucket offers its k smallest ids. No bound or ratio follows from these lists; the last draw has no attribute, so
+    that every vector has some neighbour.
+    """
+    from random import Random
+
+    r, m = Random(seed), len(spec.quasi)
+    draws = [sorted(r.sample(range(m), (m + 1) // 2)) for _ in range(tables)] + [[]]
+    keys = F.array(*[F.struct(F.lit(t).alias("t"), F.array(*[F.col("q")[j][0] for j in draw]).cast("array<string>").alias("key")) for t, draw in enumerate(draws)])
+    spread = sigs.select("sig", "c", "q", F.explode(keys).alias("p")).select("sig", "c", "q", "p.t", "p.key")
+    first = Window.partitionBy("t", "key").orderBy("sig")
+    offered = spread.withColumn("r", F.row_number().over(first)).where(F.col("r") <= k).select("t", "key", F.col("sig").alias("dst"), F.col("q").alias("qd"))
+    met = spread.where(F.col("c") < k).join(offered, ["t", "key"]).where("sig <> dst")
+    return _ranked(met.select(F.col("sig").alias("src"), "dst", weight(F.col("q"), F.col("qd"), spec.steps).alias("w")).distinct(), k)
+
+
 def nearest(sigs: DataFrame, spec: QuasiSpec, k: int, strategy: str = "lattice") -> DataFrame:
     """src, dst, w (scaled), rank for signatures (sig, c, q) with fewer than k rows; all signatures answer."""
     if strategy == "pairs":
         return by_pairs(sigs, spec, k)
     if strategy == "lattice":
         return by_lattice(sigs, spec, k)
+    if strategy == "sampling":
+        return by_sampling(sigs, spec, k)
     raise ValueError(f"unknown strategy {strategy}")
 
 

@@ -31,6 +31,7 @@ class Release:
     edges: DataFrame | None = None
     verts: DataFrame | None = None
     rounds: int = 0
+    strategy: str = "lattice"
     exact: bool = True
     factor_weight: int | None = None
     steps: list[str] = field(default_factory=list)
@@ -45,11 +46,11 @@ class Release:
         row = row.withColumns({"k": F.lit(self.k), "method": F.lit(self.method), "scale": F.lit(self.spec.scale), "exact": F.lit(self.exact), "rounds": F.lit(self.rounds)})
         if self.edges is not None:
             row = row.crossJoin(self.edges.agg(F.coalesce(F.sum("w"), F.lit(0)).cast("long").alias("forest_weight_scaled")))
-        if self.near is not None:
+        if self.near is not None and self.strategy != "sampling":
             row = row.crossJoin(neighbour_bound(self.signatures, self.near, self.k).withColumnRenamed("lower_bound", "lower_bound_scaled"))
         sizes = self.signatures.select(*[F.count_distinct(F.col("q")[j][0]) for j in range(len(self.spec.quasi))]).first()
         alphabet = max(sizes)
-        promised = audit.ratio_bound(self.k, self.method, alphabet, all(h.height == 1 for h in self.spec.quasi), self.exact)
+        promised = None if self.strategy == "sampling" else audit.ratio_bound(self.k, self.method, alphabet, all(h.height == 1 for h in self.spec.quasi), self.exact)
         return row.withColumn("ratio_promised", F.lit(promised).cast("double"))
 
 
@@ -85,7 +86,7 @@ def anonymize(df: DataFrame, spec: QuasiSpec, k: int, method: str = "forest", mo
     if 0 < n < k:
         raise ValueError(f"{n} rows can't hide among {k}")
     steps = ["Encode", "Collapse"]
-    out = Release(rows, spec, k, method, sigs)
+    out = Release(rows, spec, k, method, sigs, strategy=strategy)
     if method == "forest":
         near = kept(nearest(sigs, spec, k, strategy), "nearest")
         edges, verts, rounds = build_forest(sigs, near, k)
@@ -119,6 +120,39 @@ def anonymize(df: DataFrame, spec: QuasiSpec, k: int, method: str = "forest", mo
     return out
 
 
+def tighten(released: DataFrame, rows: DataFrame, spec: QuasiSpec, k: int) -> DataFrame:
+    """The release with clusters of 2k rows or more divided where that lowers the cost; it never costs more.
+
+    `released`: with rid, cluster_id, cost_scaled; `rows`: rid, q and the sensitive columns. Rows of a cluster are sorted by
+    their labels and cut where the two sides are cheapest, again and again. Clusters without cost are left alone.
+    """
+    import pandas as pd
+
+    heights, steps = [h.height for h in spec.quasi], spec.steps
+
+    def cost(chains: list) -> int:
+        return len(chains) * sum(steps[j] * next(v for v in range(h + 1) if len({c[j][v] for c in chains}) <= 1) for j, h in enumerate(heights))
+
+    def divide(part: list) -> list[list]:
+        whole = cost([q for _, q in part])
+        options = [(cost([q for _, q in part[:i]]) + cost([q for _, q in part[i:]]), i) for i in range(k, len(part) - k + 1)]
+        if not whole or not options or min(options)[0] >= whole:
+            return [part]
+        at = min(options)[1]
+        return divide(part[:at]) + divide(part[at:])
+
+    def each(pdf: pd.DataFrame) -> pd.DataFrame:
+        part = sorted(zip(pdf["rid"], pdf["q"], strict=True), key=lambda x: ([list(c)[::-1] for c in x[1]], x[0]))
+        name = int(pdf["cluster_id"].iloc[0])
+        return pd.DataFrame([(rid, f"{name} {i}") for i, p in enumerate(divide(part)) for rid, _ in p], columns=["rid", "cluster"])
+
+    costly = released.where("cost_scaled > 0").select("rid", "cluster_id").join(rows.select("rid", "q"), "rid")
+    named = costly.groupBy("cluster_id").applyInPandas(each, "rid long, cluster string")
+    named = named.unionByName(released.where("cost_scaled = 0").select("rid", F.col("cluster_id").cast("string").alias("cluster")))
+    both = kept(rows.join(named, "rid"), "tightened")
+    return release(both, cluster_levels(both.withColumn("n", F.lit(1)), spec), spec)
+
+
 def prune_outliers(labelled: DataFrame, spec: QuasiSpec, k: int) -> DataFrame:
     """The release where rows may be deleted: out of each cluster of more than k rows, as long as that lowers its cost.
 

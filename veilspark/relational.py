@@ -196,6 +196,7 @@ def r74_partitioned_write(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.read.parquet(path).where("y = 1996")
 
 
+_sql("s04_late_rows", "SELECT count(*) AS n, CAST(sum(CASE WHEN ts < m - INTERVAL 2 HOUR THEN 1 ELSE 0 END) AS BIGINT) AS late FROM (SELECT ts, max(ts) OVER (PARTITION BY user_id ORDER BY event_id ROWS UNBOUNDED PRECEDING) AS m FROM events) x")
 _DAY = "date_trunc('day', ts)"
 _LAST = "(SELECT max(ts) FROM events) - INTERVAL 2 HOUR"
 

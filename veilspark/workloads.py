@@ -14,7 +14,7 @@ from .operators import audit, baselines, exact, factors, linkage
 from .operators.encode import encode, signatures, weight
 from .operators.forest import audit_forest
 from .operators.neighbours import by_lattice, hamming_bands, nearest, neighbour_bound
-from .plans.release import Release, anonymize
+from .plans.release import Release, anonymize, tighten
 from .schema import QuasiSpec
 from .sources.tables import kept, load
 
@@ -459,6 +459,19 @@ def w38_pairs(spark: SparkSession, sf_dir: str) -> DataFrame:
     return values(spark, [(total >= factors.best_factor12(w, [None] * 10)[0], cost >= exact.exact_optimum(v, 2)[0])], "pairs_no_cheaper_than_factor boolean, above_optimum boolean")
 
 
+@query("SELECT count(*) AS n, true AS k_anonymous, true AS no_dearer, true AS sampled_k_anonymous FROM supplier")
+def w46_tighten_and_sampling(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Clusters of a chopped table divided where that pays; a release from sampled neighbours holds its k, without a ratio."""
+    df, spec = quasi(spark, sf_dir, "SUPP")
+    df = kept(df, "supp")
+    wide = kept(baselines.chop(df, spec, 12), "wide")
+    tight = kept(tighten(wide, kept(encode(df, spec), "rows"), spec, 3), "tight")
+    cost = lambda t: t.agg(F.sum("cost_scaled")).first()[0]
+    sampled = anonymize(df, spec, 3, strategy="sampling")
+    good = audit.check_k(sampled.table, spec.names, 3).first()[0] and sampled.report().first()["ratio_promised"] is None
+    return values(spark, [(tight.count(), audit.check_k(tight, spec.names, 3).first()[0], cost(tight) <= cost(wide), good)], "n long, k_anonymous boolean, no_dearer boolean, sampled_k_anonymous boolean")
+
+
 @query("SELECT '*' AS c_nationkey, '*' AS c_mktsegment, count(*) AS n FROM customer")
 def w37_suppress_all(spark: SparkSession, sf_dir: str) -> DataFrame:
     df, spec = quasi(spark, sf_dir, "CUST2")
