@@ -138,6 +138,22 @@ def test_classes_equal_brute_force(spark, seed):
     assert got == brute_classes(rows)
 
 
+def test_edited_copies_meet_at_their_original(spark):
+    """Sixty copies that are like the original and not like each other, with the original late among them."""
+    r = random.Random(11)
+    word = lambda: "".join(r.choice("abcdefgh") for _ in range(6))
+    base = [word() for _ in range(300)]
+    rows = []
+    for i in range(60):
+        t = list(base)
+        for _ in range(5):
+            t[r.randrange(300)] = word()
+        rows.append((i, " ".join(t)))
+    rows.insert(40, (1000, " ".join(base)))
+    got = {x.doc_id: x.class_id for x in near_duplicates(spark.createDataFrame(rows, "doc_id long, text string"), chunk_bytes=20_000).collect()}
+    assert got == brute_classes(rows) and set(got.values()) == {0}
+
+
 def test_classes_of_the_given_documents(docs):
     rows = [(r.doc_id, r.text) for r in docs.collect()]
     assert {r.doc_id: r.class_id for r in near_duplicates(docs).collect()} == brute_classes(rows)

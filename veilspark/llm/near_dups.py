@@ -7,8 +7,8 @@ documents, copies included; fingerprints of shingles are counted in buckets (exc
 
 Shingles of one document only can meet nothing, so they are one element with their summed weight; a text whose other shingles
 weigh less than the threshold's share of all has no partner and goes no further. The others are sampled, and samples in bands
-are keys of buckets. Buckets link by stars: each text to the bucket's first, then, by components, to the first of the next
-component in the bucket. Links are verified by the weighted Jaccard similarity of all shingles, and components are classes.
+are keys of buckets. Buckets link by stars: each text to the one that meets most others in all its buckets, then, by components,
+to that of the components next to its own in the bucket, until a round finds no link (`ROUNDS` at most). Links are verified by the weighted Jaccard similarity of all shingles, and components are classes.
 """
 
 from __future__ import annotations
@@ -31,7 +31,7 @@ WORDS = 5
 THRESHOLD = 0.8
 BANDS, ROWS = 20, 4
 IDF_RANGE = 0.1
-ROUNDS = 3
+ROUNDS = 4
 WIDTH = 5  # bytes of a shingle's fingerprint in its bucket
 CHUNK_BYTES = 4 << 20
 #: Pairs whose samples agree less than this are not verified: for a similarity of 0.8 and 80 samples, under one in a million.
@@ -300,15 +300,20 @@ def near_duplicates(docs: DataFrame, threshold: float = THRESHOLD, bands: int =
     chosen = found.join(first.select(F.col("first").alias("doc_id"), F.col("text_key").alias("k_")), "doc_id").where("k_ = text_key").drop("k_")
     texts = keep(chosen, "texts")
     keys = texts.select("doc_id", F.explode("bands").alias("band"))
+    met = keys.join(keys.groupBy("band").agg(F.count("*").alias("n")).where("n > 1"), "band")
+    # a text that meets many others is in the middle of its group: the original rather than one of its edited copies
+    middle = met.groupBy("doc_id").agg(F.sum(F.col("n") - 1).alias("meetings"))
+    met = keep(met.join(middle, "doc_id").select("doc_id", "band", "meetings"), "met")
+    head = F.max(F.struct("meetings", (-F.col("doc_id")).alias("low")))
     links, comp, tried = None, None, None
     for turn in range(rounds):
         if turn == 0:
-            lead = keys.groupBy("band").agg(F.min("doc_id").alias("a"), F.count("*").alias("n")).where("n > 1").drop("n")
-            pairs = keys.join(lead, "band").select("a", F.col("doc_id").alias("b"))
+            lead = met.groupBy("band").agg(head.alias("h")).select("band", (-F.col("h.low")).alias("a"))
+            pairs = met.join(lead, "band").select("a", F.col("doc_id").alias("b"))
         else:
-            labelled = keys.join(comp.select(F.col("node").alias("doc_id"), "comp"), "doc_id", "left").withColumn("comp", F.coalesce("comp", "doc_id"))
-            heads = labelled.groupBy("band", "comp").agg(F.min("doc_id").alias("head"))
-            order = Window.partitionBy("band").orderBy("comp")
+            labelled = met.join(comp.select(F.col("node").alias("doc_id"), "comp"), "doc_id", "left").withColumn("comp", F.coalesce("comp", "doc_id"))
+            heads = labelled.groupBy("band", "comp").agg(head.alias("h")).withColumn("head", -F.col("h.low"))
+            order = Window.partitionBy("band").orderBy("h")
             after = heads.select("band", "comp", F.lead("head").over(order).alias("a"))
             before = heads.select("band", "comp", F.lag("head").over(order).alias("a"))
             pairs = labelled.join(after.unionByName(before).where("a is not null"), ["band", "comp"]).select("a", F.col("doc_id").alias("b"))
