@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from dataclasses import dataclass, field
 
+import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -15,6 +16,8 @@ from veilspark.operators.recode import cluster_levels, ranked_in_class, release
 from veilspark.schema import QuasiSpec
 from veilspark.sources.tables import kept
 
+#: Vertices that a packing group has about; a component is never divided.
+GROUP_VERTICES = 5_000
 METHODS = ("forest", "factor12", "factor2")
 
 
@@ -94,15 +97,22 @@ def anonymize(df: DataFrame, spec: QuasiSpec, k: int, method: str = "forest", mo
         out.near, out.edges, out.verts, out.rounds = near, edges, verts, rounds
         joined = verts.join(sigs.select("sig", "c"), "sig").join(edges.withColumnRenamed("src", "sig"), "sig", "left")
 
-        def pack(pdf):
-            import pandas as pd
-
-            comp = int(pdf["comp"].iloc[0])
-            links = {int(s): (int(d), int(w)) for s, d, w in zip(pdf["sig"], pdf["dst"], pdf["w"], strict=True) if d == d and d is not None}
-            found = decompose.assign([(int(s), int(c)) for s, c in zip(pdf["sig"], pdf["c"], strict=True)], links, k)
-            return pd.DataFrame([(v, i, f"{comp} {p}") for v, i, p in found], columns=["sig", "place", "piece"])
-
-        places = joined.groupBy("comp").applyInPandas(pack, "sig long, place int, piece string")
+        # whole components, many to a group: a group has a cost of its own
+        groups = max(8, verts.count() // GROUP_VERTICES)
+
+        def pack(pdf: pd.DataFrame) -> pd.DataFrame:
+            counts: dict[int, list[tuple[int, int]]] = {}
+            links: dict[int, dict[int, tuple[int, int]]] = {}
+            for comp, v, c, has, d, w in zip(*(pdf[x].tolist() for x in ("comp", "sig", "c", "has", "dst", "w")), strict=True):
+                counts.setdefault(comp, []).append((v, c))
+                if has:
+                    links.setdefault(comp, {})[v] = (d, w)
+            found = [(v, i, f"{comp} {p}") for comp, part in counts.items() for v, i, p in decompose.assign(part, links.get(comp, {}), k)]
+            return pd.DataFrame(found, columns=["sig", "place", "piece"])
+
+        # no nulls go to pandas: ids with some would come as floats
+        spread = joined.select("sig", "comp", "c", F.col("dst").isNotNull().alias("has"), F.coalesce("dst", F.lit(0)).alias("dst"), F.coalesce("w", F.lit(0)).alias("w"), F.pmod(F.xxhash64("comp"), F.lit(groups)).alias("group_"))
+        places = spread.groupBy("group_").applyInPandas(pack, "sig long, place int, piece string")
         steps += ["Neighbours", f"Link({rounds})", "Pack"]
     else:
         near = kept(nearest(sigs, spec, k, strategy), "nearest")
@@ -126,8 +136,6 @@ def tighten(released: DataFrame, rows: DataFrame, spec: QuasiSpec, k: int) -> Da
     `released`: with rid, cluster_id, cost_scaled; `rows`: rid, q and the sensitive columns. Rows of a cluster are sorted by
     their labels and cut where the two sides are cheapest, again and again. Clusters without cost are left alone.
     """
-    import pandas as pd
-
     heights, steps = [h.height for h in spec.quasi], spec.steps
 
     def cost(chains: list) -> int:
@@ -159,8 +167,6 @@ def prune_outliers(labelled: DataFrame, spec: QuasiSpec, k: int) -> DataFrame:
     A deleted row costs as much as all its entries hidden. Clusters without cost are left alone, whatever their size, so only
     packed ones, of bounded size, are looked into.
     """
-    import pandas as pd
-
     whole = sum(s * h.height for s, h in zip(spec.steps, spec.quasi, strict=True))
     heights, unit_steps = [h.height for h in spec.quasi], spec.steps
     own = labelled.where(F.col("cluster").startswith("own ")).withColumn("deleted", F.lit(False))
