@@ -64,6 +64,19 @@ def test_repeats_in_odd_tables(request, which):
     assert sorted(got, key=str) == brute_repeats(rows, 100)
 
 
+@pytest.mark.parametrize("native", [True, False])
+def test_chunks_follow_ids(spark, monkeypatch, native):
+    from veilspark.llm import exchange
+
+    if not native:
+        monkeypatch.setattr(exchange, "MOST_NATIVE", 0)
+    df = spark.createDataFrame([(None if i == 7 else i * 3 - 50, "x" * 100) for i in range(200)], "doc_id long, text string")
+    chunked, n = exchange.in_chunks(df, 1000)
+    rows = sorted(((r.doc_id is not None, r.doc_id or 0), r.chunk) for r in chunked.collect())
+    assert n > 5 and rows[0][1] == 0 and max(c for _, c in rows) == n - 1
+    assert all(a[1] <= b[1] for a, b in zip(rows, rows[1:], strict=False))
+
+
 def test_suffix_classes_find_first_windows():
     r = np.random.default_rng(3)
     for length in (8, 20, 33, 100):

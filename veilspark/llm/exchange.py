@@ -13,7 +13,7 @@ from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .common import drop_worker_cache
@@ -21,6 +21,8 @@ from .common import drop_worker_cache
 CHUNK_BYTES = 8 << 20
 #: Chunks that bounds of doc_id are computed for at most; beyond, chunks get larger.
 MOST_CHUNKS = 1 << 16
+#: Bounds that are looked up by nested conditions in the JVM; more go to Python.
+MOST_NATIVE = 64
 
 MESSAGE = "target int, chunk int, kind int, data binary"
 MESSAGE_KIND = pa.schema([("target", pa.int32()), ("chunk", pa.int32()), ("kind", pa.int32()), ("data", pa.binary())])
@@ -43,10 +45,21 @@ def in_chunks(docs: DataFrame, chunk_bytes: int = CHUNK_BYTES, columns: tuple[st
         found = rows.agg(F.percentile_approx("doc_id", shares, max(10_000, 20 * n))).first()[0]
         bounds = np.unique(np.array(found or [], np.int64))
 
+    if len(bounds) < MOST_NATIVE:
+        ids, limits = F.coalesce(F.col("doc_id"), F.lit(np.iinfo(np.int64).min)), bounds.tolist()
+
+        def chosen(low: int, high: int) -> Column:
+            if low == high:
+                return F.lit(low)
+            mid = (low + high) // 2
+            return F.when(ids <= limits[mid], chosen(low, mid)).otherwise(chosen(mid + 1, high))
+
+        return rows.withColumn("chunk", chosen(0, len(limits))), len(bounds) + 1
+
     @F.arrow_udf("int")
-    def chunk_of(ids: Iterator[pa.Array]) -> Iterator[pa.Array]:
+    def chunk_of(columns: Iterator[pa.Array]) -> Iterator[pa.Array]:
         drop_worker_cache()
-        for column in ids:
+        for column in columns:
             values = column.fill_null(np.iinfo(np.int64).min).to_numpy(zero_copy_only=False)
             yield pa.array(np.searchsorted(bounds, values, side="left").astype(np.int32))
 
