@@ -10,8 +10,10 @@ from hypothesis import strategies as st
 from veilspark.operators import exact
 from veilspark.operators.baselines import best_pairs, break_cluster
 from veilspark.operators.decompose import assign, most_rows, pack_tree, split_tree
-from veilspark.operators.factors import best_factor2, best_factor12, cut_cycle, cut_price, cut_sizes
+from veilspark.operators.audit import cycle_span
+from veilspark.operators.factors import best_factor2, best_factor12, cut_cycle, cut_price, cut_sizes, factor_from_partition
 from veilspark.operators.forest import grow
+from veilspark.operators.matching import factor2_by_matching, factor12_by_matching, greatest_matching
 
 
 def weights(v):
@@ -104,6 +106,52 @@ def test_binary_factors_keep_their_promises(v):
     assert 3 * total <= 2 * optimum and hidden(v, cut) <= 3 * total and hidden(v, cut) <= 2 * optimum
 
 
+def test_factors_inside_optimal_partitions():
+    """The step from an optimum to a factor: half of it for k = 2, two thirds for k = 3, on binary vectors."""
+    r = random.Random(12)
+    for _ in range(40):
+        v = [tuple(r.randint(0, 1) for _ in range(6)) for _ in range(r.randint(6, 9))]
+        w = weights(v)
+        for k, (a, b) in ((2, (2, 1)), (3, (3, 2))):
+            cost, parts = exact.exact_optimum(v, k)
+            assert a * factor_from_partition(w, parts, k) <= b * cost
+        for cycle in best_factor2(w)[1]:
+            places, length = cycle_span(v, cycle)
+            assert 2 * places <= length
+
+
+@pytest.mark.parametrize("n", [2, 5, 9, 12])
+def test_matchings_equal_subset_programs(n):
+    r = random.Random(n)
+    for _ in range(40):
+        v = [tuple(r.randint(0, 2) for _ in range(5)) for _ in range(n)]
+        alone = [r.choice([None, r.randint(0, 4)]) for _ in range(n)]
+        total, parts = factor12_by_matching(weights(v), alone)
+        assert total == best_factor12(weights(v), alone)[0] and sorted(i for p in parts for i in p) == list(range(n))
+        if 3 <= n <= 9:
+            total, cycles = factor2_by_matching(weights(v))
+            assert total == best_factor2(weights(v))[0] and sorted(i for c in cycles for i in c) == list(range(n))
+
+
+def test_greatest_matching_equals_enumeration():
+    r = random.Random(3)
+    for _ in range(300):
+        n = r.randint(2, 8)
+        w = [[0] * n for _ in range(n)]
+        for i in range(n):
+            for j in range(i):
+                w[i][j] = w[j][i] = r.choice([0, r.randint(1, 9)])
+
+        def best(free):
+            if len(free) < 2:
+                return 0
+            a, rest = free[0], free[1:]
+            return max([best(rest)] + [w[a][b] + best(tuple(x for x in rest if x != b)) for b in rest])  # noqa: B023
+
+        pairs = greatest_matching([[2 * x for x in row] for row in w])
+        assert sum(w[i][j] for i, j in pairs) == best(tuple(range(n)))
+
+
 def test_any_alphabet_factor_under_two_thirds():
     r = random.Random(8)
     for _ in range(60):

@@ -101,3 +101,15 @@ def information_loss(released: DataFrame, spec: QuasiSpec) -> DataFrame:
     parts = F.array(*[F.struct(F.lit(h.name).alias("attribute"), F.get("levels", F.lit(j)).alias("level"), F.lit(h.height).alias("top")) for j, h in enumerate(spec.quasi)])
     rows = released.select(F.explode(parts).alias("p")).select("p.*")
     return rows.groupBy("attribute").agg(F.round(F.avg("level"), 6).alias("mean_level"), F.round(F.avg((F.col("level") == F.col("top")).cast("double")), 6).alias("hidden_share"))
+
+
+def certified_ratio(report: DataFrame) -> DataFrame:
+    """certified_ratio: cost over the lower bound of a report; null where the bound is 0. The true ratio is no larger."""
+    return report.select(F.round(F.col("cost_scaled") / F.nullif(F.col("lower_bound_scaled"), F.lit(0)), 6).alias("certified_ratio"))
+
+
+def cycle_span(vectors: Sequence[Sequence[object]], cycle: Sequence[int]) -> tuple[int, int]:
+    """(places at which the cycle's vectors differ, the cycle's length in changes); binary: the first is half the second at most."""
+    rows = [vectors[i] for i in cycle]
+    length = sum(x != y for a, b in zip(rows, rows[1:] + rows[:1], strict=True) for x, y in zip(a, b, strict=True))
+    return sum(len(set(c)) > 1 for c in zip(*rows, strict=True)), length

@@ -299,3 +299,16 @@ def clusters(sigs: DataFrame, near: DataFrame, spec: QuasiSpec, k: int, method:
     whole = hub_rows.where((F.col("c") < 2 * need) | (F.col("place") < need)).select("sig", F.col("place").cast("int").alias("place"), "piece")
     rest = used.join(sigs.select("sig", "c"), "sig").where((F.col("c") > need) & (F.col("c") < 2 * need)).select("sig", F.explode(F.sequence(F.lit(need), F.col("c").cast("int") - 1)).alias("place"), "piece")
     return places.unionByName(whole).unionByName(rest), exact and method == "factor12" or (exact and len(rows) <= MAX_BLOCK_3), int(total)
+
+
+def factor_from_partition(w: list[list[int]], parts: list[list[int]], k: int) -> int:
+    """The weight of a factor inside the clusters of a partition: for k = 2 an edge or the two lighter edges of a triple, for k = 3
+    the cheapest cycle of each cluster. Larger clusters are broken up first, which costs nothing."""
+    from .baselines import break_cluster
+
+    total = 0
+    for whole in parts:
+        for p in break_cluster(list(whole), k):
+            inner = [[w[a][b] for b in p] for a in p]
+            total += best_factor12(inner, [None] * len(p))[0] if k == 2 else best_factor2(inner)[0]
+    return total

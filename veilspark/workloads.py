@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 from . import relational
 from .fixtures import quasi
 from .functions.hierarchy import Hierarchy, generalize, violations
+from .functions.vectors import hamming, median3, stars3
 from .operators import audit, baselines, exact, factors, linkage
 from .operators.encode import encode, signatures, weight
 from .operators.forest import audit_forest
@@ -144,7 +145,7 @@ def w08_hamming(spark: SparkSession, sf_dir: str) -> DataFrame:
     halves = [F.expr(" + ".join(f"shiftleft(cast(s{32 * h + i} as long), {i})" for i in range(32))).alias(f"w{h}") for h in (0, 1)]
     rows = df.where("vec_id < 100").select("vec_id", *halves)
     a, b = rows.alias("a"), rows.alias("b")
-    d = F.bit_count(F.col("a.w0").bitwiseXOR(F.col("b.w0"))) + F.bit_count(F.col("a.w1").bitwiseXOR(F.col("b.w1")))
+    d = hamming(F.col("a.w0"), F.col("b.w0")) + hamming(F.col("a.w1"), F.col("b.w1"))
     return a.join(b, F.col("a.vec_id") < F.col("b.vec_id")).select(F.col("a.vec_id").alias("a"), F.col("b.vec_id").alias("b"), d.cast("int").alias("d"))
 
 
@@ -388,11 +389,10 @@ def w31_triples(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows = _packed(spark, sf_dir, 12).where("id < 30")
     a, b, c = (rows.select(F.col("id").alias(f"i{x}"), F.col("w").alias(f"w{x}")) for x in "abc")
     t = a.join(b, F.col("ia") < F.col("ib")).join(c, F.col("ib") < F.col("ic"))
-    d = lambda x, y: F.bit_count(F.col(f"w{x}").bitwiseXOR(F.col(f"w{y}")))
     wa, wb, wc = (F.col(f"w{x}") for x in "abc")
-    stars = F.bit_count(wa.bitwiseOR(wb).bitwiseOR(wc)) - F.bit_count(wa.bitwiseAND(wb).bitwiseAND(wc))
-    median = wa.bitwiseAND(wb).bitwiseOR(wa.bitwiseAND(wc)).bitwiseOR(wb.bitwiseAND(wc))
-    from_median = F.bit_count(median.bitwiseXOR(wa)) + F.bit_count(median.bitwiseXOR(wb)) + F.bit_count(median.bitwiseXOR(wc))
+    d = lambda x, y: hamming(F.col(f"w{x}"), F.col(f"w{y}"))
+    stars, median = stars3(wa, wb, wc), median3(wa, wb, wc)
+    from_median = hamming(median, wa) + hamming(median, wb) + hamming(median, wc)
     holds = (2 * stars == d("a", "b") + d("b", "c") + d("a", "c")) & (stars == from_median)
     return t.agg(F.count("*").alias("triples"), F.min(holds).alias("identity_holds"))
 
