@@ -33,13 +33,13 @@ BANDS, ROWS = 20, 4
 IDF_RANGE = 0.1
 ROUNDS = 4
 WIDTH = 5  # bytes of a shingle's fingerprint in its bucket
-CHUNK_BYTES = 4 << 20
+CHUNK_BYTES = 5 << 19
 #: Pairs whose samples agree less than this are not verified: for a similarity of 0.8 and 80 samples, under one in a million.
 LEAST_AGREEMENT = 0.55
 _SPACE = np.zeros(256, bool)
 _SPACE[[9, 10, 11, 12, 13, 32]] = True
 _BASE = np.uint64(0x9E3779B97F4A7C15)
-SLICE_BYTES = 1 << 20
+SLICE_BYTES = 1 << 18
 
 
 def _powers(n: int) -> np.ndarray:
@@ -312,7 +312,12 @@ def near_duplicates(docs: DataFrame, threshold: float = THRESHOLD, bands: int =
             pairs = met.join(lead, "band").select("a", F.col("doc_id").alias("b"))
         else:
             labelled = met.join(comp.select(F.col("node").alias("doc_id"), "comp"), "doc_id", "left").withColumn("comp", F.coalesce("comp", "doc_id"))
+            labelled = keep(labelled, "labelled")
             heads = labelled.groupBy("band", "comp").agg(head.alias("h")).withColumn("head", -F.col("h.low"))
+            # a bucket that is one component by now has no link to give any more
+            several = heads.groupBy("band").agg(F.count("*").alias("n")).where("n > 1").select("band")
+            labelled = labelled.join(several, "band", "left_semi")
+            met = keep(labelled.select("doc_id", "band", "meetings"), "met")
             order = Window.partitionBy("band").orderBy("h")
             after = heads.select("band", "comp", F.lead("head").over(order).alias("a"))
             before = heads.select("band", "comp", F.lag("head").over(order).alias("a"))
