@@ -167,6 +167,31 @@ def test_edited_copies_meet_at_their_original(spark):
     assert got == brute_classes(rows) and set(got.values()) == {0}
 
 
+def test_copies_inside_a_family_without_a_middle(spark, monkeypatch):
+    """Texts of one template, less alike than the threshold, and one near copy of some: no text is in the middle of them.
+
+    Bands of one sample make large buckets, and one cheap round must do: what it leaves is tried whole.
+    """
+    monkeypatch.setattr(near_dups, "TILE_TEXTS", 30, raising=False)
+    r = random.Random(5)
+    word = lambda: "".join(r.choice("abcdefgh") for _ in range(6))
+    base = [word() for _ in range(300)]
+
+    def edited(text, n):
+        t = list(text)
+        for p in r.sample(range(6, 294, 6), n):  # each edit changes five shingles
+            t[p] = word()
+        return t
+
+    family = [edited(base, 6) for _ in range(120)]
+    family += [edited(t, 5) for t in family[:30]]
+    r.shuffle(family)
+    rows = [(i, " ".join(t)) for i, t in enumerate(family)]
+    got = {x.doc_id: x.class_id for x in near_duplicates(spark.createDataFrame(rows, "doc_id long, text string"), rows=1, rounds=1, chunk_bytes=40_000).collect()}
+    want = brute_classes(rows)
+    assert len(set(want.values())) == 120 and got == want
+
+
 def test_classes_of_the_given_documents(docs):
     rows = [(r.doc_id, r.text) for r in docs.collect()]
     assert {r.doc_id: r.class_id for r in near_duplicates(docs).collect()} == brute_classes(rows)

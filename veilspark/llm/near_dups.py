@@ -8,7 +8,9 @@ documents, copies included; fingerprints of shingles are counted in buckets (exc
 Shingles of one document only can meet nothing, so they are one element with their summed weight; a text whose other shingles
 weigh less than the threshold's share of all has no partner and goes no further. The others are sampled, and samples in bands
 are keys of buckets. Buckets link by stars: each text to the one that meets most others in all its buckets, then, by components,
-to that of the components next to its own in the bucket, until a round finds no link (`ROUNDS` at most). Links are verified by the weighted Jaccard similarity of all shingles, and components are classes.
+to that of the components next to its own in the bucket, until a round finds no link (`ROUNDS` at most). What these cheap rounds
+leave is tried whole: in buckets that still hold several components every pair of texts of different ones, in tiles. Links are
+verified by the weighted Jaccard similarity of all shingles, and components are classes.
 """
 
 from __future__ import annotations
@@ -36,6 +38,8 @@ WIDTH = 5  # bytes of a shingle's fingerprint in its bucket
 CHUNK_BYTES = 5 << 19
 #: Pairs whose samples agree less than this are not verified: for a similarity of 0.8 and 80 samples, under one in a million.
 LEAST_AGREEMENT = 0.55
+#: A tile compares two blocks of a bucket; a block has about so many texts and bytes of shingles.
+TILE_TEXTS, TILE_BYTES = 1024, 4 << 20
 _SPACE = np.zeros(256, bool)
 _SPACE[[9, 10, 11, 12, 13, 32]] = True
 _BASE = np.uint64(0x9E3779B97F4A7C15)
@@ -283,6 +287,85 @@ def _verified(pairs: DataFrame, texts: DataFrame, threshold: float) -> DataFrame
     return both.select("a", "b", alike.alias("similarity")).where(F.col("similarity") >= threshold - 1e-6)
 
 
+_TILE = ("band", "i", "j")
+
+
+def _agreeing(split: DataFrame, texts: DataFrame, bands: int) -> DataFrame:
+    """band, i, j, a, b: all pairs of a bucket that are of different components and whose samples agree, each in one bucket only.
+
+    `split` has doc_id, band and comp of the buckets with several components. A bucket is dealt to blocks by hashes; tile i, j has two.
+    """
+    light = texts.select("doc_id", "samples", "bands")
+    sized = split.join(texts.select("doc_id", F.octet_length("elements").alias("bytes")), "doc_id")
+    sized = sized.groupBy("band").agg(F.count("*").alias("n"), F.sum("bytes").alias("bytes")).where("n > 2")  # the first round tried both of two
+    blocks = F.ceil(F.greatest(F.col("n") / TILE_TEXTS, F.col("bytes") / TILE_BYTES)).cast("int").alias("blocks")
+    dealt = split.join(sized.select("band", blocks), "band").select("doc_id", "band", "comp", F.pmod(F.xxhash64("doc_id"), F.col("blocks")).cast("int").alias("own"), F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("other"))
+    rows = dealt.join(light, "doc_id").select("band", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "own", "doc_id", "comp", "samples", (F.array_position("bands", F.col("band")) - 1).cast("int").alias("number"))
+    kind = pa.schema([("band", pa.int64()), ("i", pa.int32()), ("j", pa.int32()), ("a", pa.int64()), ("b", pa.int64())])
+
+    def compare(key: tuple, table: pa.Table) -> pa.Table:
+        drop_worker_cache()
+        i, j = key[1].as_py(), key[2].as_py()
+        own, ids, comp, number = (table.column(c).to_numpy() for c in ("own", "doc_id", "comp", "number"))
+        drawn = table.column("samples").combine_chunks().flatten().to_numpy().reshape(len(ids), -1)
+        left, right = np.nonzero(own == i)[0], np.nonzero(own == j)[0]
+        agree = np.zeros((left.size, right.size), np.int32)
+        for c in range(drawn.shape[1]):
+            agree += drawn[left, c][:, None] == drawn[right, c]
+        good = (agree >= drawn.shape[1] * LEAST_AGREEMENT) & (comp[left][:, None] != comp[right])
+        if i == j:
+            good = np.triu(good)
+        x, y = np.nonzero(good)
+        x, y = left[x], right[y]
+        out: list[tuple[np.ndarray, np.ndarray]] = []
+        for s in range(0, x.size, 1 << 16):
+            a, b = x[s : s + (1 << 16)], y[s : s + (1 << 16)]
+            same = (drawn[a] == drawn[b]).reshape(a.size, bands, -1).all(2)
+            here = same.argmax(1) == number[a]  # the first band that they share names them
+            out.append((a[here], b[here]))
+        a, b = (np.concatenate(c) for c in zip(*out, strict=True)) if out else (x, y)
+        a, b = np.minimum(ids[a], ids[b]), np.maximum(ids[a], ids[b])
+        tile = [np.full(a.size, k.as_py(), t) for k, t in zip(key, (np.int64, np.int32, np.int32), strict=True)]
+        return pa.Table.from_arrays([pa.array(c) for c in (*tile, a, b)], schema=kind)
+
+    return rows.groupBy(*_TILE).applyInArrow(compare, "band long, i int, j int, a long, b long")
+
+
+def _verified_in_tiles(pairs: DataFrame, texts: DataFrame, threshold: float) -> DataFrame:
+    """`_verified` for pairs that are dense in their tiles: a tile gets each of its texts once."""
+    needed = pairs.select(*[F.col(c).alias(f"at_{c}") for c in _TILE], F.explode(F.array("a", "b")).alias("doc_id")).distinct()
+    full = needed.join(texts.select("doc_id", "elements", "weights", "weight"), "doc_id")
+    kind = pa.schema([("a", pa.int64()), ("b", pa.int64()), ("similarity", pa.float64())])
+
+    def verify(key: tuple, pairs: pa.Table, rows: pa.Table) -> pa.Table:
+        drop_worker_cache()
+        if not pairs.num_rows:
+            return kind.empty_table()
+        ids, total = rows.column("doc_id").to_numpy(), rows.column("weight").to_numpy()
+        words = [unpack_words(x, WIDTH + 1) for x in rows.column("elements").to_pylist()]
+        weights = [np.frombuffer(x, np.float32) for x in rows.column("weights").to_pylist()]
+        known, place = np.unique(np.concatenate(words), return_inverse=True)
+        places = np.split(place, np.cumsum([w.size for w in words])[:-1])
+        by_id = np.argsort(ids)
+        a, b = (by_id[np.searchsorted(ids, pairs.column(c).to_numpy(), sorter=by_id)] for c in ("a", "b"))
+        order = np.argsort(a, kind="stable")
+        a, b = a[order], b[order]
+        alike = np.empty(a.size)
+        row, at = np.zeros(known.size, np.float32), -1
+        for n, (x, y) in enumerate(zip(a.tolist(), b.tolist(), strict=True)):
+            if x != at:
+                if at >= 0:
+                    row[places[at]] = 0
+                row[places[x]], at = weights[x], x
+            both = float(np.minimum(row[places[y]], weights[y]).sum(dtype=np.float64))
+            alike[n] = both / (total[x] + total[y] - both)
+        good = alike >= threshold - 1e-6
+        x, y = ids[a[good]], ids[b[good]]
+        return pa.Table.from_arrays([pa.array(c) for c in (np.minimum(x, y), np.maximum(x, y), alike[good])], schema=kind)
+
+    return pairs.groupBy(*_TILE).cogroup(full.groupBy(*[f"at_{c}" for c in _TILE])).applyInArrow(verify, "a long, b long, similarity double")
+
+
 def near_duplicates(docs: DataFrame, threshold: float = THRESHOLD, bands: int = BANDS, rows: int = ROWS, rounds: int = ROUNDS, chunk_bytes: int = CHUNK_BYTES) -> DataFrame:
     """doc_id, class_id, class_size, n_links of each document: the class is the smallest doc_id of documents linked to it.
 
@@ -306,13 +389,19 @@ def near_duplicates(docs: DataFrame, threshold: float = THRESHOLD, bands: int =
     met = keep(met.join(middle, "doc_id").select("doc_id", "band", "meetings"), "met")
     head = F.max(F.struct("meetings", (-F.col("doc_id")).alias("low")))
     links, comp, tried = None, None, None
+
+    def label() -> DataFrame:
+        return met.join(comp.select(F.col("node").alias("doc_id"), "comp"), "doc_id", "left").withColumn("comp", F.coalesce("comp", "doc_id"))
+
+    def join_up() -> DataFrame:
+        return keep(components(links.select(F.col("a").alias("src"), F.col("b").alias("dst")), keep), "comp")
+
     for turn in range(rounds):
         if turn == 0:
             lead = met.groupBy("band").agg(head.alias("h")).select("band", (-F.col("h.low")).alias("a"))
             pairs = met.join(lead, "band").select("a", F.col("doc_id").alias("b"))
         else:
-            labelled = met.join(comp.select(F.col("node").alias("doc_id"), "comp"), "doc_id", "left").withColumn("comp", F.coalesce("comp", "doc_id"))
-            labelled = keep(labelled, "labelled")
+            labelled = keep(label(), "labelled")
             heads = labelled.groupBy("band", "comp").agg(head.alias("h")).withColumn("head", -F.col("h.low"))
             # a bucket that is one component by now has no link to give any more
             several = heads.groupBy("band").agg(F.count("*").alias("n")).where("n > 1").select("band")
@@ -332,7 +421,14 @@ def near_duplicates(docs: DataFrame, threshold: float = THRESHOLD, bands: int =
         if turn and fresh:
             break
         links = new if links is None else links.unionByName(new)
-        comp = keep(components(links.select(F.col("a").alias("src"), F.col("b").alias("dst")), keep), "comp")
+        comp = join_up()
+    split = keep(label(), "labelled")
+    several = split.groupBy("band").agg(F.min("comp").alias("low"), F.max("comp").alias("high")).where("low < high").select("band")
+    left = _agreeing(split.join(several, "band", "left_semi"), texts, bands).join(tried, ["a", "b"], "left_anti")
+    new = keep(_verified_in_tiles(keep(left.select(*_TILE, "a", "b"), "pairs"), texts, threshold), "links")
+    if not new.isEmpty():
+        links = links.unionByName(new)
+        comp = join_up()
     degree = links.select(F.explode(F.array("a", "b")).alias("first")).groupBy("first").agg(F.count("*").alias("n_links"))
     classes = first.join(comp.select(F.col("node").alias("first"), "comp"), "first", "left").join(degree, "first", "left")
     classes = classes.select("text_key", F.coalesce("comp", "first").alias("class_id"), F.coalesce("n_links", F.lit(0)).alias("n_links"))
