@@ -257,6 +257,24 @@ def test_common_lines_pair_nobody(spark):
     assert drop_repeated_lines(spark.createDataFrame(rows, "doc_id long, text string")).where("n_removed > 0").isEmpty()
 
 
+def test_blocks_of_frequent_lines_go(spark):
+    """A third of the rows are edited copies: every shared line is in a third of the texts."""
+    block = [LINE.format(i) for i in range(6)]
+    rows = [(i, "\n".join([f"edition {i} of this text came out on day {i}", *block])) for i in range(60)]
+    rows += [(i, f"own text number {i} is like no other text {i * 7}") for i in range(60, 180)]
+    got = {r.doc_id: r.n_removed for r in drop_repeated_lines(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got == {i: 6 if 0 < i < 60 else 0 for i in range(180)}
+
+
+@pytest.mark.parametrize("first", [lambda x: x + x, lambda x: x[::-1]])
+def test_later_holders_meet(spark, first):
+    """The first holder has the lines twice or in another order; the later two share them as a block."""
+    block = [LINE.format(i) for i in range(4)]
+    rows = [(1, "\n".join(first(block))), (2, "\n".join(["the second text has this", *block])), (3, "\n".join(["the third text has that", *block]))]
+    got = {r.doc_id: r.text for r in drop_repeated_lines(spark.createDataFrame(rows, "doc_id long, text string"), rare_share=1.0).collect()}
+    assert got[1] == rows[0][1] and got[3] == "the third text has that"
+
+
 def test_lines_in_odd_tables(odd, none):
     out = drop_repeated_lines(odd)
     assert set(out.columns) == {*odd.columns, "n_lines"} and out.count() == odd.count()

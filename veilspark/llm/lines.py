@@ -6,6 +6,10 @@ always may). Every text is paired
 with the first text that has one of its rare lines, so there are no more pairs than lines, however many share one. A pair is
 aligned by patience diff: lines that are rare and come once in either text are the anchors, the longest rising run of them is
 kept, and each grows over equal neighbours into a block. Blocks go from the later text. A copy of an earlier text goes whole.
+
+Rare lines and first holders alone would leave blocks whose lines are all frequent, and blocks that a first holder has twice or in
+another order. So runs of two lines in a row (blank ones aside, `LEAST_WORDS` words together) count too, however many texts have
+them: a run goes from every text that is later than the first one that has it.
 """
 
 from __future__ import annotations
@@ -59,6 +63,33 @@ def _split(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(out, _LINES_KIND, strict=True)], schema=_LINES_KIND)
 
 
+_RUNS_KIND = pa.schema([("doc_id", pa.int64()), ("run", pa.binary()), ("gone", pa.list_(pa.int32()))])
+
+
+def _runs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """A row for each distinct run of a document, with the places of its lines."""
+    drop_worker_cache()
+    for ids, texts in rows_of(batches, "doc_id", "text"):
+        out: list[list] = [[] for _ in _RUNS_KIND]
+        for i, t in zip(ids, texts, strict=True):
+            if t is None or i is None:
+                continue
+            runs: dict[bytes, list[int]] = {}
+            last = None
+            for k, line in enumerate(t.split("\n")):
+                key = line_key(line)
+                if key is None:
+                    continue
+                n = len(line.split(None, LEAST_WORDS - 1))
+                if last is not None and last[2] + n >= LEAST_WORDS:
+                    runs.setdefault(xxhash.xxh3_128_digest(last[1] + key), []).extend((last[0], k))
+                last = (k, key, n)
+            for run, places in runs.items():
+                for c, v in zip(out, (i, run, places), strict=True):
+                    c.append(v)
+        yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(out, _RUNS_KIND, strict=True)], schema=_RUNS_KIND)
+
+
 def rising(values: list[int]) -> list[int]:
     """Indexes of a longest strictly rising run of `values`, by piles."""
     tops: list[int] = []
@@ -144,7 +175,10 @@ def repeated_lines(docs: DataFrame, rare_share: float = RARE_SHARE) -> DataFrame
     texts = lines.select("doc_id", "text_key").distinct()
     lead = texts.groupBy("text_key").agg(F.min("doc_id").alias("lead"))
     copies = texts.join(lead, "text_key").where("lead < doc_id").select("doc_id", F.array().cast("array<int>").alias("gone"), F.lit(True).alias("copy"))
-    both = gone.withColumn("copy", F.lit(False)).unionByName(copies)
+    runs = written(docs.select("doc_id", "text").mapInArrow(_runs, "doc_id long, run binary, gone array<int>"), "runs")
+    held = runs.groupBy("run").agg(F.min("doc_id").alias("first_doc"), F.max("doc_id").alias("last_doc")).where("first_doc < last_doc")
+    again = runs.join(held, "run").where("first_doc < doc_id").select("doc_id", "gone")
+    both = gone.unionByName(again).withColumn("copy", F.lit(False)).unionByName(copies)
     return both.groupBy("doc_id").agg(F.array_sort(F.array_distinct(F.flatten(F.collect_list("gone")))).alias("gone"), F.max("copy").alias("copy"))
 
 
