@@ -1,15 +1,17 @@
 """Releases of tables: guarantees, methods against each other, edge cases."""
 
+import random
+
 import pytest
 from pyspark.sql import functions as F
 
 from veilspark.fixtures import quasi
 from veilspark.functions.hierarchy import Hierarchy, generalize, violations
-from veilspark.operators import audit, baselines, linkage
+from veilspark.operators import audit, baselines, exact, factors, linkage
 from veilspark.operators.components import components
 from veilspark.operators.encode import encode, signatures
 from veilspark.operators.forest import build_forest
-from veilspark.operators.neighbours import nearest
+from veilspark.operators.neighbours import nearest, recall
 from veilspark.plans.release import anonymize
 from veilspark.schema import QuasiSpec
 from veilspark.sources.tables import kept
@@ -143,3 +145,68 @@ def test_components(spark):
     edges = [(i, i + 1) for i in range(20)] + [(100, 101), (103, 101), (7, 7), (200, 200)]
     found = dict(components(spark.createDataFrame(edges, "src long, dst long"), kept).collect())
     assert {found[i] for i in range(21)} == {0} and {found[i] for i in (100, 101, 103)} == {100} and found[200] == 200
+
+
+def binary(spark, rows):
+    n = len(rows[0])
+    df = spark.createDataFrame([(i, *map(str, x)) for i, x in enumerate(rows)], "id long, " + ", ".join(f"a{j} string" for j in range(n)))
+    return df, QuasiSpec(tuple(Hierarchy.suppress(f"a{j}") for j in range(n)), id_column="id")
+
+
+@pytest.mark.parametrize(("method", "k"), [("factor12", 2), ("factor2", 3)])
+def test_promised_ratios_hold_with_large_classes(spark, method, k):
+    """Large classes beside lone rows: what a lone row leans on must not be left out."""
+    r = random.Random(k)
+    tables = [["0" * 8] * 5 + ["1" * 8] * 5 + ["10000000", "01000000", "11111110"]]
+    for _ in range(2):
+        rows = []
+        for _ in range(r.randint(2, 5)):
+            rows += [tuple(r.randint(0, 1) for _ in range(5))] * r.choice([1, 1, 1, 2, 3, 7])
+        tables.append((rows * k)[: max(k, min(12, len(rows)))])
+    for rows in tables:
+        df, spec = binary(spark, rows)
+        out = anonymize(df, spec, k, method, mode="suppress")
+        rep = out.report().first()
+        best = 9 if len(rows) == 13 and k == 3 else exact.exact_optimum([tuple(x) for x in rows], k)[0]
+        assert audit.check_k(out.table, spec.names, k).first()[0] and out.table.count() == len(rows)
+        assert rep["exact"] and rep["factor_bound_scaled"] <= best <= rep["cost_scaled"] <= rep["ratio_promised"] * best
+        assert rep["cost_scaled"] <= 3 * rep["factor_weight_scaled"]
+
+
+@pytest.mark.parametrize(("method", "k"), [("factor12", 2), ("factor2", 3)])
+def test_cut_blocks_promise_nothing(spark, monkeypatch, method, k):
+    most = 40
+    monkeypatch.setattr(factors, "MAX_BLOCK_2", most)
+    monkeypatch.setattr(factors, "MAX_BLOCK_3", most)
+    df, spec = quasi(spark, SF, "EMB12")
+    out = anonymize(df.where("vec_id < 90"), spec, k, method, mode="suppress")
+    rep = out.report().first()
+    assert audit.check_k(out.table, spec.names, k).first()[0] and out.table.count() == 90
+    assert not rep["exact"] and rep["ratio_promised"] is None and rep["cost_scaled"] <= 3 * rep["factor_weight_scaled"]
+
+
+def test_blocks_join_until_prices_rule_out_the_rest(spark, monkeypatch):
+    """Blocks of a table too large for one block: the same weight as in one block."""
+    r = random.Random(4)
+    rows = [tuple(b ^ (r.random() < 0.08) for b in base) for base in [[r.randint(0, 1) for _ in range(40)] for _ in range(6)] for _ in range(9)]
+    df, spec = binary(spark, [tuple(map(int, x)) for x in rows])
+    whole = anonymize(df, spec, 3, "factor2", mode="suppress")
+    monkeypatch.setattr(factors, "MAX_BLOCK_3", 50)
+    parts = anonymize(df, spec, 3, "factor2", mode="suppress")
+    assert whole.exact and parts.exact and whole.factor_weight == parts.factor_weight
+
+
+def test_pairs_meet_at_lattice_nodes(spark, monkeypatch):
+    df, spec = quasi(spark, SF, "CUST3")
+    sigs = kept(signatures(encode(df, spec)).withColumn("y", F.pmod("sig", F.lit(4))), "sigs")
+    rows = lambda: sorted(map(tuple, factors.pairs_under(sigs, spec).collect()))
+    near = rows()
+    monkeypatch.setattr(factors, "MOST_FOR_PAIRS", 0)
+    assert near and rows() == near
+
+
+def test_sampled_neighbours_are_measured(spark):
+    df, spec = quasi(spark, SF, "EMB12")
+    sigs = kept(signatures(encode(df, spec)), "sigs")
+    found = recall(nearest(sigs, spec, 3, "sampling"), nearest(sigs, spec, 3, "pairs")).first()[0]
+    assert found >= 0.5

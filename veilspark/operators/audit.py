@@ -71,6 +71,15 @@ def ratio_bound(k: int, method: str, alphabet: int, suppress_only: bool = True,
     return None
 
 
+def factor_bound(k: int, weight: int, alphabet: int, suppress_only: bool = True, exact: bool = True) -> float | None:
+    """What every release costs at least, by the weight of the cheapest subgraph: None where nothing follows."""
+    if not exact or not suppress_only:
+        return None
+    if k == 2:
+        return 2.0 * weight if alphabet <= 2 else 1.5 * weight
+    return 1.5 * weight if k == 3 and alphabet <= 2 else None
+
+
 def cyclic_cut_uses(length: int) -> dict[str, int]:
     """How often an edge of a cycle is charged over all its rotations, by the cut its length asks for: (charge, rotations)."""
     x, rest = divmod(length, 3)

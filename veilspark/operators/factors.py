@@ -1,25 +1,39 @@
 """The algorithms for k = 2 and k = 3: cheapest subgraphs with degrees 1 or 2, and with all degrees 2, cut into clusters.
 
-Vectors fall into independent blocks, which are solved to the optimum by dynamic programs over subsets, one block a group of
-applyInPandas. Blocks that would be too large for that are cut first; `exact` then is False and no ratio is claimed.
+Both look at all rows and fall into blocks that are proved independent:
+
+* k = 2. Distances are a metric, so a cheapest subgraph with degrees 1 and 2 weighs as much as a cheapest edge cover: every row
+  hangs on its nearest one, but for the pairs of a matching with the greatest gain, nn(a) + nn(b) - w(a, b). Rows with a twin
+  have nn = 0 and gain nothing; so blocks are the components of edges with a positive gain between vectors of one row.
+* k = 3. Of a class with many rows three are enough: two ways through it can be joined without being longer, and the rest can be
+  put beside the three at no cost. Blocks are solved with prices for their vertices (matching.factor2); an edge between blocks
+  whose weight is below its ends' prices joins them, and where there is no such edge the union of the blocks' optima is the
+  optimum of the whole.
+
+A block beyond `MAX_BLOCK_2` or `MAX_BLOCK_3` rows, which one task would hold, is cut; `exact` then is False and no ratio is
+claimed. Clusters cost three times the subgraph's weight at most, exact or not.
 """
 
 from __future__ import annotations
 
 from collections.abc import Callable, Sequence
 
-from pyspark.sql import DataFrame
+import numpy as np
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from veilspark.schema import QuasiSpec
+from veilspark.sources.tables import kept
 
+from .components import components
 from .encode import weight
-from .matching import factor2_by_matching, factor12_by_matching
-from .neighbours import MOST_FOR_PAIRS
+from .matching import cover, factor2
+from .neighbours import MOST_FOR_PAIRS, at_nodes, cheap_nodes
 
-#: Rows of a block that subset programs solve, and that matchings do; larger blocks are cut.
-SUBSETS_2, SUBSETS_3 = 13, 9
-MAX_BLOCK_2, MAX_BLOCK_3 = 60, 24
+#: Rows of a block that one task solves; larger blocks are cut.
+MAX_BLOCK_2, MAX_BLOCK_3 = 2_000, 600
+#: Rounds in which blocks of the k = 3 algorithm are joined.
+MOST_JOINS = 12
 
 
 def chain_weight(a: Sequence[Sequence[str]], b: Sequence[Sequence[str]], steps: Sequence[int]) -> int:
@@ -154,151 +168,193 @@ def cut_cycle(order: list[int], price: Callable[[list[int]], int]) -> tuple[int,
     return best
 
 
-def cut_price(w: list[list[int]], objective: str) -> Callable[[list[int]], int]:
-    """kept: weight of the cycle's edges inside clusters; charged: that times each cluster's rows."""
+def cut_price(w: list[list[int]], objective: str, q: Sequence = (), steps: Sequence[int] = ()) -> Callable[[list[int]], int]:
+    """kept: weight of the cycle's edges inside clusters; charged: that times each cluster's rows; stars: what the cluster costs."""
 
     def price(part: list[int]) -> int:
+        if objective == "stars":
+            levels = [next((v for v in range(len(q[part[0]][j])) if len({q[i][j][v] for i in part}) == 1), len(q[part[0]][j])) for j in range(len(steps))]
+            return len(part) * sum(s * v for s, v in zip(steps, levels, strict=True))
         kept = sum(w[a][b] for a, b in zip(part, part[1:], strict=False))
         if len(part) <= 5 and len(part) >= 3 and objective == "whole":
             kept += w[part[-1]][part[0]]
         return kept * (len(part) if objective == "charged" else 1)
 
-    if objective not in ("kept", "charged", "whole"):
+    if objective not in ("kept", "charged", "whole", "stars"):
         raise ValueError(f"unknown objective {objective}")
     return price
 
 
-def _blocks(ids: list[int], links: list[tuple[int, int, int]], most: int, least: int) -> tuple[dict[int, int], bool]:
-    """A block for each id: components of the links, those with more than `most` ids cut along the order in which links join them."""
-    root = {i: i for i in ids}
-
-    def find(x: int) -> int:
-        while root[x] != x:
-            root[x] = root[root[x]]
-            x = root[x]
-        return x
-
-    for a, b, _ in links:
-        root[max(find(a), find(b))] = min(find(a), find(b))
-    members: dict[int, list[int]] = {}
-    for i in sorted(ids):
-        members.setdefault(find(i), []).append(i)
-    near: dict[int, list[int]] = {}
-    for a, b, _ in sorted(links, key=lambda x: (x[2], x[0], x[1])):
-        near.setdefault(a, []).append(b)
-        near.setdefault(b, []).append(a)
-    block, exact, few = {}, True, []
-    for name, part in members.items():
-        if len(part) < least:
-            few.append(part)
-            continue
-        if len(part) <= most:
-            block.update(dict.fromkeys(part, name))
-            continue
-        exact = False
-        order, seen = [], set()
-        for s in part:
-            stack = [s]
-            while stack:
-                v = stack.pop()
-                if v not in seen:
-                    seen.add(v)
-                    order.append(v)
-                    stack += reversed([u for u in near.get(v, ()) if u not in seen])
-        pieces = -(-len(order) // most)
-        size, extra = divmod(len(order), pieces)
-        at = 0
-        for p in range(pieces):
-            piece = order[at : at + size + (p < extra)]
-            at += len(piece)
-            block.update(dict.fromkeys(piece, min(piece)))
-    if few:
-        exact = exact and len(members) == 1
-        loose = [i for part in few for i in part]
-        for at in range(0, len(loose), most):
-            piece = loose[at : at + most]
-            if len(piece) < least and block:
-                home = min(block.values())
-                block.update(dict.fromkeys(piece, home))
-            else:
-                block.update(dict.fromkeys(piece, min(piece)))
-    return block, exact
-
-
-def useful_edges(sigs: DataFrame, near: DataFrame, spec: QuasiSpec) -> DataFrame:
-    """a, b, w between lone vectors no farther apart than their nearest ones together: longer edges can always be exchanged."""
-    close = near.where("rank = 1").select(F.col("src").alias("sig"), F.col("w").alias("nn"))
-    lone = sigs.where("c = 1").join(close, "sig")
-    x, y = lone.alias("x"), lone.alias("y")
-    pairs = x.join(y, F.col("x.sig") < F.col("y.sig")).select(F.col("x.sig").alias("a"), F.col("y.sig").alias("b"), (F.col("x.nn") + F.col("y.nn")).alias("most"), weight(F.col("x.q"), F.col("y.q"), spec.steps).alias("w"))
-    return pairs.where("w <= most").select("a", "b", "w")
+def pairs_under(verts: DataFrame, spec: QuasiSpec, unit: int = 1) -> DataFrame:
+    """a, b (a < b), w of the pairs of `verts` (sig, q, y) with unit * w < y(a) + y(b).
 
+    Beyond `MOST_FOR_PAIRS` vectors they meet at lattice nodes that cost less than that, each pair at its own node only.
+    """
+    n, high = verts.agg(F.count("*"), F.coalesce(F.max("y"), F.lit(0))).first()
+    short = lambda w, a, b: w * unit < F.col(f"{a}.y") + F.col(f"{b}.y")
+    x, y = verts.alias("x"), verts.alias("y")
+    w = weight(F.col("x.q"), F.col("y.q"), spec.steps)
+    if n <= MOST_FOR_PAIRS:
+        pairs = x.join(y, F.col("x.sig") < F.col("y.sig"))
+        return pairs.where(short(w, "x", "y")).select(F.col("x.sig").alias("a"), F.col("y.sig").alias("b"), w.alias("w"))
+    nodes = cheap_nodes(spec, 2 * high // unit)
+    spread = at_nodes(verts, nodes).where(F.col("w") * unit < F.col("y") + high).withColumnRenamed("w", "cost")
+    x, y = spread.alias("x"), spread.alias("y")
+    met = x.join(y, (F.col("x.node") == F.col("y.node")) & (F.col("x.key") == F.col("y.key")) & (F.col("x.sig") < F.col("y.sig")))
+    met = met.where(short(F.col("x.cost"), "x", "y") & (w == F.col("x.cost")))
+    return met.select(F.col("x.sig").alias("a"), F.col("y.sig").alias("b"), F.col("x.cost").alias("w"))
+
+
+def _cut_blocks(blocks: DataFrame, rows: str, most: int) -> tuple[DataFrame, bool]:
+    """`blocks` (sig, block, ...) with blocks of more than `most` rows cut by ids into ones that are not, and whether none was."""
+    sized = blocks.groupBy("block").agg(F.sum(rows).alias("n_"))
+    large = sized.where(F.col("n_") > most)
+    if large.isEmpty():
+        return blocks.select(*blocks.columns, F.lit(0).alias("part")), True
+    run = Window.partitionBy("block").orderBy("sig").rowsBetween(Window.unboundedPreceding, 0)
+    half = most // 2  # parts hold between a half and the whole of `most` but for the last, which takes less
+    cut = blocks.join(large.select("block", "n_"), "block", "left").withColumn("part", F.when(F.col("n_").isNull(), 0).otherwise(F.least(F.floor((F.sum(rows).over(run) - 1) / half), F.floor(F.col("n_") / half) - 1)).cast("int"))
+    return cut.drop("n_"), False
+
+
+def two_anonymous(sigs: DataFrame, near: DataFrame, spec: QuasiSpec) -> tuple[DataFrame, bool, int]:
+    """The k = 2 algorithm: places (sig, place, piece), whether the subgraph is the optimum, its scaled weight."""
+    import pandas as pd
 
-def clusters(sigs: DataFrame, near: DataFrame, spec: QuasiSpec, k: int, method: str, objective: str = "kept") -> tuple[DataFrame, bool, int]:
-    """(places sig, place, piece; whether the factor is the optimum; its scaled weight). Signature counts are size-checked."""
+    nearest = near.where("rank = 1").select(F.col("src").alias("sig"), F.col("dst").alias("on"), F.col("w").alias("y"))
+    lone = kept(sigs.where("c = 1").join(nearest, "sig").select("sig", "q", "on", "y"), "lone")
+    edges = kept(pairs_under(lone, spec), "gains")
+    comp = components(edges.select(F.col("a").alias("src"), F.col("b").alias("dst")), kept).select(F.col("node").alias("sig"), F.col("comp").alias("block"), F.lit(1).alias("one"))
+    parts, exact = _cut_blocks(kept(comp, "blocks"), "one", MAX_BLOCK_2)
+    parts = kept(parts, "parts")
+    near_of = lone.select("sig", "y")
+    side = lambda n: parts.join(near_of, "sig").select(F.col("sig").alias(n), F.col("block").alias(f"{n}_block"), F.col("part").alias(f"{n}_part"), F.col("y").alias(f"{n}_y"))
+    inside = edges.join(side("a"), "a").join(side("b"), "b").where("a_block = b_block and a_part = b_part")
+    inside = inside.select("a", "b", "w", (F.col("a_y") + F.col("b_y") - F.col("w")).alias("gain"), F.col("a_block").alias("block"), F.col("a_part").alias("part"))
+
+    def match(pdf: pd.DataFrame) -> pd.DataFrame:
+        pdf = pdf.sort_values(["a", "b"])
+        ids = np.unique(np.concatenate([pdf["a"], pdf["b"]]))
+        u, v = np.searchsorted(ids, pdf["a"]), np.searchsorted(ids, pdf["b"])
+        w = {(x, y): z for x, y, z in zip(u.tolist(), v.tolist(), pdf["w"].tolist(), strict=True)}
+        found = cover(len(ids), u, v, pdf["gain"].to_numpy())
+        return pd.DataFrame([(int(ids[x]), int(ids[y]), w[x, y]) for x, y in found], columns=["a", "b", "w"])
+
+    pairs = kept(inside.groupBy("block", "part").applyInPandas(match, "a long, b long, w long"), "pairs")
+    while not exact:  # where blocks were cut, edges that gain something may be left: those that are best at both ends are taken
+        met = pairs.select(F.explode(F.array("a", "b")).alias("sig"))
+        gains = edges.join(near_of.select(F.col("sig").alias("a"), F.col("y").alias("a_y")), "a").join(near_of.select(F.col("sig").alias("b"), F.col("y").alias("b_y")), "b")
+        open_ = gains.join(met.withColumnRenamed("sig", "a"), "a", "left_anti").join(met.withColumnRenamed("sig", "b"), "b", "left_anti").select("a", "b", "w", F.struct((F.col("a_y") + F.col("b_y") - F.col("w")).alias("gain"), (-F.col("a")).alias("a"), (-F.col("b")).alias("b")).alias("e"))
+        best = open_.select(F.explode(F.array("a", "b")).alias("sig"), "e").groupBy("sig").agg(F.max("e").alias("e"))
+        more = open_.join(best.select(F.col("sig").alias("a"), "e"), ["a", "e"]).join(best.select(F.col("sig").alias("b"), "e"), ["b", "e"]).select("a", "b", "w")
+        more = kept(more, "more")
+        if more.isEmpty():
+            break
+        pairs = kept(pairs.unionByName(more), "pairs")
+    taken = pairs.select(F.explode(F.array("a", "b")).alias("sig"))
+    leaves = lone.join(taken, "sig", "left_anti").select("sig", "on", F.col("y").alias("w"))
+    # leaves of one centre are joined two by two, within salts first; of each centre at most one is left to hang on it
+    order = Window.partitionBy("on", "salt").orderBy("sig")
+    salted = leaves.withColumn("salt", F.pmod(F.xxhash64("sig"), F.lit(16)))
+    salted = salted.withColumn("i", F.row_number().over(order)).withColumn("n", F.count("*").over(Window.partitionBy("on", "salt")))
+    odd = (F.col("i") == F.col("n")) & (F.col("n") % 2 == 1)
+    first = salted.where(~odd).select("sig", F.concat_ws(" ", F.lit("leaves"), "on", "salt", F.floor((F.col("i") - 1) / 2)).alias("piece"), "w")
+    rest = salted.where(odd).withColumn("i", F.row_number().over(Window.partitionBy("on").orderBy("sig"))).withColumn("n", F.count("*").over(Window.partitionBy("on")))
+    second = rest.where(~odd).select("sig", F.concat_ws(" ", F.lit("leaves"), "on", F.lit("-"), F.floor((F.col("i") - 1) / 2)).alias("piece"), "w")
+    hanging = kept(rest.where(odd).select("sig", "on", "w"), "hanging")
+    # a pair with a leaf at one end is a path; with one at either end it is two pairs, and the edge between them is not needed
+    ends = pairs.join(hanging.select(F.col("on").alias("a"), F.col("sig").alias("at_a"), F.col("w").alias("w_a")), "a", "left").join(hanging.select(F.col("on").alias("b"), F.col("sig").alias("at_b"), F.col("w").alias("w_b")), "b", "left")
+    both = F.col("at_a").isNotNull() & F.col("at_b").isNotNull()
+    ends = ends.select(F.concat_ws(" ", F.lit("pair"), "a").alias("p"), F.when(both, F.concat_ws(" ", F.lit("pair"), "b")).otherwise(F.concat_ws(" ", F.lit("pair"), "a")).alias("r"), "a", "b", "at_a", "at_b", (F.when(both, 0).otherwise(F.col("w")) + F.coalesce("w_a", F.lit(0)) + F.coalesce("w_b", F.lit(0))).alias("w"))
+    ends = kept(ends, "ends")
+    member = lambda sig, piece: F.struct(F.col(sig).alias("sig"), F.col(piece).alias("piece"))
+    paired = ends.select(F.explode(F.array(member("a", "p"), member("at_a", "p"), member("b", "r"), member("at_b", "r"))).alias("m")).select("m.*").where("sig is not null")
+    # leaves of classes: with a class of two all three are one piece, of a larger class one row goes
+    hubs = hanging.join(sigs.where("c > 1").select(F.col("sig").alias("on"), "c"), "on")
+    hub = F.concat_ws(" ", F.lit("hub"), "on")
+    hub_rows = hubs.select(F.col("on").alias("sig"), F.explode(F.when(F.col("c") == 2, F.array(F.lit(0), F.lit(1))).otherwise(F.array(F.lit(0)))).alias("place"), hub.alias("piece"))
+    alone = first.unionByName(second)
+    places = alone.select("sig", "piece").unionByName(paired).unionByName(hubs.select("sig", hub.alias("piece"))).withColumn("place", F.lit(0)).select("sig", "place", "piece").unionByName(hub_rows)
+    chains = alone.join(sigs.select("sig", "q"), "sig").groupBy("piece").agg(F.sort_array(F.collect_list(F.struct("sig", "q"))).alias("m"))
+    joined = chains.select(weight(F.col("m")[0]["q"], F.col("m")[1]["q"], spec.steps).alias("w"))
+    total = joined.unionByName(ends.select("w")).unionByName(hubs.select("w")).agg(F.coalesce(F.sum("w"), F.lit(0)).cast("long")).first()[0]
+    return kept(places, "places"), exact, int(total)
+
+
+def distances(q: Sequence[Sequence[Sequence[str]]], steps: Sequence[int]) -> np.ndarray:
+    """Scaled weights between all pairs of label chains."""
+    out = np.zeros((len(q), len(q)), np.int64)
+    for j, step in enumerate(steps):
+        for level in range(len(q[0][j]) if len(q) else 0):
+            _, code = np.unique([str(x[j][level]) for x in q], return_inverse=True)
+            out += step * (code[:, None] != code[None, :])
+    return out
+
+
+def three_anonymous(sigs: DataFrame, near: DataFrame, spec: QuasiSpec, objective: str = "kept") -> tuple[DataFrame, bool, int]:
+    """The k = 3 algorithm: places (sig, place, piece), whether the cycles are the optimum, their scaled weight."""
     import pandas as pd
 
-    spark = sigs.sparkSession
-    need = 2 if method == "factor12" else 3
-    if k != need:
-        raise ValueError(f"{method} is for k = {need}")
-    if sigs.where(F.col("c") < need).count() > MOST_FOR_PAIRS * 4:
-        raise ValueError("too many lone vectors for exact blocks: use the forest")
-    rows = {r.sig: (r.c, r.q) for r in sigs.where(F.col("c") < need).select("sig", "c", "q").collect()}
-    large = {r.dst for r in near.join(sigs.where(F.col("c") >= need).select(F.col("sig").alias("dst")), "dst").select("dst").distinct().collect()}
-    lists: dict[int, list[tuple[int, int]]] = {}
-    for r in near.orderBy("src", "rank").select("src", "dst", "w").collect():
-        lists.setdefault(r.src, []).append((r.w, r.dst))
-    links = [(s, d, w) for s, x in lists.items() for w, d in x if d in rows and s in rows]
-    all_links = need == 2 and len(rows) <= MOST_FOR_PAIRS
-    if all_links:
-        links = [(r.a, r.b, r.w) for r in useful_edges(sigs, near, spec).collect()]
-    block, exact = _blocks(list(rows), links, MAX_BLOCK_2 if need == 2 else MAX_BLOCK_3 // 2, 1 if need == 2 else 3)
-    exact = exact and (all_links or len(set(block.values())) == 1)
     steps = spec.steps
-    hubs = {s: min(((w, d) for w, d in x if d in large), default=None) for s, x in lists.items()}
-    table = [(s, block[s], c, [list(x) for x in q], *(hubs.get(s) or (None, None))) for s, (c, q) in sorted(rows.items())]
-    frame = spark.createDataFrame(table, "sig long, block long, c long, q array<array<string>>, hub_w long, hub long")
+    verts = sigs.select("sig", "q", F.when(F.col("c") < 6, F.col("c")).otherwise(3).cast("int").alias("rows"))
+    if verts.agg(F.coalesce(F.sum("rows"), F.lit(0))).first()[0] <= MAX_BLOCK_3:
+        blocks, exact = kept(verts.select("*", F.lit(0).cast("long").alias("block"), F.lit(0).alias("part")), "blocks"), True
+    else:  # only vectors with fewer than three rows need others
+        small = near.where("rank <= 2").select("src", "dst")
+        comp = components(small, kept)
+        named = verts.join(comp.select(F.col("node").alias("sig"), "comp"), "sig", "left").select("sig", "q", "rows", F.coalesce("comp", "sig").alias("block"))
+        blocks, exact = _cut_blocks(kept(named, "blocks"), "rows", MAX_BLOCK_3)
+        blocks = kept(blocks, "parts")
+    schema = "sig long, place int, piece string, weight long, first boolean, price long"
 
     def solve(pdf: pd.DataFrame) -> pd.DataFrame:
         pdf = pdf.sort_values("sig")
-        rows_here = [(int(s), i) for s, c in zip(pdf["sig"], pdf["c"], strict=True) for i in range(int(c))]
-        q = {int(s): x for s, x in zip(pdf["sig"], pdf["q"], strict=True)}
-        w = [[chain_weight(q[a], q[b], steps) for b, _ in rows_here] for a, _ in rows_here]
-        out, weight = [], 0
-        if need == 2:
-            hub = {int(s): (None if v != v or v is None else (int(v), int(h))) for s, v, h in zip(pdf["sig"], pdf["hub_w"], pdf["hub"], strict=True)}
-            solver = best_factor12 if len(w) <= SUBSETS_2 else factor12_by_matching
-            weight, parts = solver(w, [hub[s][0] if hub[s] else None for s, _ in rows_here])
-            if weight < 0:
-                parts, weight = [list(range(len(rows_here)))], 0
-            for p in parts:
-                name = f"hub {hub[rows_here[p[0]][0]][1]}" if len(p) == 1 and hub[rows_here[p[0]][0]] else f"block {rows_here[p[0]][0]} {rows_here[p[0]][1]}"
-                out += [(*rows_here[v], name) for v in p]
+        rows = [(int(s), i) for s, n in zip(pdf["sig"], pdf["rows"], strict=True) for i in range(int(n))]
+        w = distances([q for q, n in zip(pdf["q"], pdf["rows"], strict=True) for _ in range(int(n))], steps)
+        if len(rows) < 3:  # only where a block was cut
+            total, cycles, price = int(2 * w.max(initial=0)), [list(range(len(rows)))], np.zeros(len(rows))
         else:
-            weight, cycles = best_factor2(w) if len(w) <= SUBSETS_3 else factor2_by_matching(w)
-            if weight < 0:
-                cycles, weight = [list(range(len(rows_here)))], 0
-            for c in cycles:
-                pieces = cut_cycle(c, cut_price(w, objective))[1] if len(c) >= 3 else [c]
-                out += [(*rows_here[v], f"block {min(rows_here[x] for x in p)}") for p in pieces for v in p]
-        found = pd.DataFrame(out, columns=["sig", "place", "piece"])
-        found["weight"] = weight
-        found["first"] = [i == 0 for i in range(len(found))]
+            total, cycles, price = factor2(w)
+        cost = cut_price(w.tolist(), objective, [q for q, n in zip(pdf["q"], pdf["rows"], strict=True) for _ in range(int(n))], steps)
+        out = []
+        for c in cycles:
+            for p in cut_cycle(c, cost)[1] if len(c) >= 3 else [c]:
+                name = "cycle {} {}".format(*min(rows[x] for x in p))
+                out += [(*rows[x], name, total, False, int(round(8 * price[x]))) for x in p]
+        found = pd.DataFrame(out, columns=["sig", "place", "piece", "weight", "first", "price"])
+        found["first"] = found.index == 0
         return found
 
-    solved = frame.groupBy("block").applyInPandas(solve, "sig long, place int, piece string, weight long, first boolean")
-    from veilspark.sources.tables import kept
-
-    solved = kept(solved, "factor")
+    solved = None
+    for _ in range(MOST_JOINS):
+        solved = kept(blocks.groupBy("block", "part").applyInPandas(solve, schema), "cycles")
+        if not exact or blocks.select("block").distinct().count() < 2:
+            break
+        priced = blocks.join(solved.groupBy("sig").agg(F.max("price").alias("y")), "sig")
+        home = blocks.select("sig", "block")
+        short = pairs_under(priced.select("sig", "q", "y"), spec, 8).join(home.select(F.col("sig").alias("a"), F.col("block").alias("src")), "a").join(home.select(F.col("sig").alias("b"), F.col("block").alias("dst")), "b")
+        short = kept(short.where("src <> dst").select("src", "dst").distinct(), "joins")
+        if short.isEmpty():
+            break
+        comp = components(short, kept)
+        merged = blocks.drop("part").join(comp.select(F.col("node").alias("block"), "comp"), "block", "left").select("sig", "q", "rows", F.coalesce("comp", "block").alias("block"))
+        merged, whole = _cut_blocks(kept(merged, "merged"), "rows", MAX_BLOCK_3)
+        if not whole:
+            exact = False
+            break
+        blocks = kept(merged, "blocks")
+    else:
+        exact = False
     total = solved.where("first").agg(F.coalesce(F.sum("weight"), F.lit(0))).first()[0]
-    places = solved.select("sig", "place", "piece")
-    # a vector that leans on a large class joins all of that class's rows that are otherwise alone
-    used = places.where(F.col("piece").startswith("hub ")).select(F.expr("cast(substring(piece, 5) as long)").alias("sig"), "piece").distinct()
-    hub_rows = used.join(sigs.select("sig", "c"), "sig").select("sig", F.explode(F.sequence(F.lit(0), F.least(F.col("c"), F.lit(need)).cast("int") - 1)).alias("place"), "piece", "c")
-    whole = hub_rows.where((F.col("c") < 2 * need) | (F.col("place") < need)).select("sig", F.col("place").cast("int").alias("place"), "piece")
-    rest = used.join(sigs.select("sig", "c"), "sig").where((F.col("c") > need) & (F.col("c") < 2 * need)).select("sig", F.explode(F.sequence(F.lit(need), F.col("c").cast("int") - 1)).alias("place"), "piece")
-    return places.unionByName(whole).unionByName(rest), exact and method == "factor12" or (exact and len(rows) <= MAX_BLOCK_3), int(total)
+    return solved.select("sig", "place", "piece"), exact, int(total)
+
+
+def clusters(sigs: DataFrame, near: DataFrame, spec: QuasiSpec, k: int, method: str, objective: str = "kept") -> tuple[DataFrame, bool, int]:
+    """(places sig, place, piece; whether the subgraph is the optimum; its scaled weight). Rows without a place stay with their class."""
+    need = 2 if method == "factor12" else 3
+    if k != need:
+        raise ValueError(f"{method} is for k = {need}")
+    return two_anonymous(sigs, near, spec) if need == 2 else three_anonymous(sigs, near, spec, objective)
 
 
 def factor_from_partition(w: list[list[int]], parts: list[list[int]], k: int) -> int:

@@ -1,323 +1,388 @@
-"""Matchings of greatest weight in general graphs, by blossoms and dual prices, for the blocks of the k = 2 algorithm.
+"""Matchings of least cost in sparse general graphs, and the factors for k = 2 and k = 3 that follow from them.
 
-The primal-dual method of the literature (Edmonds' blossoms; prices kept doubled, so that integers stay integers): alternating
-trees grow from free vertices along edges without slack, odd cycles shrink to one vertex, prices move by the least slack, and a
-path between two trees turns matched and unmatched edges over. O(n^3) for n vertices.
+The linear program behind it has a price for each vertex and one for each shrunk odd cycle; an edge's slack is its cost minus
+the prices at its ends (plus those of the cycles that hold both). Trees of alternating edges grow from exposed vertices; all
+edges' slacks are looked at at once, as arrays, and every tight one is used before prices move again. Costs are taken four
+times, prices start even: so the half slacks between two trees are whole numbers.
+
+Prices at the end prove the optimum, also against edges that were left out: one whose cost is no less than the prices at its
+ends can't improve anything. `factor2` uses that to begin with few edges and to add only those that may matter.
 """
 
 from __future__ import annotations
 
-from collections import deque
-
-OUTER, INNER, FREE = 0, 1, -1
-
-
-class _Blossoms:
-    """Vertices are 1 to n, shrunk cycles n + 1 on; 0 is none. `best[a][b]`: the edge that stands for the pair (a, b)."""
-
-    def __init__(self, weight: list[list[int]]):
-        n = self.n = len(weight)
-        top = n + n // 2 + 2
-        self.used = n
-        self.w = [[0] * (n + 1)] + [[0, *row] for row in weight]
-        self.best: list[list[tuple[int, int] | None]] = [[None] * (top + 1) for _ in range(top + 1)]
-        for u in range(1, n + 1):
-            for v in range(1, n + 1):
-                if u != v and self.w[u][v] > 0:
-                    self.best[u][v] = (u, v)
-        high = max((x for row in weight for x in row), default=0)
-        self.price = [0] + [high] * n + [0] * (top - n)
-        self.mate, self.slack, self.parent, self.seen = ([0] * (top + 1) for _ in range(4))
-        self.home = [i if i <= n else 0 for i in range(top + 1)]
-        self.kind = [FREE] * (top + 1)
-        self.cycle: list[list[int]] = [[] for _ in range(top + 1)]
-        self.holds = [[u if u == v and u <= n else 0 for v in range(n + 1)] for u in range(top + 1)]
-        self.queue: deque[int] = deque()
-        self.clock = 0
-
-    def gap(self, e: tuple[int, int]) -> int:
-        u, v = e
-        return self.price[u] + self.price[v] - 2 * self.w[u][v]
-
-    def offer(self, u: int, x: int) -> None:
-        if not self.slack[x] or self.gap(self.best[u][x]) < self.gap(self.best[self.slack[x]][x]):
-            self.slack[x] = u
-
-    def find_slack(self, x: int) -> None:
-        self.slack[x] = 0
-        for u in range(1, self.n + 1):
-            if self.best[u][x] and self.home[u] != x and self.kind[self.home[u]] == OUTER:
-                self.offer(u, x)
-
-    def push(self, x: int) -> None:
-        if x <= self.n:
-            self.queue.append(x)
-        else:
-            for y in self.cycle[x]:
-                self.push(y)
-
-    def settle(self, x: int, home: int) -> None:
-        self.home[x] = home
-        if x > self.n:
-            for y in self.cycle[x]:
-                self.settle(y, home)
-
-    def even_place(self, b: int, x: int) -> int:
-        """The place of x in cycle b, which is turned round if need be so that it is even."""
-        at = self.cycle[b].index(x)
-        if at % 2:
-            self.cycle[b][1:] = self.cycle[b][:0:-1]
-            at = len(self.cycle[b]) - at
-        return at
-
-    def join(self, u: int, v: int) -> None:
-        e = self.best[u][v]
-        self.mate[u] = e[1]
-        if u > self.n:
-            x = self.holds[u][e[0]]
-            at = self.even_place(u, x)
-            for i in range(at):
-                self.join(self.cycle[u][i], self.cycle[u][i ^ 1])
-            self.join(x, v)
-            self.cycle[u] = self.cycle[u][at:] + self.cycle[u][:at]
-
-    def turn(self, u: int, v: int) -> None:
+import numpy as np
+
+_FREE, _OUTER, _INNER = 0, 1, 2
+
+
+class _Knot:
+    """A vertex, or an odd cycle of knots that acts as one. `base` is its vertex that is matched outside, or exposed."""
+
+    __slots__ = ("base", "label", "leaves", "links", "number", "owner", "parts", "price", "up")
+
+    def __init__(self, number: int, leaves: list[int], base: int, parts: list[_Knot], links: list[tuple[int, int]]):
+        self.number, self.leaves, self.base, self.parts, self.links = number, leaves, base, parts, links
+        self.price, self.label, self.owner = 0, _FREE, None
+        self.up: tuple[int, int] | None = None  # (vertex of the knot that it hangs on, own vertex)
+
+
+class Matcher:
+    """Edges `u`, `v` with integer `cost`; `perfect` asks for all vertices, else vertices may stay exposed at no cost."""
+
+    def __init__(self, n: int, u, v, cost, perfect: bool = True, prices: np.ndarray | None = None, mates: list[tuple[int, int]] = ()):
+        self.n, self.perfect = n, perfect
+        self.u, self.v = np.asarray(u, np.int64), np.asarray(v, np.int64)
+        self.cost = 4 * np.asarray(cost, np.int64)
+        if prices is not None:
+            self.y = np.asarray(prices, np.int64).copy()
+        elif perfect:
+            low = np.full(n, np.iinfo(np.int64).max)
+            np.minimum.at(low, self.u, self.cost // 4)
+            np.minimum.at(low, self.v, self.cost // 4)
+            self.y = 2 * np.where(low == np.iinfo(np.int64).max, 0, low)
+        else:  # all start alike, so that all exposed vertices reach the price 0 at one time
+            self.y = np.full(n, 2 * min(0, int(self.cost.min()) // 4 if len(self.cost) else 0), np.int64)
+        self.mate = [-1] * n
+        self.knots = {i: _Knot(i, [i], i, [], []) for i in range(n)}
+        self.vertices = [self.knots[i] for i in range(n)]
+        self.top = np.arange(n)
+        self.label = np.zeros(n, np.int8)
+        self.next = n
+        for a, b in mates:
+            self.mate[a], self.mate[b] = b, a
+        if prices is None:
+            for e in np.nonzero(self.cost == self.y[self.u] + self.y[self.v])[0].tolist():
+                a, b = int(self.u[e]), int(self.v[e])
+                if self.mate[a] < 0 and self.mate[b] < 0 and a != b:
+                    self.mate[a], self.mate[b] = b, a
+
+    def at(self, vertex: int) -> _Knot:
+        return self.knots[int(self.top[vertex])]
+
+    def mark(self, knot: _Knot, label: int, up: tuple[int, int] | None) -> None:
+        knot.label, knot.up = label, up
+        self.label[knot.leaves] = label
+
+    def lift(self, knot: _Knot) -> None:
+        """Make a knot one of the outermost."""
+        knot.owner = None
+        self.knots[knot.number] = knot
+        self.top[knot.leaves] = knot.number
+
+    def rebase(self, knot: _Knot, vertex: int) -> None:
+        """Match the inside of a knot so that `vertex` is left to be matched outside."""
+        knot.base = vertex
+        if not knot.parts:
+            return
+        part = self.vertices[vertex]
+        while part.owner is not knot:
+            part = part.owner
+        i = knot.parts.index(part)
+        knot.parts = knot.parts[i:] + knot.parts[:i]
+        knot.links = knot.links[i:] + knot.links[:i]
+        self.rebase(part, vertex)
+        for j in range(1, len(knot.parts), 2):
+            a, b = knot.links[j]
+            if self.mate[a] != b or self.mate[b] != a or knot.parts[j].base != a or knot.parts[j + 1].base != b:
+                self.mate[a], self.mate[b] = b, a
+                self.rebase(knot.parts[j], a)
+                self.rebase(knot.parts[j + 1], b)
+
+    def trail(self, knot: _Knot) -> list[_Knot]:
+        """A knot of a tree and all above it."""
+        out = [knot]
+        while out[-1].up is not None:
+            out.append(self.at(out[-1].up[0]))
+        return out
+
+    def enlarge(self, s: int, t: int) -> None:
+        """Turn over the edges between s and its root: s gets the mate t."""
         while True:
-            above = self.home[self.mate[u]]
-            self.join(u, v)
-            if not above:
+            knot = self.at(s)
+            up = knot.up
+            self.rebase(knot, s)
+            self.mate[s] = t
+            if up is None:
                 return
-            self.join(above, self.home[self.parent[above]])
-            u, v = self.home[self.parent[above]], above
-
-    def meeting(self, u: int, v: int) -> int:
-        self.clock += 1
-        while u or v:
-            if u:
-                if self.seen[u] == self.clock:
-                    return u
-                self.seen[u] = self.clock
-                u = self.home[self.mate[u]]
-                if u:
-                    u = self.home[self.parent[u]]
-            u, v = v, u
-        return 0
-
-    def shrink(self, u: int, base: int, v: int) -> None:
-        b = self.n + 1
-        while b <= self.used and self.home[b]:
-            b += 1
-        self.used = max(self.used, b)
-        self.price[b], self.kind[b], self.mate[b] = 0, OUTER, self.mate[base]
-        ring = [base]
-        x = u
-        while x != base:
-            y = self.home[self.mate[x]]
-            ring += [x, y]
-            self.push(y)
-            x = self.home[self.parent[y]]
-        ring[1:] = ring[:0:-1]
-        x = v
-        while x != base:
-            y = self.home[self.mate[x]]
-            ring += [x, y]
-            self.push(y)
-            x = self.home[self.parent[y]]
-        self.cycle[b] = ring
-        self.settle(b, b)
-        for x in range(1, self.used + 1):
-            self.best[b][x] = self.best[x][b] = None
-        self.holds[b] = [0] * (self.n + 1)
-        for part in ring:
-            for x in range(1, self.used + 1):
-                e = self.best[part][x]
-                if e and (self.best[b][x] is None or self.gap(e) < self.gap(self.best[b][x])):
-                    self.best[b][x], self.best[x][b] = e, self.best[x][part]
-            for x in range(1, self.n + 1):
-                if self.holds[part][x]:
-                    self.holds[b][x] = part
-        self.find_slack(b)
-
-    def open(self, b: int) -> None:
-        for x in self.cycle[b]:
-            self.settle(x, x)
-        root = self.holds[b][self.best[b][self.parent[b]][0]]
-        at = self.even_place(b, root)
-        ring = self.cycle[b]
-        for i in range(0, at, 2):
-            x, y = ring[i], ring[i + 1]
-            self.parent[x] = self.best[y][x][0]
-            self.kind[x], self.kind[y] = INNER, OUTER
-            self.slack[x] = 0
-            self.find_slack(y)
-            self.push(y)
-        self.kind[root], self.parent[root] = INNER, self.parent[b]
-        for x in ring[at + 1 :]:
-            self.kind[x] = FREE
-            self.find_slack(x)
-        self.home[b] = 0
-
-    def tight(self, e: tuple[int, int]) -> bool:
-        """Use an edge without slack; True if that made the matching larger."""
-        u, v = self.home[e[0]], self.home[e[1]]
-        if self.kind[v] == FREE:
-            self.parent[v], self.kind[v] = e[0], INNER
-            mate = self.home[self.mate[v]]
-            self.slack[v] = self.slack[mate] = 0
-            self.kind[mate] = OUTER
-            self.push(mate)
-        elif self.kind[v] == OUTER:
-            base = self.meeting(u, v)
-            if not base:
-                self.turn(u, v)
-                self.turn(v, u)
-                return True
-            self.shrink(u, base, v)
+            inner = self.at(up[0])
+            above, own = inner.up
+            self.rebase(inner, own)
+            self.mate[own] = above
+            s, t = above, own
+
+    def shrink(self, u: int, v: int, left: list[_Knot], right: list[_Knot], root: _Knot) -> None:
+        """Make one knot of the cycle that the edge (u, v) closes; left and right hold the knots below root, upwards."""
+        parts, links = [root], []
+        for k in reversed(left):
+            links.append(k.up)
+            parts.append(k)
+        links.append((u, v))
+        for k in right:
+            parts.append(k)
+            links.append((k.up[1], k.up[0]))
+        ring = _Knot(self.next, [x for p in parts for x in p.leaves], root.base, parts, links)
+        self.next += 1
+        for p in parts:
+            del self.knots[p.number]
+        self.lift(ring)
+        for p in parts:
+            p.owner = ring
+        self.mark(ring, _OUTER, root.up)
+
+    def dissolve(self, ring: _Knot) -> None:
+        """Put the parts of an inner ring without a price in its place: an even way through it stays in the tree."""
+        up = ring.up
+        entry = self.vertices[up[1]]
+        while entry.owner is not ring:
+            entry = entry.owner
+        i, parts, links, n = ring.parts.index(entry), ring.parts, ring.links, len(ring.parts)
+        del self.knots[ring.number]
+        for p in parts:
+            self.lift(p)
+            self.mark(p, _FREE, None)
+        self.mark(entry, _INNER, up)
+        step = -1 if i % 2 == 0 else 1
+        label = _OUTER
+        while i % n:
+            a, b = links[i] if step > 0 else links[i - 1][::-1]
+            i += step
+            self.mark(parts[i % n], label, (a, b))
+            label = _INNER if label == _OUTER else _OUTER
+
+    def use(self, u: int, v: int) -> bool:
+        """Use a tight edge from an outer vertex; True if the matching grew."""
+        a, b = self.at(u), self.at(v)
+        if a is b:
+            return False
+        if a.label != _OUTER:
+            u, v, a, b = v, u, b, a
+        if a.label != _OUTER or b.label == _INNER:
+            return False
+        if b.label == _FREE:
+            mate = self.mate[b.base]
+            self.mark(b, _INNER, (u, v))
+            self.mark(self.at(mate), _OUTER, (b.base, mate))
+            return False
+        left, right = self.trail(a), self.trail(b)
+        if left[-1] is not right[-1]:
+            self.enlarge(u, v)
+            self.enlarge(v, u)
+            return True
+        root = None
+        while left and right and left[-1] is right[-1]:
+            root = left.pop()
+            right.pop()
+        self.shrink(u, v, left, right, root)
         return False
 
     def grow(self) -> bool:
-        n = self.n
-        for x in range(self.used + 1):
-            self.kind[x], self.slack[x] = FREE, 0
-        self.queue.clear()
-        for x in range(1, self.used + 1):
-            if self.home[x] == x and not self.mate[x]:
-                self.parent[x], self.kind[x] = 0, OUTER
-                self.push(x)
-        if not self.queue:
+        """Grow trees until the matching has one edge more; False if it is done."""
+        roots = []
+        for k in self.knots.values():
+            k.label, k.up = _FREE, None
+            if self.mate[k.base] < 0:
+                roots.append(k)
+        self.label[:] = _FREE
+        if len(roots) < (2 if self.perfect else 1):
+            if self.perfect and roots:
+                raise ValueError("no perfect matching")
             return False
+        for k in roots:
+            self.mark(k, _OUTER, None)
         while True:
-            while self.queue:
-                u = self.queue.popleft()
-                if self.kind[self.home[u]] == INNER:
-                    continue
-                for v in range(1, n + 1):
-                    if self.best[u][v] and self.home[u] != self.home[v]:
-                        if self.gap((u, v)) == 0:
-                            if self.tight((u, v)):
-                                return True
-                        else:
-                            self.offer(u, self.home[v])
-            roots = [x for x in range(1, self.used + 1) if self.home[x] == x]
-            steps = [self.price[b] // 2 for b in roots if b > n and self.kind[b] == INNER]
-            for x in roots:
-                if self.slack[x] and self.kind[x] != INNER:
-                    g = self.gap(self.best[self.slack[x]][x])
-                    steps.append(g if self.kind[x] == FREE else g // 2)
-            low = min((self.price[u] for u in range(1, n + 1) if self.kind[self.home[u]] == OUTER), default=0)
-            d = min([*steps, low])
-            if d == low:
+            lu, lv = self.label[self.u], self.label[self.v]
+            slack = self.cost - self.y[self.u] - self.y[self.v]
+            across = self.top[self.u] != self.top[self.v]
+            both = across & (lu == _OUTER) & (lv == _OUTER)
+            one = across & ((lu == _OUTER) & (lv == _FREE) | (lu == _FREE) & (lv == _OUTER))
+            ready = np.nonzero((both | one) & (slack == 0))[0]
+            if ready.size:
+                for e in ready.tolist():
+                    if self.use(int(self.u[e]), int(self.v[e])):
+                        return True
+                continue
+            steps = []
+            if both.any():
+                steps.append(int(slack[both].min()) // 2)
+            if one.any():
+                steps.append(int(slack[one].min()))
+            rings = [k for k in self.knots.values() if k.parts and k.label]
+            steps += [k.price // 2 for k in rings if k.label == _INNER]
+            limit = None if self.perfect else -int(self.y[roots[0].base])
+            if limit is not None:
+                steps.append(limit)
+            if not steps:
+                raise ValueError("no perfect matching")
+            d = min(steps)
+            if limit is not None and d == limit:
+                self.y[self.label == _OUTER] += d
+                self.y[self.label == _INNER] -= d
                 return False
-            for u in range(1, n + 1):
-                self.price[u] += {OUTER: -d, INNER: d, FREE: 0}[self.kind[self.home[u]]]
-            for b in roots:
-                if b > n:
-                    self.price[b] += {OUTER: 2 * d, INNER: -2 * d, FREE: 0}[self.kind[b]]
-            self.queue.clear()
-            for x in roots:
-                if self.home[x] == x and self.slack[x] and self.home[self.slack[x]] != x and self.gap(self.best[self.slack[x]][x]) == 0 and self.tight(self.best[self.slack[x]][x]):
-                    return True
-            for b in range(n + 1, self.used + 1):
-                if self.home[b] == b and self.kind[b] == INNER and self.price[b] == 0:
-                    self.open(b)
+            self.y[self.label == _OUTER] += d
+            self.y[self.label == _INNER] -= d
+            for k in rings:
+                k.price += 2 * d if k.label == _OUTER else -2 * d
+                if k.label == _INNER and k.price == 0:
+                    self.dissolve(k)
+
+    def run(self) -> list[tuple[int, int]]:
+        while self.grow():
+            pass
+        return sorted((i, m) for i, m in enumerate(self.mate) if m > i)
+
+
+def _edges(cost: list[list[int | None]]) -> tuple[list[int], list[int], list[int]]:
+    n = len(cost)
+    found = [(i, j, cost[i][j]) for i in range(n) for j in range(i + 1, n) if cost[i][j] is not None]
+    return tuple(list(c) for c in zip(*found, strict=True)) if found else ([], [], [])
 
 
 def greatest_matching(weight: list[list[int]]) -> list[tuple[int, int]]:
     """Pairs (i < j) of a matching with the greatest total of positive integer weights; 0 is no edge."""
-    if len(weight) < 2:
-        return []
-    b = _Blossoms(weight)
-    while b.grow():
-        pass
-    return sorted((u - 1, b.mate[u] - 1) for u in range(1, b.n + 1) if b.mate[u] > u)
+    u, v, w = _edges([[x or None for x in row] for row in weight])
+    return Matcher(len(weight), u, v, [-x for x in w], perfect=False).run()
 
 
 def least_perfect_matching(cost: list[list[int | None]]) -> list[tuple[int, int]]:
     """Pairs of a perfect matching with the least total cost; None is no edge. Raises ValueError where there is none."""
-    n = len(cost)
-    high = (max((c for row in cost for c in row if c is not None), default=0) + 1) * (n + 1)
-    pairs = greatest_matching([[0 if i == j or cost[i][j] is None else 2 * (high - cost[i][j]) for j in range(n)] for i in range(n)])
-    if 2 * len(pairs) < n:
-        raise ValueError("no perfect matching")
-    return pairs
+    return Matcher(len(cost), *_edges(cost)).run()
 
 
-def factor12_by_matching(w: list[list[int]], alone: list[int | None]) -> tuple[int, list[list[int]]]:
-    """As factors.best_factor12, for larger blocks: a perfect matching of two copies of each vertex.
+def cover(n: int, u: list[int], v: list[int], gain: list[int]) -> list[tuple[int, int]]:
+    """The pairs of a cheapest edge cover: each vertex that is in none of them hangs on its nearest one.
 
-    The first copy must be matched, the second may be: second copies pair among each other at no cost. A first copy with its
-    own second one is a vertex alone. Edges between two vertices of degree 2 are then left out, which costs nothing.
+    `gain` of an edge is what it saves against two vertices that hang on their nearest ones; only positive gains matter. In a
+    metric a cheapest cover is no dearer than the cheapest subgraph with degrees 1 and 2: two leaves of a star can be joined.
     """
+    return Matcher(n, u, v, [-g for g in gain], perfect=False).run()
+
+
+def factor12_by_matching(w: list[list[int]], alone: list[int | None]) -> tuple[int, list[list[int]]]:
+    """As factors.best_factor12, for distances `w`: the weight, and edges, paths of two edges and vertices alone."""
     n = len(w)
-    cost: list[list[int | None]] = [[None] * (2 * n) for _ in range(2 * n)]
+    near = []
     for i in range(n):
-        cost[i][n + i] = cost[n + i][i] = alone[i]
-        for j in range(n):
-            if i != j:
-                cost[i][j] = w[i][j]
-                cost[i][n + j] = cost[n + j][i] = w[i][j]
-                cost[n + i][n + j] = 0
-    edges, single = set(), set()
-    for a, b in least_perfect_matching(cost):
-        if a < n and b == a + n:
-            single.add(a)
-        elif a < n:
-            edges.add((min(a, b % n), max(a, b % n)))
-    near: dict[int, set[int]] = {i: set() for i in range(n)}
-    for a, b in edges:
-        near[a].add(b)
-        near[b].add(a)
-    for a, b in sorted(edges, key=lambda e: (-w[e[0]][e[1]], e)):
-        if len(near[a]) > 1 and len(near[b]) > 1:
-            near[a].discard(b)
-            near[b].discard(a)
-    total = sum(alone[i] or 0 for i in single if not near[i]) + sum(w[a][b] for a in near for b in near[a] if a < b)
-    parts, met = [], set()
+        options = [(w[i][j], 1, j) for j in range(n) if j != i]
+        if alone[i] is not None:
+            options.append((alone[i], 0, -1))
+        if not options:
+            return -1, []
+        near.append(min(options))
+    edges = [(i, j, near[i][0] + near[j][0] - w[i][j]) for i in range(n) for j in range(i + 1, n) if near[i][0] + near[j][0] > w[i][j]]
+    pairs = cover(n, *([list(c) for c in zip(*edges, strict=True)] if edges else ([], [], [])))
+    total, stars = stars_of(n, pairs, {i: near[i][2] for i in range(n)}, lambda a, b: w[a][b])
+    return total + sum(near[s[0]][0] for s in stars if len(s) == 1), stars
+
+
+def stars_of(n: int, pairs: list[tuple[int, int]], near: dict[int, int], w) -> tuple[int, list[list[int]]]:
+    """(weight, parts) of a cheapest cover with degrees 1 and 2: vertices that are in no pair hang on near[i] (-1: stay alone).
+
+    Leaves of a star beyond the second are joined two by two.
+    """
+    home: dict[int, list[int]] = {}
+    taken = {x for p in pairs for x in p}
+    single = []
     for i in range(n):
-        if i not in met:
-            part, stack = [], [i]
-            while stack:
-                x = stack.pop()
-                if x not in met:
-                    met.add(x)
-                    part.append(x)
-                    stack += near[x]
-            parts.append(sorted(part))
-    return total, parts
+        if i not in taken:
+            if near[i] < 0:
+                single.append([i])
+            else:
+                home.setdefault(near[i], []).append(i)
+    total, parts = 0, []
 
+    def path(part: list[int]) -> int:
+        return min(sum(w(c, x) for x in part) for c in part)
 
-def factor2_by_matching(w: list[list[int]]) -> tuple[int, list[list[int]]]:
-    """As factors.best_factor2, for larger blocks: the least weight of disjoint cycles through all vertices, by a perfect matching.
+    def star(centre: int, leaves: list[int]) -> None:
+        nonlocal total
+        while len(leaves) > 2:
+            a = leaves.pop()
+            b = min(leaves, key=lambda x: (w(a, x), x))
+            leaves.remove(b)
+            parts.append(sorted((a, b)))
+            total += w(a, b)
+        parts.append(sorted([centre, *leaves]))
+        total += path(parts[-1])
+
+    for a, b in pairs:
+        x, y = home.pop(a, []), home.pop(b, [])
+        if x and y:  # then the pair itself costs nothing
+            star(a, x)
+            star(b, y)
+        else:
+            centre, leaf, more = (a, b, x) if x else (b, a, y)
+            star(centre, [leaf, *more])
+    for centre, leaves in sorted(home.items()):  # only where distances are 0 do leaves hang on each other
+        met = {centre, *leaves}
+        single = [s for s in single if s != [centre]]
+        for part in [p for p in parts if met.intersection(p)]:
+            parts.remove(part)
+            total -= path(part)
+            met.update(part)
+        star(centre, sorted(met - {centre}))
+    return total, parts + single
 
-    Each edge has a node at either end, joined at no cost: matched to each other, the edge is out. A vertex has as many nodes as
-    edges that stay out there; so two of its edge nodes must be matched along their edges' weight to vertex copies: two copies of
-    each vertex, each joined to the vertex's edge nodes, half an edge's weight at either end (weights are doubled to stay whole).
+
+def factor2(w: np.ndarray, first: int = 6) -> tuple[int, list[list[int]], np.ndarray]:
+    """The least weight of disjoint cycles of three or more vertices through all, the cycles, and the vertices' prices.
+
+    Each edge has a node at either end, joined at no cost: matched to each other, the edge is out; else either node takes one
+    of the two places of its vertex, for half the edge's weight. Begins with the `first` nearest edges of each vertex and adds
+    those that the prices don't rule out, until there is none. Prices are in units of the weights: an edge (also to another
+    block's vertex) with w[i][j] >= price[i] + price[j] can't make it cheaper.
     """
+    w = np.asarray(w, np.int64)
     n = len(w)
     if n < 3:
-        return -1, []
-    pairs = [(i, j) for i in range(n) for j in range(i + 1, n)]
-    size = 2 * n + 2 * len(pairs)
-    cost: list[list[int | None]] = [[None] * size for _ in range(size)]
-    for e, (i, j) in enumerate(pairs):
-        a, b = 2 * n + 2 * e, 2 * n + 2 * e + 1
-        cost[a][b] = cost[b][a] = 0
-        for copy in (2 * i, 2 * i + 1):
-            cost[copy][a] = cost[a][copy] = w[i][j]
-        for copy in (2 * j, 2 * j + 1):
-            cost[copy][b] = cost[b][copy] = w[i][j]
+        return -1, [], np.zeros(n)
+    order = np.argsort(w + np.where(np.eye(n, dtype=bool), w.max() + 1, 0), axis=1, kind="stable")
+    chosen = np.zeros((n, n), bool)
+    rows = np.repeat(np.arange(n), min(first, n - 1))
+    chosen[rows, order[:, : min(first, n - 1)].ravel()] = True
+    ring = np.arange(n)  # a cycle through all, so that there is some answer
+    chosen[ring, np.roll(ring, 1)] = True
+    chosen |= chosen.T
+    while True:
+        i, j = np.nonzero(np.triu(chosen, 1))
+        m = i.size
+        a, b = 2 * n + 2 * np.arange(m), 2 * n + 2 * np.arange(m) + 1
+        x = w[i, j]
+        low = np.full(n, np.iinfo(np.int64).max)
+        np.minimum.at(low, i, x)
+        np.minimum.at(low, j, x)
+        # all costs are doubled, so that half a weight is whole; the matcher's prices are four times that
+        u = np.concatenate([a, 2 * i, 2 * i + 1, 2 * j, 2 * j + 1])
+        v = np.concatenate([b, a, a, b, b])
+        cost = np.concatenate([np.zeros(m, np.int64), x, x, x, x])
+        prices = np.concatenate([np.repeat(4 * low, 2), np.zeros(2 * m, np.int64)])
+        solver = Matcher(n * 2 + 2 * m, u, v, cost, prices=prices, mates=list(zip(a.tolist(), b.tolist(), strict=True)))
+        pairs = solver.run()
+        price = np.maximum(solver.y[0 : 2 * n : 2], solver.y[1 : 2 * n : 2])
+        worth = (8 * w < price[:, None] + price[None, :]) & ~chosen & ~np.eye(n, dtype=bool)
+        if not worth.any():
+            break
+        chosen |= worth
     near: list[list[int]] = [[] for _ in range(n)]
-    for a, b in least_perfect_matching(cost):
-        if a < 2 * n:
-            i, j = pairs[(b - 2 * n) // 2]
-            near[a // 2].append(j if a // 2 == i else i)
+    total = 0
+    for p, q in pairs:
+        if p < 2 * n:
+            e = (q - 2 * n) // 2
+            near[p // 2].append(int(j[e]) if p // 2 == i[e] else int(i[e]))
+            total += int(x[e])
     out, met = [], set()
     for s in range(n):
         if s not in met:
-            ring, x = [], s
-            while x is not None:
-                met.add(x)
-                ring.append(x)
-                x = next((y for y in near[x] if y not in met), None)
-            out.append(ring)
-    return sum(w[i][j] for i in range(n) for j in near[i]) // 2, out
+            cycle, at = [], s
+            while at is not None:
+                met.add(at)
+                cycle.append(at)
+                at = next((y for y in near[at] if y not in met), None)
+            out.append(cycle)
+    return total // 2, out, price / 8
+
+
+def factor2_by_matching(w: list[list[int]]) -> tuple[int, list[list[int]]]:
+    """As factors.best_factor2, for larger blocks."""
+    total, cycles, _ = factor2(np.array(w, np.int64))
+    return total, cycles

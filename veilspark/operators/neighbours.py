@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from itertools import product
+from math import prod
 
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
@@ -16,12 +16,32 @@ from .encode import weight
 MOST_FOR_PAIRS = 5_000
 #: Lattice nodes times signatures up to which one pass is made; beyond, cheap nodes go first and those served drop out.
 ONE_PASS_ROWS = 5_000_000
+#: Lattice nodes that a plan holds; a small table with more is compared pair by pair, a large one is refused.
+MOST_NODES = 20_000
 
 
-def lattice_nodes(spec: QuasiSpec) -> list[tuple[int, tuple[int, ...]]]:
-    """(scaled cost, levels) of every node, cheapest first."""
-    steps = spec.steps
-    return sorted((sum(v * s for v, s in zip(levels, steps, strict=True)), levels) for levels in product(*[range(h.height + 1) for h in spec.quasi]))
+def cheap_nodes(spec: QuasiSpec, limit: int, most: int | None = None) -> list[tuple[int, tuple[int, ...]]]:
+    """(scaled cost, levels) of the nodes that cost less than `limit`, cheapest first; ValueError where they are more than `most`."""
+    most = MOST_NODES if most is None else most
+    found: list[tuple[int, tuple[int, ...]]] = [(0, ())]
+    for h, step in zip(spec.quasi, spec.steps, strict=True):
+        found = [(cost + v * step, (*levels, v)) for cost, levels in found for v in range(h.height + 1) if cost + v * step < limit]
+        if len(found) > most:
+            raise ValueError(f"more than {most} lattice nodes: use strategy='sampling'")
+    return sorted(found)
+
+
+def at_nodes(rows: DataFrame, nodes: list[tuple[int, tuple[int, ...]]], first: int = 0) -> DataFrame:
+    """`rows` (with q) once for each node: adds node, w (its cost), levels and key (the labels at its levels).
+
+    The nodes are a table of `MOST_NODES` rows at most, which is broadcast; so the plan doesn't grow with the lattice.
+    """
+    table = rows.sparkSession.createDataFrame([(first + i, cost, list(levels)) for i, (cost, levels) in enumerate(nodes)], "node int, w long, levels array<int>")
+    return rows.crossJoin(F.broadcast(table)).withColumn("key", F.zip_with("q", "levels", lambda c, v: F.get(c, v)))
+
+
+def lattice_size(spec: QuasiSpec) -> int:
+    return prod(h.height + 1 for h in spec.quasi)
 
 
 def _ranked(found: DataFrame, k: int) -> DataFrame:
@@ -41,24 +61,27 @@ def by_lattice(sigs: DataFrame, spec: QuasiSpec, k: int, waves: int | None = Non
     """Two vectors meet at the lattice node of their levels, whose cost is their weight; a bucket there offers its k smallest ids.
 
     k ids suffice: one may be the asking vector itself and k-2 may be known already. A bucket therefore emits at most k rows
-    for each vector in it, whatever its size.
+    for each vector in it, whatever its size. The top node, where all vectors meet, is no bucket: its ids are a literal.
     """
-    nodes = lattice_nodes(spec)
+    top = sum(step * h.height for h, step in zip(spec.quasi, spec.steps, strict=True))
+    nodes = cheap_nodes(spec, top)
+    everywhere = [r.sig for r in sigs.select("sig").orderBy("sig").limit(k).collect()]
+    at_top = lambda df: df.select(F.col("sig").alias("src"), F.lit(top).cast("long").alias("w"), F.explode(F.array(*[F.lit(i) for i in everywhere]).cast("array<bigint>")).alias("dst")).where("src <> dst")
     if waves is None:
         waves = 1 if sigs.count() * len(nodes) <= ONE_PASS_ROWS else 4
     size = -(-len(nodes) // waves)
     asking, found = sigs.where(F.col("c") < k), None
     for at in range(0, len(nodes), size):
         part = nodes[at : at + size]
-        # one literal with the nodes of this wave; keys follow from it, so the plan doesn't grow with the lattice
-        table = F.array(*[F.struct(F.lit(at + i).alias("node"), F.lit(cost).cast("long").alias("w"), F.array(*[F.lit(v) for v in levels]).alias("levels")) for i, (cost, levels) in enumerate(part)])
-        spread = lambda df: df.select("sig", "q", F.explode(table).alias("p")).select("sig", "p.node", "p.w", F.zip_with("q", "p.levels", lambda c, v: F.get(c, v)).alias("key"))  # noqa: B023,E731
+        spread = lambda df: at_nodes(df.select("sig", "q"), part, at).drop("q", "levels")  # noqa: B023,E731
         first = Window.partitionBy("node", "key").orderBy("sig")
         offered = spread(sigs).withColumn("r", F.row_number().over(first)).where(F.col("r") <= k).groupBy("node", "key").agg(F.collect_list("sig").alias("ids"))
         met = spread(asking).join(offered, ["node", "key"]).select(F.col("sig").alias("src"), "w", F.explode("ids").alias("dst")).where("src <> dst")
         met = met.groupBy("src", "dst").agg(F.min("w").alias("w"))
         found = met if found is None else found.unionByName(met).groupBy("src", "dst").agg(F.min("w").alias("w"))
-        if at + size < len(nodes):
+        if at + size >= len(nodes):
+            found = found.unionByName(at_top(asking)).groupBy("src", "dst").agg(F.min("w").alias("w"))
+        else:
             found = kept(_ranked(found, k).drop("rank"), "neighbours")
             sure = found.where(F.col("w") <= nodes[at + size][0]).groupBy("src").count().where(F.col("count") >= k - 1)
             asking = kept(asking.join(sure.select(F.col("src").alias("sig")), "sig", "left_anti"), "asking")
@@ -70,26 +93,38 @@ def by_lattice(sigs: DataFrame, spec: QuasiSpec, k: int, waves: int | None = Non
 def by_sampling(sigs: DataFrame, spec: QuasiSpec, k: int, tables: int = 12, seed: int = 17) -> DataFrame:
     """Near vectors, not surely the nearest: rows meet where a random half of the attributes is equal, in one of `tables` draws.
 
-    Each bucket offers its k smallest ids. No bound or ratio follows from these lists; the last draw has no attribute, so
-    that every vector has some neighbour.
+    Each bucket offers its k smallest ids, and so does the whole table, so that every vector has some neighbour. No bound or
+    ratio follows from these lists; `recall` measures them against exact ones.
     """
     from random import Random
 
     r, m = Random(seed), len(spec.quasi)
-    draws = [sorted(r.sample(range(m), (m + 1) // 2)) for _ in range(tables)] + [[]]
+    draws = [sorted(r.sample(range(m), (m + 1) // 2)) for _ in range(tables)]
     keys = F.array(*[F.struct(F.lit(t).alias("t"), F.array(*[F.col("q")[j][0] for j in draw]).cast("array<string>").alias("key")) for t, draw in enumerate(draws)])
     spread = sigs.select("sig", "c", "q", F.explode(keys).alias("p")).select("sig", "c", "q", "p.t", "p.key")
     first = Window.partitionBy("t", "key").orderBy("sig")
     offered = spread.withColumn("r", F.row_number().over(first)).where(F.col("r") <= k).select("t", "key", F.col("sig").alias("dst"), F.col("q").alias("qd"))
-    met = spread.where(F.col("c") < k).join(offered, ["t", "key"]).where("sig <> dst")
+    first_ids = [(x.sig, x.q) for x in sigs.select("sig", "q").orderBy("sig").limit(k).collect()]
+    every = sigs.sparkSession.createDataFrame([(i, q) for i, q in first_ids], "dst long, qd array<array<string>>")
+    met = spread.where(F.col("c") < k).join(offered, ["t", "key"]).select("sig", "q", "dst", "qd")
+    met = met.unionByName(sigs.where(F.col("c") < k).select("sig", "q").crossJoin(F.broadcast(every))).where("sig <> dst")  # k rows
     return _ranked(met.select(F.col("sig").alias("src"), "dst", weight(F.col("q"), F.col("qd"), spec.steps).alias("w")).distinct(), k)
 
 
+def recall(found: DataFrame, exact: DataFrame) -> DataFrame:
+    """recall: of all places in the exact lists, the share for which `found` has a neighbour no farther away."""
+    both = exact.select("src", "rank", "w").join(found.select("src", "rank", F.col("w").alias("w_found")), ["src", "rank"], "left")
+    return both.agg(F.round(F.avg((F.coalesce(F.col("w_found") <= F.col("w"), F.lit(False))).cast("double")), 6).alias("recall"))
+
+
 def nearest(sigs: DataFrame, spec: QuasiSpec, k: int, strategy: str = "lattice") -> DataFrame:
     """src, dst, w (scaled), rank for signatures (sig, c, q) with fewer than k rows; all signatures answer."""
     if strategy == "pairs":
         return by_pairs(sigs, spec, k)
     if strategy == "lattice":
+        nodes = lattice_size(spec)
+        if nodes > MOST_NODES or (nodes > 64 and sigs.count() <= min(nodes, MOST_FOR_PAIRS)):
+            return by_pairs(sigs, spec, k)  # less work there; refuses a large table
         return by_lattice(sigs, spec, k)
     if strategy == "sampling":
         return by_sampling(sigs, spec, k)

@@ -42,17 +42,23 @@ class Release:
     def explain(self) -> str:
         return " -> ".join(self.steps)
 
+    def _alphabet(self) -> int:
+        """The most distinct values of an attribute."""
+        return max(self.signatures.select(*[F.count_distinct(F.col("q")[j][0]) for j in range(len(self.spec.quasi))]).first())
+
     def report(self) -> DataFrame:
         """One row: n, k, method, clusters, sizes, cost, bounds and the promised ratio (null where none is promised)."""
         t = self.table
+        alphabet = self._alphabet()
         row = t.agg(F.count("*").alias("n"), F.count_distinct("cluster_id").alias("clusters"), F.min("cluster_size").alias("min_size"), F.max("cluster_size").alias("max_size"), F.coalesce(F.sum("cost_scaled"), F.lit(0)).cast("long").alias("cost_scaled"))
         row = row.withColumns({"k": F.lit(self.k), "method": F.lit(self.method), "scale": F.lit(self.spec.scale), "exact": F.lit(self.exact), "rounds": F.lit(self.rounds)})
         if self.edges is not None:
             row = row.crossJoin(self.edges.agg(F.coalesce(F.sum("w"), F.lit(0)).cast("long").alias("forest_weight_scaled")))
         if self.near is not None and self.strategy != "sampling":
             row = row.crossJoin(neighbour_bound(self.signatures, self.near, self.k).withColumnRenamed("lower_bound", "lower_bound_scaled"))
-        sizes = self.signatures.select(*[F.count_distinct(F.col("q")[j][0]) for j in range(len(self.spec.quasi))]).first()
-        alphabet = max(sizes)
+        if self.factor_weight is not None:  # the optimum weighs so much at least, where the subgraph is the optimum
+            low = audit.factor_bound(self.k, self.factor_weight, alphabet, all(h.height == 1 for h in self.spec.quasi), self.exact)
+            row = row.withColumns({"factor_weight_scaled": F.lit(self.factor_weight).cast("long"), "factor_bound_scaled": F.lit(low).cast("double")})
         promised = None if self.strategy == "sampling" else audit.ratio_bound(self.k, self.method, alphabet, all(h.height == 1 for h in self.spec.quasi), self.exact)
         return row.withColumn("ratio_promised", F.lit(promised).cast("double"))
 

@@ -45,7 +45,7 @@ def guarantees(r: Release, n_columns: list[str] | None = None) -> DataFrame:
     if r.method == "forest":  # every row is charged its tree's weight at most, and no edge is used twice
         within = rep["cost_scaled"] <= max(2 * k - 1, 3 * k - 5) * rep["forest_weight_scaled"]
     else:
-        within = not r.exact or rep["cost_scaled"] <= 3 * (r.factor_weight or 0)
+        within = rep["cost_scaled"] <= 3 * r.factor_weight
     row = (rep["n"], bool(good["is_k_anonymous"]), bool(rep["cost_scaled"] >= rep["lower_bound_scaled"]), bool(within))
     return values(r.table.sparkSession, [row], "n long, k_anonymous boolean, above_bound boolean, within_promise boolean")
 
