@@ -10,7 +10,7 @@ import numpy as np
 import pytest
 
 from veilspark.llm import near_dups
-from veilspark.llm.lines import aligned, drop_repeated_lines, rising
+from veilspark.llm.lines import RARE_TEXTS, aligned, drop_repeated_lines, lines_of, rising, runs_of
 from veilspark.llm.near_dups import near_duplicates, one_of_each, samples, shingles
 from veilspark.llm.repeats import remove_repeats, suffix_classes
 
@@ -234,12 +234,84 @@ def test_rising_runs():
         assert len(run) == best
 
 
-def test_alignment_takes_blocks_in_order():
-    lines = lambda text: {i: c.encode() for i, c in enumerate(text) if c != "."}
-    assert aligned(lines("abc.de"), lines("xabcyde"), {b"b", b"d"}) == [1, 2, 3, 5, 6]
-    assert aligned(lines("ab"), lines("ba"), {b"a", b"b"}) in ([0], [1])
-    assert aligned(lines("aba"), lines("aba"), {b"b"}) == [0, 1, 2]
-    assert aligned(lines("aa"), lines("aa"), {b"a"}) == []
+def test_alignment_keeps_the_longest_rising_anchors():
+    assert aligned([(5, 0), (1, 1), (2, 2), (3, 7)]) == [1, 2, 3]
+    assert aligned([(0, 1), (1, 0)]) in ([0], [1])
+
+
+def test_every_line_of_a_block_is_in_a_run():
+    lines = lines_of("five words are in here\na\n\n b \nc\nd e\nf")
+    assert [p for p, _, _ in lines] == [0, 1, 3, 4, 5, 6] and set().union(*runs_of(lines).values()) == {0, 1, 3, 4, 5, 6}
+    assert runs_of(lines_of("one two\nthree four")) == {} and len(runs_of(lines_of("one two\nthree four five"))) == 1
+
+
+def brute_lines(rows, rare_texts=RARE_TEXTS):
+    """(doc_id, text that stays): all pairs of texts compared, earlier texts of other ids only."""
+    lead = {}
+    for d, t in sorted(rows):
+        lead.setdefault(t, d)
+    texts = sorted((d, t) for t, d in lead.items())
+    split = {t: [(k, x) for k, x in enumerate(t.split("\n")) if x.strip(" \t\r\x0b\x0c")] for _, t in texts}
+    n_words = lambda x: len(re.findall(r"[^\x20\x09-\x0D]+", x))
+    key = lambda x: x.strip(" \t\r\x0b\x0c")
+    have = Counter(k for t in split.values() for k in {key(x) for _, x in t})
+    rare = {x for x, n in have.items() if 2 <= n <= rare_texts and n_words(x) >= 5}
+
+    def runs(lines):
+        for i in range(len(lines)):
+            for j in range(i + 1, len(lines)):
+                if sum(n_words(x) for _, x in lines[i : j + 1]) >= 5:
+                    yield tuple(key(x) for _, x in lines[i : j + 1]), [k for k, _ in lines[i : j + 1]]
+                    break
+            for j in range(i - 1, -1, -1):
+                if sum(n_words(x) for _, x in lines[j : i + 1]) >= 5:
+                    yield tuple(key(x) for _, x in lines[j : i + 1]), [k for k, _ in lines[j : i + 1]]
+                    break
+
+    gone = {}
+    for b, t in texts:
+        out = gone.setdefault(t, set())
+        before = [u for a, u in texts if a < b]
+        earlier = {r for u in before for r, _ in runs(split[u])}
+        out.update(k for r, ks in runs(split[t]) if r in earlier for k in ks)
+        place = lambda u: {key(x): k for k, x in split[u] if sum(key(y) == key(x) for _, y in split[u]) == 1 and key(x) in rare}
+        own = place(t)
+        for u in before:
+            other = place(u)
+            out.update(aligned([(k, other[x]) for x, k in own.items() if x in other]))
+    return sorted((d, ("" if split[t] else t) if lead[t] < d else "\n".join(x for k, x in enumerate(t.split("\n")) if k not in gone[t])) for d, t in rows)
+
+
+@pytest.mark.parametrize("seed", [1, 2, 3])
+def test_lines_equal_brute_force(spark, seed):
+    r = random.Random(seed)
+    pool = [LINE.format(i) for i in range(30)] + [f"w{i} x" for i in range(6)] + ["", " ", "\u00a0", "a notice that every other text has"]
+    rows = []
+    for i in range(90):
+        lines = [r.choice(pool) for _ in range(r.randint(0, 6))] + [f"own line of number {i} and {j} only" for j in range(r.randint(0, 3))]
+        if rows and r.random() < 0.4:
+            other = r.choice(rows)[1].split("\n")
+            s = r.randrange(len(other))
+            lines[r.randint(0, len(lines)) : 0] = other[s : s + r.randint(1, 5)]
+        r.shuffle(lines) if r.random() < 0.3 else None
+        rows.append((i * 2, r.choice(rows)[1] if rows and r.random() < 0.1 else "\n".join(lines)))
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    for most in (3, RARE_TEXTS):
+        assert sorted((x.doc_id, x.text) for x in drop_repeated_lines(df, most).collect()) == brute_lines(rows, most)
+
+
+def test_lines_of_the_given_documents(docs):
+    rows = [(r.doc_id, r.text or "") for r in docs.where("text is not null").collect()]
+    assert sorted((x.doc_id, x.text) for x in drop_repeated_lines(docs.where("text is not null")).collect()) == brute_lines(rows)
+
+
+def test_a_first_holder_with_the_line_twice_hides_nothing(spark):
+    """Among few texts and among many: the table's size changes nothing."""
+    line = LINE.format(1)
+    for more in (5, 400):
+        rows = [(1, line + "\nbetween\n" + line), (2, "second text\n" + line), (3, line + "\nthird text")] + [(10 + i, f"own text number {i} is like no other {i * 7}") for i in range(more)]
+        got = {r.doc_id: r.n_removed for r in drop_repeated_lines(spark.createDataFrame(rows, "doc_id long, text string")).collect() if r.n_removed}
+        assert got == {3: 1}
 
 
 LINE = "line number {} of a longer text about nothing at all"
@@ -248,7 +320,7 @@ LINE = "line number {} of a longer text about nothing at all"
 def test_lines_go_from_the_later_text(spark):
     a = [LINE.format(i) for i in range(6)]
     rows = [(1, "\n".join(a)), (2, "\n".join(["own start here it is", *a[2:5], "own end"])), (3, "\n".join(a)), (4, "nothing shared with any other text"), (5, "\n".join([a[0], "", "between", a[1]]))]
-    got = {r.doc_id: (r.text, r.n_lines, r.n_removed) for r in drop_repeated_lines(spark.createDataFrame(rows, "doc_id long, text string"), rare_share=1.0).collect()}
+    got = {r.doc_id: (r.text, r.n_lines, r.n_removed) for r in drop_repeated_lines(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
     assert got == {1: (rows[0][1], 6, 0), 2: ("own start here it is\nown end", 5, 3), 3: ("", 6, 6), 4: (rows[3][1], 1, 0), 5: ("\nbetween", 3, 2)}
 
 
@@ -271,7 +343,7 @@ def test_later_holders_meet(spark, first):
     """The first holder has the lines twice or in another order; the later two share them as a block."""
     block = [LINE.format(i) for i in range(4)]
     rows = [(1, "\n".join(first(block))), (2, "\n".join(["the second text has this", *block])), (3, "\n".join(["the third text has that", *block]))]
-    got = {r.doc_id: r.text for r in drop_repeated_lines(spark.createDataFrame(rows, "doc_id long, text string"), rare_share=1.0).collect()}
+    got = {r.doc_id: r.text for r in drop_repeated_lines(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
     assert got[1] == rows[0][1] and got[3] == "the third text has that"
 
 

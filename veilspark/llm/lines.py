@@ -1,93 +1,90 @@
 """Line deduplication by pairwise alignment of overlapping documents.
 
-A line's key is a 128-bit hash of its text without white space at its ends; blank lines have none. Lines are counted over the
-distinct texts. A line is rare if it has `LEAST_WORDS` words and at most a `rare_share` of the distinct texts have it (two
-always may). Every text is paired
-with the first text that has one of its rare lines, so there are no more pairs than lines, however many share one. A pair is
-aligned by patience diff: lines that are rare and come once in either text are the anchors, the longest rising run of them is
-kept, and each grows over equal neighbours into a block. Blocks go from the later text. A copy of an earlier text goes whole.
-
-Rare lines and first holders alone would leave blocks whose lines are all frequent, and blocks that a first holder has twice or in
-another order. So runs of two lines in a row (blank ones aside, `LEAST_WORDS` words together) count too, however many texts have
-them: a run goes from every text that is later than the first one that has it.
+A line's key is a 128-bit hash of its bytes without ASCII white space at its ends; blank lines have none. A line is rare if it has
+`LEAST_WORDS` words and two to `RARE_TEXTS` distinct texts have it: a number of its own, which doesn't move with the table. Any
+two texts that share a rare line are a pair, so a line makes a bounded number of them. A pair is aligned by patience diff: rare
+lines that come once in either text are the anchors, and the longest run of them that rises in both is aligned.
+
+A block is what grows from there over equal neighbours, and is found by runs, for all pairs at once: from each line on, and back
+from each line, the shortest run of two lines or more with `LEAST_WORDS` words (blank lines aside). Every line of a block of two
+lines or more lies in such a run. A run that an earlier text has, however many have it, goes from the later one; so blocks go
+whose lines are all frequent, too. A single line that is not rare stays. A copy of an earlier text goes whole.
 """
 
 from __future__ import annotations
 
-import hashlib
 from bisect import bisect_left
 from collections.abc import Iterator
 
 import pyarrow as pa
 import xxhash
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import drop_worker_cache, rows_of, written
 
-RARE_SHARE = 0.02
+RARE_TEXTS = 10
 LEAST_WORDS = 5
+#: Runs that hold this share of all are known to every task, so that no task gets one's rows: there are 20,000 of them at most.
+HOT_RUNS = 20_000
+_WORD = r"[^\x20\x09-\x0D]"
 
-_LINES = "doc_id long, text_key binary, line binary, places array<int>, long_enough boolean"
-_LINES_KIND = pa.schema([("doc_id", pa.int64()), ("text_key", pa.binary()), ("line", pa.binary()), ("places", pa.list_(pa.int32())), ("long_enough", pa.bool_())])
+_ANCHOR = pa.struct([("line", pa.binary()), ("place", pa.int32())])
+_RUN = pa.struct([("run", pa.binary()), ("places", pa.list_(pa.int32()))])
+_KIND = pa.schema([("doc_id", pa.int64()), ("text_key", pa.binary()), ("lines", pa.list_(_ANCHOR)), ("runs", pa.list_(_RUN))])
+_SCHEMA = "doc_id long, text_key binary, lines array<struct<line: binary, place: int>>, runs array<struct<run: binary, places: array<int>>>"
 
 
-def line_key(line: str) -> bytes | None:
-    line = line.strip()
-    return xxhash.xxh3_128_digest(line.encode("utf-8", "surrogatepass")) if line else None
+def line_key(line: bytes) -> bytes:
+    return xxhash.xxh3_128_digest(line)
 
 
-def text_key(text: str) -> bytes:
-    return hashlib.md5(text.encode("utf-8", "surrogatepass")).digest()
+def lines_of(text: str) -> list[tuple[int, bytes, int]]:
+    """(place, key, words up to LEAST_WORDS) of the lines that are not blank."""
+    out = []
+    for k, line in enumerate(text.encode("utf-8", "surrogatepass").split(b"\n")):
+        line = line.strip()
+        if line:
+            out.append((k, line_key(line), len(line.split(None, LEAST_WORDS - 1))))
+    return out
+
+
+def anchors_of(lines: list[tuple[int, bytes, int]]) -> dict[bytes, int]:
+    """The place of each line with enough words; -1 where it comes more than once."""
+    found: dict[bytes, int] = {}
+    for place, key, words in lines:
+        if words >= LEAST_WORDS:
+            found[key] = -1 if key in found else place
+    return found
+
+
+def runs_of(lines: list[tuple[int, bytes, int]]) -> dict[bytes, set[int]]:
+    """The places of the lines in each run."""
+    found: dict[bytes, set[int]] = {}
+    n = len(lines)
+    for i in range(n):
+        for step in (1, -1):
+            total, j = lines[i][2], i + step
+            while 0 <= j < n:
+                total += lines[j][2]
+                if total >= LEAST_WORDS:
+                    part = lines[i : j + 1] if step > 0 else lines[j : i + 1]
+                    found.setdefault(xxhash.xxh3_128_digest(b"".join([x[1] for x in part])), set()).update(x[0] for x in part)
+                    break
+                j += step
+    return found
 
 
 def _split(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """A row for each distinct line of a document, with its places."""
     drop_worker_cache()
-    for ids, texts in rows_of(batches, "doc_id", "text"):
-        out: list[list] = [[] for _ in _LINES_KIND]
-        for i, t in zip(ids, texts, strict=True):
-            if t is None or i is None:
-                continue
-            places: dict[bytes, list[int]] = {}
-            lengths: dict[bytes, bool] = {}
-            for k, line in enumerate(t.split("\n")):
-                key = line_key(line)
-                if key is not None:
-                    places.setdefault(key, []).append(k)
-                    lengths[key] = len(line.split(None, LEAST_WORDS - 1)) >= LEAST_WORDS
-            own = text_key(t)
-            for key, p in places.items():
-                for c, v in zip(out, (i, own, key, p, lengths[key]), strict=True):
-                    c.append(v)
-        yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(out, _LINES_KIND, strict=True)], schema=_LINES_KIND)
-
-
-_RUNS_KIND = pa.schema([("doc_id", pa.int64()), ("run", pa.binary()), ("gone", pa.list_(pa.int32()))])
-
-
-def _runs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """A row for each distinct run of a document, with the places of its lines."""
-    drop_worker_cache()
-    for ids, texts in rows_of(batches, "doc_id", "text"):
-        out: list[list] = [[] for _ in _RUNS_KIND]
-        for i, t in zip(ids, texts, strict=True):
-            if t is None or i is None:
-                continue
-            runs: dict[bytes, list[int]] = {}
-            last = None
-            for k, line in enumerate(t.split("\n")):
-                key = line_key(line)
-                if key is None:
-                    continue
-                n = len(line.split(None, LEAST_WORDS - 1))
-                if last is not None and last[2] + n >= LEAST_WORDS:
-                    runs.setdefault(xxhash.xxh3_128_digest(last[1] + key), []).extend((last[0], k))
-                last = (k, key, n)
-            for run, places in runs.items():
-                for c, v in zip(out, (i, run, places), strict=True):
-                    c.append(v)
-        yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(out, _RUNS_KIND, strict=True)], schema=_RUNS_KIND)
+    for ids, keys, texts in rows_of(batches, "doc_id", "text_key", "text", size=64):
+        out: list[list] = [[] for _ in _KIND]
+        for i, key, t in zip(ids, keys, texts, strict=True):
+            lines = lines_of(t)
+            row = (i, key, [{"line": k, "place": p} for k, p in anchors_of(lines).items()], [{"run": r, "places": sorted(p)} for r, p in runs_of(lines).items()])
+            for c, v in zip(out, row, strict=True):
+                c.append(v)
+        yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(out, _KIND, strict=True)], schema=_KIND)
 
 
 def rising(values: list[int]) -> list[int]:
@@ -110,76 +107,56 @@ def rising(values: list[int]) -> list[int]:
     return out[::-1]
 
 
-def aligned(first: dict[int, bytes], later: dict[int, bytes], rare: set[bytes]) -> list[int]:
-    """Places of `later` in blocks aligned with `first`. Both map places of lines to their keys; lines left out match nothing."""
-
-    def once(lines: dict[int, bytes]) -> dict[bytes, int]:
-        found: dict[bytes, int] = {}
-        for place, key in lines.items():
-            found[key] = -1 if key in found else place
-        return {k: p for k, p in found.items() if p >= 0 and k in rare}
-
-    a, b = once(first), once(later)
-    anchors = sorted((p, a[k]) for k, p in b.items() if k in a)
-    chain = [anchors[i] for i in rising([q for _, q in anchors])]
-    gone: set[int] = set()
-    low_p = low_q = -1  # blocks stay apart and in order
-    for n, (p, q) in enumerate(chain):
-        if p in gone:
-            continue
-        next_p, next_q = chain[n + 1] if n + 1 < len(chain) else (None, None)
-        block = [p]
-        x, y = p - 1, q - 1
-        while x > low_p and y > low_q and x in later and later[x] == first.get(y):
-            block.append(x)
-            x, y = x - 1, y - 1
-        x, y = p + 1, q + 1
-        while x in later and later[x] == first.get(y):
-            block.append(x)
-            x, y = x + 1, y + 1
-        gone.update(block)
-        low_p, low_q = x - 1, y - 1
-    return sorted(gone)
+def aligned(anchors: list[tuple[int, int]]) -> list[int]:
+    """Places in the later text of the aligned ones of `anchors`: (place in the later text, place in the first)."""
+    ordered = sorted(anchors)
+    return [ordered[i][0] for i in rising([q for _, q in ordered])]
 
 
 def _align(rows: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    kind = pa.schema([("doc_id", pa.int64()), ("gone", pa.list_(pa.int32()))])
-    names = ("b", "a_lines", "b_lines")
-    for b, a_lines, b_lines in rows_of(rows, *names):
-        out = []
-        for x, y in zip(a_lines, b_lines, strict=True):
-            first = {p: r["line"] for r in x for p in r["places"]}
-            later = {p: r["line"] for r in y for p in r["places"]}
-            out.append(aligned(first, later, {r["line"] for r in y if r["rare"]}))
-        yield pa.RecordBatch.from_arrays([pa.array(b, pa.int64()), pa.array(out, pa.list_(pa.int32()))], schema=kind)
+    kind = pa.schema([("doc_id", pa.int64()), ("text_key", pa.binary()), ("gone", pa.list_(pa.int32()))])
+    for b, key, anchors in rows_of(rows, "doc_id", "text_key", "anchors"):
+        out = [aligned([(x["later"], x["first"]) for x in a]) for a in anchors]
+        yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip((b, key, out), kind, strict=True)], schema=kind)
 
 
-def repeated_lines(docs: DataFrame, rare_share: float = RARE_SHARE) -> DataFrame:
-    """doc_id, gone (places of lines that go, from 0, ascending), copy (whether an earlier document has the same text).
+def repeated_lines(docs: DataFrame, rare_texts: int = RARE_TEXTS) -> DataFrame:
+    """doc_id, text_key, gone (places of lines that go, from 0, ascending), copy (whether an earlier document has the same text).
 
-    One row for each doc_id that loses lines. Where rows repeat a doc_id, lines of any of them count as its own.
+    One row for each document that loses lines. Rows of one doc_id with other texts are documents of their own, of which none is
+    earlier than the other.
     """
-    lines = written(docs.select("doc_id", "text").mapInArrow(_split, _LINES), "lines")
-    # copies of a text fold into their first document; what is left is counted by line
-    per_text = lines.groupBy("line", "text_key").agg(F.min("doc_id").alias("doc_id"), F.first("places").alias("places"), F.first("long_enough").alias("long_enough"))
-    firsts = written(per_text, "line-texts")
-    known = firsts.groupBy("line").agg(F.count("*").alias("texts"), F.min("doc_id").alias("first_doc")).where("texts > 1")
-    total = firsts.select("text_key").distinct().count()
-    most = max(2, int(rare_share * total))
-    shared = firsts.join(known, "line").select("doc_id", "line", "places", "first_doc", (F.col("long_enough") & (F.col("texts") <= most)).alias("rare"))
-    shared = written(shared, "shared-lines")
-    pairs = shared.where("rare and first_doc < doc_id").select(F.col("first_doc").alias("a"), F.col("doc_id").alias("b")).distinct()
-    whole = shared.groupBy("doc_id").agg(F.collect_list(F.struct("line", "places", "rare")).alias("lines"))
-    side = lambda n: whole.select(F.col("doc_id").alias(n), F.col("lines").alias(f"{n}_lines"))
-    gone = pairs.join(side("a"), "a").join(side("b"), "b").select("b", "a_lines", "b_lines").mapInArrow(_align, "doc_id long, gone array<int>").where(F.size("gone") > 0)
-    texts = lines.select("doc_id", "text_key").distinct()
-    lead = texts.groupBy("text_key").agg(F.min("doc_id").alias("lead"))
-    copies = texts.join(lead, "text_key").where("lead < doc_id").select("doc_id", F.array().cast("array<int>").alias("gone"), F.lit(True).alias("copy"))
-    runs = written(docs.select("doc_id", "text").mapInArrow(_runs, "doc_id long, run binary, gone array<int>"), "runs")
-    held = runs.groupBy("run").agg(F.min("doc_id").alias("first_doc"), F.max("doc_id").alias("last_doc")).where("first_doc < last_doc")
-    again = runs.join(held, "run").where("first_doc < doc_id").select("doc_id", "gone")
-    both = gone.unionByName(again).withColumn("copy", F.lit(False)).unionByName(copies)
-    return both.groupBy("doc_id").agg(F.array_sort(F.array_distinct(F.flatten(F.collect_list("gone")))).alias("gone"), F.max("copy").alias("copy"))
+    keyed = docs.where("doc_id is not null and text is not null").select("doc_id", F.unhex(F.md5(F.col("text").cast("binary"))).alias("text_key"), "text")
+    every = written(keyed.mapInArrow(_split, _SCHEMA), "lines")
+    # copies of a text fold into their first document
+    lead = every.groupBy("text_key").agg(F.min("doc_id").alias("doc_id"))
+    both = ["doc_id", "text_key"]
+    copies = every.select(*both).join(lead, both, "left_anti").distinct()
+    firsts = written(every.dropDuplicates(both).join(lead, both, "left_semi"), "line-texts")
+
+    # no more rows of a line than decide whether it is rare go to one task: Spark applies such a limit before the shuffle, too
+    lines = firsts.select(*both, F.explode("lines").alias("l")).select(*both, "l.line", "l.place")
+    order = Window.partitionBy("line").orderBy(*both)
+    few = lines.withColumn("n", F.row_number().over(order)).where(F.col("n") <= rare_texts + 1)
+    holders = few.groupBy("line").agg(F.sort_array(F.collect_list(F.struct(*both, "place"))).alias("h")).where((F.size("h") > 1) & (F.size("h") <= rare_texts))
+    once = holders.select(F.filter("h", lambda x: x["place"] >= 0).alias("h")).where(F.size("h") > 1)
+    seconds = once.select("h", F.explode("h").alias("b"))
+    pairs = seconds.select("b", F.explode(F.filter("h", lambda a: a["doc_id"] < F.col("b")["doc_id"])).alias("a"))
+    pairs = pairs.groupBy("b.doc_id", "b.text_key", F.col("a.doc_id").alias("first"), F.col("a.text_key").alias("first_key")).agg(F.collect_list(F.struct(F.col("b.place").alias("later"), F.col("a.place").alias("first"))).alias("anchors"))
+    alone = pairs.where(F.size("anchors") == 1).select(*both, F.array(F.col("anchors")[0]["later"]).alias("gone"))
+    more = pairs.where(F.size("anchors") > 1).select(*both, "anchors").mapInArrow(_align, "doc_id long, text_key binary, gone array<int>")
+
+    runs = firsts.select(*both, F.explode("runs").alias("r")).select(*both, "r.run", F.col("r.places").alias("gone"))
+    held = written(runs.groupBy("run").agg(F.min("doc_id").alias("first_doc"), F.max("doc_id").alias("last_doc"), F.count("*").alias("n")).where("first_doc < last_doc"), "held-runs")
+    total = held.agg(F.coalesce(F.sum("n"), F.lit(0))).first()[0]
+    hot = F.col("n") > max(1_000, total // HOT_RUNS)
+    known = F.broadcast(held.where(hot).select("run", "first_doc"))
+    marked = runs.join(known, "run", "left")
+    later = marked.where("first_doc < doc_id").select(*both, "gone")
+    rest = marked.where("first_doc is null").drop("first_doc").join(held.where(~hot).select("run", "first_doc"), "run").where("first_doc < doc_id").select(*both, "gone")
+    gone = alone.unionByName(more).unionByName(later).unionByName(rest).withColumn("copy", F.lit(False))
+    gone = gone.unionByName(copies.select(*both, F.array().cast("array<int>").alias("gone"), F.lit(True).alias("copy")))
+    return gone.groupBy(*both).agg(F.array_sort(F.array_distinct(F.flatten(F.collect_list("gone")))).alias("gone"), F.max("copy").alias("copy"))
 
 
 def _stays(text: Column, gone: Column) -> Column:
@@ -189,20 +166,20 @@ def _stays(text: Column, gone: Column) -> Column:
     return F.array_join(F.transform(left, lambda i: F.get(lines, i)), "\n")
 
 
-def drop_repeated_lines(docs: DataFrame, rare_share: float = RARE_SHARE) -> DataFrame:
+def drop_repeated_lines(docs: DataFrame, rare_texts: int = RARE_TEXTS) -> DataFrame:
     """The rows of `docs`, all columns, with aligned blocks cut from the later text; adds n_lines and n_removed.
 
-    Lines are counted without blank ones. A copy of an earlier document's text, with a line in it, becomes empty. A null
-    text stays null with no lines; rows with a null doc_id are left as they are and are nobody's pair. An empty table gives
-    an empty result. Columns of `docs` named n_lines, n_removed or starting with veil_ are replaced.
+    Lines are counted without blank ones (ASCII white space only). A copy of an earlier document's text, with a line in it,
+    becomes empty; repeated rows of one doc_id are one document and all stay. A null text stays null with no lines; rows with a
+    null doc_id are left as they are and are nobody's pair. An empty table gives an empty result. Columns of `docs` named n_lines, n_removed or starting with veil_ are replaced.
     """
-    found = repeated_lines(docs.select("doc_id", "text"), rare_share).select(F.col("doc_id").alias("veil_id"), F.col("gone").alias("veil_gone"), F.col("copy").alias("veil_copy"))
+    found = repeated_lines(docs.select("doc_id", "text"), rare_texts).select(F.col("doc_id").alias("veil_id"), F.col("text_key").alias("veil_key"), F.col("gone").alias("veil_gone"), F.col("copy").alias("veil_copy"))
     taken = [c for c in docs.columns if c in ("n_lines", "n_removed") or c.startswith("veil_")]
     rows = docs.drop(*taken)
     columns = rows.columns
-    rows = rows.join(found, F.col("doc_id") == F.col("veil_id"), "left")
+    rows = rows.join(found, (F.col("doc_id") == F.col("veil_id")) & (F.unhex(F.md5(F.col("text").cast("binary"))) == F.col("veil_key")), "left")
     text, gone, copy = F.col("text"), F.col("veil_gone"), F.coalesce("veil_copy", F.lit(False))
-    n = F.size(F.filter(F.split(text, "\n"), lambda x: x.rlike(r"\S")))
-    kept = F.when(copy, F.lit("")).when(gone.isNotNull() & text.isNotNull(), _stays(text, gone)).otherwise(text)
-    lost = F.when(copy, n).when(gone.isNotNull() & text.isNotNull(), F.size("veil_gone")).otherwise(F.lit(0))
+    n = F.size(F.filter(F.split(text, "\n"), lambda x: x.rlike(_WORD)))
+    kept = F.when(copy & (n > 0), F.lit("")).when(gone.isNotNull() & ~copy, _stays(text, gone)).otherwise(text)
+    lost = F.when(copy, n).when(gone.isNotNull(), F.size("veil_gone")).otherwise(F.lit(0))
     return rows.select(*[kept.alias("text") if c == "text" else F.col(c) for c in columns], F.when(text.isNull(), 0).otherwise(n).cast("long").alias("n_lines"), F.when(text.isNull(), 0).otherwise(lost).cast("long").alias("n_removed"))
