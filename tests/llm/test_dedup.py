@@ -9,15 +9,16 @@ from collections import Counter
 import numpy as np
 import pytest
 
-from veilspark.llm import near_dups
+from veilspark.llm import exchange, near_dups
+from veilspark.llm.exchange import text_order
 from veilspark.llm.lines import RARE_TEXTS, aligned, drop_repeated_lines, lines_of, rising, runs_of
 from veilspark.llm.near_dups import near_duplicates, one_of_each, samples, shingles
-from veilspark.llm.repeats import remove_repeats, suffix_classes
+from veilspark.llm.repeats import longest_previous, remove_repeats, smaller_neighbours
 
 
 def brute_repeats(rows, length):
     seen, out = set(), []
-    for d, t in sorted(rows, key=lambda r: (r[0] is not None, r[0] or 0, r[1] or "")):
+    for d, t in sorted(rows, key=lambda r: text_order(r[0], (r[1] or "").encode())):
         b = (t or "").encode()
         gone = bytearray(len(b))
         for p in range(len(b) - length + 1):
@@ -56,6 +57,30 @@ def test_repeats_equal_brute_force(spark, length, chunk_bytes):
     assert sorted(got, key=str) == brute_repeats(rows, length)
 
 
+def test_relays_change_nothing(spark, monkeypatch):
+    monkeypatch.setattr(exchange, "MOST_DIRECT", 4)
+    monkeypatch.setattr(exchange, "BUCKET_BYTES", 2000)
+    rows = passages(7)
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    assert sorted((tuple(r) for r in remove_repeats(df, 100, 2000, keep_text=False).collect()), key=str) == brute_repeats(rows, 100)
+    rows = copies(4)
+    assert {r.doc_id: r.class_id for r in near_duplicates(spark.createDataFrame(rows, "doc_id long, text string"), chunk_bytes=2000).collect()} == brute_classes(rows)
+
+
+@pytest.mark.parametrize("hot", [None, 5])
+@pytest.mark.parametrize("native", [True, False])
+def test_a_hot_id_is_split(spark, monkeypatch, hot, native):
+    if not native:
+        monkeypatch.setattr(exchange, "MOST_NATIVE", 0)
+    r = random.Random(2)
+    rows = [(hot if i % 3 == 0 else i, "".join(r.choice("abcd") for _ in range(60)) + "the same passage in every second text, of a hundred bytes and more, so that it has to go from all but one" * (i % 2)) for i in range(300)]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    chunked, n = exchange.in_chunks(df, 2000)
+    spread = chunked.where("doc_id <=> " + ("null" if hot is None else str(hot))).select("chunk").distinct().count()
+    assert n > 10 and spread > n // 5
+    assert sorted((tuple(x) for x in remove_repeats(df, 100, 2000, keep_text=False).collect()), key=str) == brute_repeats(rows, 100)
+
+
 @pytest.mark.parametrize("which", ["odd", "none"])
 def test_repeats_in_odd_tables(request, which):
     df = request.getfixturevalue(which)
@@ -66,8 +91,6 @@ def test_repeats_in_odd_tables(request, which):
 
 @pytest.mark.parametrize("native", [True, False])
 def test_chunks_follow_ids(spark, monkeypatch, native):
-    from veilspark.llm import exchange
-
     if not native:
         monkeypatch.setattr(exchange, "MOST_NATIVE", 0)
     df = spark.createDataFrame([(None if i == 7 else i * 3 - 50, "x" * 100) for i in range(200)], "doc_id long, text string")
@@ -77,18 +100,26 @@ def test_chunks_follow_ids(spark, monkeypatch, native):
     assert all(a[1] <= b[1] for a, b in zip(rows, rows[1:], strict=False))
 
 
-def test_suffix_classes_find_first_windows():
+def test_longest_previous_factors_equal_brute_force():
     r = np.random.default_rng(3)
-    for length in (8, 20, 33, 100):
-        data = r.integers(97, 99, 1500).astype(np.uint8)
-        data[700:1100] = data[100:500]
-        place = np.arange(data.size - length + 1)
-        seen, want = set(), []
-        for p in place:
-            w = data[p : p + length].tobytes()
-            want.append(w not in seen)
-            seen.add(w)
-        assert suffix_classes(data, place, length).tolist() == want
+    for most in (8, 20, 33, 100):
+        data = r.integers(97, 99, 500).astype(np.uint8)
+        data[300:450] = data[100:250]
+        text = data.tobytes()
+        want = [next((k for k in range(min(most, len(text) - p), 0, -1) if text.find(text[p : p + k], 0, p + k - 1) >= 0), 0) for p in range(len(text))]
+        assert longest_previous(data, most).tolist() == want
+    assert longest_previous(np.full(300, 97, np.uint8), 50).tolist() == [0, *[min(50, 300 - p) for p in range(1, 300)]]
+    assert longest_previous(np.zeros(0, np.uint8), 9).size == 0
+
+
+def test_nearest_smaller_positions():
+    r = np.random.default_rng(8)
+    for n in (1, 2, 7, 60):
+        p = r.permutation(n).astype(np.int32)
+        before, after = smaller_neighbours(p)
+        for i in range(n):
+            assert before[i] == max((j for j in range(i) if p[j] < p[i]), default=-1)
+            assert after[i] == min((j for j in range(i + 1, n) if p[j] < p[i]), default=n)
 
 
 def words(t):

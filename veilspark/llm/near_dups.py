@@ -27,7 +27,7 @@ from pyspark.sql import types as T
 from veilspark.operators.components import components
 
 from .common import drop_worker_cache, free_shuffles, written
-from .exchange import ASK, REPLY, answered, by_bucket, in_chunks, messages, mixed, pack_words, unpack_words
+from .exchange import answered, by_bucket, in_chunks, messages, mixed, pack_words, route_for, unpack_words
 
 WORDS = 5
 THRESHOLD = 0.8
@@ -205,7 +205,8 @@ def candidates(docs: DataFrame, threshold: float = THRESHOLD, bands: int = BANDS
     """The texts that can have a partner, one row for each and chunk, with samples, band keys and shared shingles."""
     spread, n_chunks = in_chunks(docs, chunk_bytes)
     total = max(2, docs.count())
-    buckets = n_chunks
+    route = route_for(docs, n_chunks, chunk_bytes, 1.2)
+    buckets = route.buckets
     idf = lambda df: 1 + idf_range * np.log(total / np.minimum(df, total)) / math.log(total)
 
     def ask(key: tuple, table: pa.Table) -> pa.Table:
@@ -217,15 +218,15 @@ def candidates(docs: DataFrame, threshold: float = THRESHOLD, bands: int = BANDS
         for b, s, e in zip(kept.tolist(), starts[:-1].tolist(), starts[1:].tolist(), strict=True):
             n = own.documents[order[s:e]]
             many = np.nonzero(n > 1)[0]
-            out.append((b, key[0].as_py(), ASK, _frame(many, n[many]) + pack_words(value[order[s:e]], WIDTH)))
-        return messages(out)
+            out.append((b, _frame(many, n[many]) + pack_words(value[order[s:e]], WIDTH)))
+        return messages(route.asks(key[0].as_py(), out))
 
     def sample(key: tuple, table: pa.Table, told: pa.Table) -> pa.Table:
         drop_worker_cache()
         own = Texts(table) if table.num_rows else None
         if own is None or not own.value.size:
             return _CANDIDATE_KIND.empty_table()
-        replies = {t: d for t, k, d in zip(*(told.column(n).to_pylist() for n in ("target", "kind", "data")), strict=True) if k == REPLY}
+        replies = route.replies(told)
         order, kept, starts = by_bucket(*_keys(own.distinct, buckets))
         df = np.ones(own.distinct.size, np.int64)
         for b, s in zip(kept.tolist(), starts[:-1].tolist(), strict=True):
@@ -260,7 +261,7 @@ def candidates(docs: DataFrame, threshold: float = THRESHOLD, bands: int = BANDS
         return pa.Table.from_arrays([pa.array(c, f.type) for c, f in zip(out, _CANDIDATE_KIND, strict=True)], schema=_CANDIDATE_KIND)
 
     by_chunk = spread.groupBy("chunk")
-    told = answered(by_chunk.applyInArrow(ask, "target int, chunk int, kind int, data binary"), _frequencies)
+    told = answered(by_chunk.applyInArrow(ask, "target int, chunk int, kind int, data binary"), _frequencies, route)
     return by_chunk.cogroup(told.groupBy("chunk")).applyInArrow(sample, _CANDIDATE)
 
 

@@ -6,10 +6,10 @@ the same one. Three steps, each over chunks of documents (exchange.py):
 1. Every window of `length` bytes names the least hash among its strings of 36 bytes (for a length of 100); neighbours that name one hash are a
    group. Equal windows name equal hashes, so a window whose hash is named at one place only, in the whole corpus, repeats
    nowhere. Chunks ask who else names a hash, and whether an earlier chunk has the whole group: most repeats end here.
-2. The windows left over are put in suffix order within the chunk, from ranks of 8, 16, 32 ... bytes. Equal windows are
-   neighbours there, by position; so a window's previous smaller position with `length` bytes in common is the neighbour
-   before it: its longest previous factor in the chunk reaches `length` or not. Windows that are the first of their kind in
-   the chunk ask whether an earlier chunk has them, by a 64-bit fingerprint in a bucket that a second hash picks.
+2. Of the windows left over, the chunk's longest-previous-factor array is made: suffixes in order, for each the nearest one on
+   either side that begins earlier, and the longer of the two common prefixes. A window whose factor reaches `length` came
+   before in the chunk. The others ask whether an earlier chunk has them, by a 64-bit fingerprint in a bucket that a second
+   hash picks.
 3. Windows found earlier in the chunk or in earlier chunks cover the bytes that go.
 """
 
@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 
 from .common import drop_worker_cache
-from .exchange import ASK, CHUNK_BYTES, MESSAGE, REPLY, STATE, answered, by_bucket, in_chunks, messages, mixed, pack_words, unpack_words
+from .exchange import CHUNK_BYTES, MESSAGE, STATE, Route, answered, by_bucket, in_chunks, messages, mixed, pack_words, route_for, text_order, unpack_words
 
 LENGTH = 100
 SLICE_BYTES = 1 << 19
@@ -91,7 +91,7 @@ class Chunk:
     def __init__(self, table: pa.Table, length: int):
         ids = table.column("doc_id").to_pylist()
         texts = [(t or "").encode("utf-8", "surrogatepass") for t in table.column("text").to_pylist()]
-        order = sorted(range(len(ids)), key=lambda i: (ids[i] is not None, ids[i] or 0, texts[i]))
+        order = sorted(range(len(ids)), key=lambda i: text_order(ids[i], texts[i]))
         self.order = order
         self.ids = [ids[i] for i in order]
         self.texts = [texts[i] for i in order]
@@ -183,25 +183,66 @@ def _ranked(key: np.ndarray) -> np.ndarray:
     return out
 
 
-def suffix_classes(data: np.ndarray, place: np.ndarray, length: int) -> np.ndarray:
-    """For windows at ascending `place`: whether none before has a common prefix of `length` bytes, from suffix order."""
+def smaller_neighbours(positions: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """For each place of an order the last place before, and the first one after it, that has a smaller position (-1 and n: none).
+
+    A place that has a larger position hands on its own candidate: all between are larger still. Places jump at once, so
+    that candidates at twice the distance are known after each round.
+    """
+    n = positions.size
+    padded = np.append(positions, -1).astype(positions.dtype)  # the end of either side is smaller than all
+    before, after = np.arange(-1, n - 1, dtype=np.int32), np.arange(1, n + 1, dtype=np.int32)
+    for near in (before, after):
+        todo = np.nonzero(padded[near] > positions)[0]
+        while todo.size:
+            near[todo] = near[near[todo]]
+            todo = todo[padded[near[todo]] > positions[todo]]
+    return before, after
+
+
+def longest_previous(data: np.ndarray, most: int, place: np.ndarray | None = None) -> np.ndarray:
+    """The longest-previous-factor array: how long a string, of `most` bytes at most, is at each position and at an earlier one, too.
+
+    With ascending `place`, only strings that begin there count, and the array is theirs.
+
+    Suffixes are put in order by ranks of 8, 16, 32 ... bytes, until `most` are compared; equal ones by position. The longest
+    earlier match of a suffix is with the nearest one on either side that begins earlier; common prefixes follow from the ranks.
+    """
     n = data.size
+    if not n:
+        return np.zeros(0, np.int32)
     padded = np.concatenate([data, np.zeros(8, np.uint8)])
     key = np.zeros(n, np.uint64)
     for k in range(8):
         key = key << np.uint64(8) | padded[k : k + n]
-    rank, span = _ranked(key), 8
-    while span * 2 <= length:
-        key = rank.astype(np.int64) << 32
-        key[: n - span] |= rank[span:]
-        rank = _ranked(key)
+    ranks, span = [(8, _ranked(key))], 8
+    while span < most:
+        key = ranks[-1][1].astype(np.int64) << 32
+        key[: n - span] |= ranks[-1][1][span:] + 1  # an end sorts before any byte
+        ranks.append((2 * span, _ranked(key)))
         span *= 2
-    key = rank[place].astype(np.int64) << 32 | rank[np.minimum(place + length - span, n - 1)]
-    order = np.argsort(key, kind="stable")
-    ranked = key[order]
-    new = np.empty(place.size, bool)
-    new[order] = np.concatenate([[True], ranked[1:] != ranked[:-1]])
-    return new
+    del key
+    place = np.arange(n) if place is None else place
+    order = place[np.argsort(ranks[-1][1][place], kind="stable")].astype(np.int32)
+    out = np.zeros(n, np.int32)
+    for near in smaller_neighbours(order):
+        has = (near >= 0) & (near < order.size)
+        i, j = order[has], order[near[has]]
+        common = np.zeros(i.size, np.int32)
+        for size, rank in reversed(ranks):  # the end of the data can't be mistaken for its last bytes: longer strings don't fit
+            x, y = i + common, j + common
+            fits = np.maximum(x, y) + size <= n
+            equal = fits & (rank[np.minimum(x, n - 1)] == rank[np.minimum(y, n - 1)])
+            common[equal] += size
+        for _ in range(7):
+            x, y = i + common, j + common
+            equal = (np.maximum(x, y) < n) & (common < most)
+            equal &= data[np.minimum(x, n - 1)] == data[np.minimum(y, n - 1)]
+            if not equal.any():
+                break
+            common[equal] += 1
+        out[i] = np.maximum(out[i], np.minimum(common, most))
+    return out[place]
 
 
 def _runs(positions: np.ndarray) -> np.ndarray:
@@ -255,9 +296,9 @@ def _in_an_earlier_chunk(chunks: list[int], arrays: list[bytes]) -> list[bytes]:
     return [np.packbits(b).tobytes() for b in bits]
 
 
-def _replies(table: pa.Table, kind: int) -> dict[int, bytes]:
-    rows = zip(table.column("target").to_pylist(), table.column("kind").to_pylist(), table.column("data").to_pylist(), strict=True)
-    return {t: d for t, k, d in rows if k == kind}
+def _state(table: pa.Table) -> bytes:
+    """What the chunk sent to itself."""
+    return next(d for k, d in zip(table.column("kind").to_pylist(), table.column("data").to_pylist(), strict=True) if k == STATE)
 
 
 def _answers(order: np.ndarray, kept: np.ndarray, starts: np.ndarray, replies: dict[int, bytes]) -> np.ndarray:
@@ -270,19 +311,20 @@ def _answers(order: np.ndarray, kept: np.ndarray, starts: np.ndarray, replies: d
 def remove_repeats(docs: DataFrame, length: int = LENGTH, chunk_bytes: int = CHUNK_BYTES, keep_text: bool = True, carry: tuple[str, ...] = ()) -> DataFrame:
     """doc_id, n_bytes, n_removed, n_spans, kept_sha256 of each document, with `keep_text` its kept_text, and its columns `carry`.
 
-    kept_text is what the bytes that stay say; bytes of a character that a cut went through go. A null text counts as empty. Documents with one id come in the order of their texts; a null id comes first. Repeated
+    kept_text is what the bytes that stay say; bytes of a character that a cut went through go. A null text counts as empty. Documents with one id come in the order of their texts' checksums; a null id comes first. Repeated
     rows count as copies, the first stays. An empty table gives an empty
     result. Other columns are not looked at, nor may those in `carry` have the names of results.
     """
     rows, n_chunks = in_chunks(docs, chunk_bytes, ("doc_id", "text", *carry))
-    buckets = n_chunks
+    route = route_for(docs, n_chunks, chunk_bytes, 0.6)
+    buckets = route.buckets
 
     def ask_groups(key: tuple, table: pa.Table) -> pa.Table:
         drop_worker_cache()
         g = Chunk(table, length).groups()
         order, kept, starts = g.keys(buckets)
         value, content = g.value[g.asks][order], g.content[g.asks][order]
-        return messages([(int(b), key[0].as_py(), ASK, pack_words(value[s:e], VALUE_WIDTH) + pack_words(content[s:e], CONTENT_WIDTH)) for b, s, e in zip(kept, starts[:-1], starts[1:], strict=True)])
+        return messages(route.asks(key[0].as_py(), [(b, pack_words(value[s:e], VALUE_WIDTH) + pack_words(content[s:e], CONTENT_WIDTH)) for b, s, e in zip(kept.tolist(), starts[:-1], starts[1:], strict=True)]))
 
     def ask_windows(key: tuple, table: pa.Table, told: pa.Table) -> pa.Table:
         drop_worker_cache()
@@ -292,7 +334,7 @@ def remove_repeats(docs: DataFrame, length: int = LENGTH, chunk_bytes: int = CHU
         chunk = Chunk(table, length)
         g = chunk.groups()
         order, kept, starts = g.keys(buckets)
-        replies = _replies(told, REPLY)
+        replies = route.replies(told)
         several, earlier = np.zeros(order.size, bool), np.zeros(order.size, bool)
         for b, s, e in zip(kept.tolist(), starts[:-1].tolist(), starts[1:].tolist(), strict=True):
             bits = np.unpackbits(np.frombuffer(replies[b], np.uint8), count=2 * (e - s)).astype(bool)
@@ -303,11 +345,12 @@ def remove_repeats(docs: DataFrame, length: int = LENGTH, chunk_bytes: int = CHU
         positions = _spread(runs(left))
         out, new, old = [], positions, positions
         if positions.size:
-            mask = suffix_classes(*chunk.gathered(positions), length)
+            data, place = chunk.gathered(positions)
+            mask = longest_previous(data, length, place) < length
             new, old = positions[mask], positions[~mask]
             bucket, value = _window_keys(chunk, new, buckets)
             order, kept, starts = by_bucket(bucket, value)
-            out = [(int(b), number, ASK, pack_words(value[order[s:e]], 8)) for b, s, e in zip(kept, starts[:-1], starts[1:], strict=True)]
+            out = route.asks(number, [(b, pack_words(value[order[s:e]], 8)) for b, s, e in zip(kept.tolist(), starts[:-1], starts[1:], strict=True)])
         state = [_runs(new), np.concatenate([_runs(old), runs(gone)])]
         out.append((-1 - number, number, STATE, np.array([len(state[0])], "<i8").tobytes() + b"".join(s.astype("<i8").tobytes() for s in state)))
         return messages(out)
@@ -321,12 +364,12 @@ def remove_repeats(docs: DataFrame, length: int = LENGTH, chunk_bytes: int = CHU
         if not table.num_rows:
             return whole.empty_table()
         chunk = Chunk(table, length)
-        raw = np.frombuffer(_replies(told, STATE)[-1 - key[0].as_py()], "<i8")
+        raw = np.frombuffer(_state(told), "<i8")
         runs = raw[1:].reshape(-1, 2)
         new, old = _spread(runs[: raw[0]]), runs[raw[0] :]
         gone = np.zeros(chunk.data.size + 1, np.int32)
         if new.size:
-            found = _answers(*by_bucket(*_window_keys(chunk, new, buckets)), _replies(told, REPLY))
+            found = _answers(*by_bucket(*_window_keys(chunk, new, buckets)), route.replies(told))
             old = np.concatenate([old, _runs(new[found])])
         np.add.at(gone, old[:, 0], 1)
         np.add.at(gone, old[:, 1] + length, -1)
@@ -345,8 +388,8 @@ def remove_repeats(docs: DataFrame, length: int = LENGTH, chunk_bytes: int = CHU
         return pa.Table.from_arrays([*arrays, *more.take(pa.array(chunk.order)).columns], schema=whole)
 
     by_chunk = rows.groupBy("chunk")  # one shuffle for all three steps, so all of them see the carried columns
-    first = answered(by_chunk.applyInArrow(ask_groups, MESSAGE), _groups_met)
-    second = answered(by_chunk.cogroup(first.groupBy("chunk")).applyInArrow(ask_windows, MESSAGE), _in_an_earlier_chunk)
+    first = answered(by_chunk.applyInArrow(ask_groups, MESSAGE), _groups_met, route)
+    second = answered(by_chunk.cogroup(first.groupBy("chunk")).applyInArrow(ask_windows, MESSAGE), _in_an_earlier_chunk, route)
     schema = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string" + ", kept_text string" * keep_text
     schema += "".join(f", `{c}` {docs.schema[c].dataType.simpleString()}" for c in carry)
     return by_chunk.cogroup(second.groupBy("chunk")).applyInArrow(cut, schema)
