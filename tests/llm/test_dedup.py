@@ -233,7 +233,7 @@ def test_near_dups_in_odd_tables(odd, none):
     assert {(4, 4), (5, 4), (7, 7), (8, 7), (2, 2), (12, 12), (None, None)} <= got and len(got) == 13
     assert near_duplicates(none).count() == 0 and one_of_each(none).count() == 0
     kept = one_of_each(odd)
-    assert kept.columns == odd.columns and {r.doc_id for r in kept.collect()} == {1, 2, 3, 4, None, 6, 7, 9, 10, 11, 12}
+    assert kept.columns == odd.columns and sorted(str(r.doc_id) for r in kept.collect()) == sorted(map(str, [1, 2, 3, 4, None, 6, 7, 9, 10, 11, 12]))
 
 
 def test_samples_agree_as_often_as_sets_do():

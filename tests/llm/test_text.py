@@ -101,7 +101,7 @@ def test_quality_of_odd_documents(odd, none, spark):
 def test_order_of_rules_changes_no_verdict(docs):
     rows = quality.base_features(docs)
     rules = quality.default_rules()
-    assert {r.name for r in quality.measured_order(rows, rules)} == {r.name for r in rules}
+    assert {r.name for r in quality.measured_order(docs, rules)} == {r.name for r in rules}
     a, b = (rows.select("doc_id", quality.cascade(x).alias("kept")) for x in (rules, rules[::-1]))
     assert a.exceptAll(b).isEmpty()
 
@@ -111,6 +111,17 @@ def model():
     return trained_model(300)
 
 
+def test_stray_end_tags_cost_no_climb():
+    import time
+
+    def took(n):
+        began = time.perf_counter()
+        parse("<div>" * n + "</p></i>" * n + "<b>" * n + "</u>" * n + "text")
+        return time.perf_counter() - began
+
+    assert took(20_000) < 3 and walk(parse("<div><p>a</div>b</p>c"))[-1].text == "c"
+
+
 def test_marginals_equal_enumeration():
     source = "<div class='x'><p>one two</p><ul><li>three</li></ul></div>"
     nodes = walk(parse(source))

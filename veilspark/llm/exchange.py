@@ -138,18 +138,18 @@ def _chunk_of(rows: DataFrame, bounds: np.ndarray, id_column: str, share: str) -
     return chunk_of(ids, F.col(share))
 
 
-def in_chunks(docs: DataFrame, chunk_bytes: int = CHUNK_BYTES, columns: tuple[str, ...] = ("doc_id", "text"), growing: bool = True) -> tuple[DataFrame, int]:
+def in_chunks(docs: DataFrame, chunk_bytes: int = CHUNK_BYTES, columns: tuple[str, ...] = ("doc_id", "text"), most_bytes: int = MOST_CHUNK_BYTES) -> tuple[DataFrame, int]:
     """`docs` with a column chunk that rises with doc_id (null: first), and the number of chunks.
 
     Bytes are summed over fine ranges of doc_id, and ranges are put together to chunks of about `chunk_bytes`; small tables get a
-    chunk for each core. Rows of an id that is larger than a chunk are dealt by a checksum of their text. With `growing`, chunks
-    of large tables are larger (`MOST_CHUNK_BYTES`).
+    chunk for each core. Rows of an id that is larger than a chunk are dealt by a checksum of their text. Chunks
+    of large tables are larger, up to `most_bytes`.
     """
     rows = docs.select(*columns)
     cores = docs.sparkSession.sparkContext.defaultParallelism
     sized = rows.select(F.coalesce(F.col("doc_id"), F.lit(_LEAST)).alias("i"), F.coalesce(F.octet_length("text"), F.lit(0)).cast("long").alias("b"), _share().alias("s"))
     n_rows, total = sized.agg(F.count("*"), F.coalesce(F.sum("b"), F.lit(0))).first()
-    size = max(chunk_bytes, min(MOST_CHUNK_BYTES, total // FEW_CHUNKS)) if growing else chunk_bytes
+    size = max(chunk_bytes, min(most_bytes, total // FEW_CHUNKS))
     n = max(1, -(-total // size), min(2 * cores, n_rows // 64))
     if n == 1:
         return rows.withColumn("chunk", F.lit(0)), 1

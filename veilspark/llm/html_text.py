@@ -12,6 +12,7 @@ import re
 import uuid
 from collections.abc import Iterator
 from dataclasses import dataclass
+from functools import lru_cache
 from math import exp, log
 
 import pyarrow as pa
@@ -137,7 +138,9 @@ def train(pages: list[str], epochs: int = EPOCHS, rate: float = 0.6) -> TreeMode
     return model
 
 
+@lru_cache(maxsize=4)
 def trained_model(pages: int = TRAIN_PAGES) -> TreeModel:
+    """Fitted once in a driver: the pages and so the weights are always the same."""
     return train(labelled_pages(pages))
 
 

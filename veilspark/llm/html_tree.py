@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import html
 import re
+from collections import Counter
 from dataclasses import dataclass, field
 
 #: Element names of the HTML standard.
@@ -18,6 +19,8 @@ ENDS_P = frozenset("address article aside blockquote center details dialog dir d
 SIBLINGS = {"li": ("li",), "dt": ("dt", "dd"), "dd": ("dt", "dd"), "tr": ("tr", "td", "th"), "td": ("td", "th"), "th": ("td", "th"), "option": ("option",)}
 SCOPES = frozenset("ul ol dl table select menu nav article aside section header footer main form body html div".split())
 
+_P_SCOPES = frozenset(SCOPES | {"li", "td", "th", "button"})
+
 _TAG = re.compile(r"<(?:(!--)|(/?)([a-zA-Z][^\s/>]*)|([!?/]))")
 _ATTR = re.compile(r"""([^\s"'<>/=]+)(?:\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s"'>]+)))?""")
 _TAG_END = re.compile(r"""(?:[^>"']|"[^"]*"|'[^']*')*>""")
@@ -53,10 +56,20 @@ def parse(source: str) -> Node:
     """
     root = Node("#root")
     at = root
-    inline: list[tuple[str, bool]] = []  # open inline elements; whether they are links
+    inline: list[str] = []  # open inline elements
+    opened: Counter[str] = Counter()  # block elements around the place, by name: a stray end tag finds none and climbs nowhere
+    inside_of: Counter[str] = Counter()  # the same for inline ones
     parts: list[str] = []
     linked = 0
 
+    def leave(to: Node) -> Node:
+        """Close all elements below `to`."""
+        x = at
+        while x is not to:
+            opened[x.tag] -= 1
+            x = x.parent
+        return to
+
     def flush() -> None:
         nonlocal linked
         text = _SPACE.sub(" ", "".join(parts)).strip()
@@ -69,7 +82,7 @@ def parse(source: str) -> Node:
         nonlocal linked
         text = html.unescape(raw) if "&" in raw else raw
         parts.append(text)
-        if any(is_link for _, is_link in inline):
+        if inside_of["a"]:
             linked += len(text)
 
     pos, n = 0, len(source)
@@ -111,15 +124,17 @@ def parse(source: str) -> Node:
                 flush()
                 if tag == "br":
                     continue
-                up: Node | None = at
+                up: Node | None = at if opened[tag] else None
                 while up is not None and up.tag != tag:
                     up = up.parent
                 if up is not None and up.parent is not None:
-                    at = up.parent
+                    at = leave(up.parent)
                     inline.clear()
-            else:
+                    inside_of.clear()
+            elif inside_of[tag]:
+                inside_of[tag] -= 1
                 for k in range(len(inline) - 1, -1, -1):
-                    if inline[k][0] == tag:
+                    if inline[k] == tag:
                         del inline[k]
                         break
             continue
@@ -140,17 +155,19 @@ def parse(source: str) -> Node:
             flush()
             if tag in ("br", "hr"):
                 continue
-            if tag in ENDS_P:
-                at = _close(at, ("p",), frozenset(SCOPES | {"li", "td", "th", "button"}))
-            if tag in SIBLINGS:
-                at = _close(at, SIBLINGS[tag], SCOPES - set(SIBLINGS[tag]))
+            if tag in ENDS_P and opened["p"]:
+                at = leave(_close(at, ("p",), _P_SCOPES))
+            if tag in SIBLINGS and any(opened[x] for x in SIBLINGS[tag]):
+                at = leave(_close(at, SIBLINGS[tag], SCOPES - set(SIBLINGS[tag])))
             attrs = {k.lower(): a or b or c for k, a, b, c in _ATTR.findall(inside)} if inside.strip(" /") else {}
             node = Node(tag, attrs, at)
             at.children.append(node)
             if tag not in VOID:
                 at = node
+                opened[tag] += 1
         elif tag not in VOID and not inside.endswith("/"):
-            inline.append((tag, tag == "a"))
+            inline.append(tag)
+            inside_of[tag] += 1
     flush()
     return root
 

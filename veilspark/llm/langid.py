@@ -20,7 +20,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .common import PieceCache, worker_cache
@@ -145,25 +145,46 @@ def _batches(words: list[bytes], most_cells: int = 1 << 17) -> Iterator[list[int
         yield part
 
 
+_TALLY = pa.schema([("lang", pa.string()), ("word", pa.string()), ("n", pa.int64())])
+
+
+def _tally(longest_word: int):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            found: Counter[tuple[str, str]] = Counter()
+            for lang, text in zip(batch.column("lang").to_pylist(), batch.column("text").to_pylist(), strict=True):
+                found.update((lang, w) for w in words_in(text) if len(w.encode("utf-8", "surrogatepass")) < longest_word)
+            rows = [(lang, w, n) for (lang, w), n in found.items()]
+            yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*rows, strict=True) if rows else ([], [], []), _TALLY, strict=True)], schema=_TALLY)
+
+    return run
+
+
 def train(labelled: DataFrame, vocabulary: str, documents: int = TRAIN_DOCUMENTS, most_words: int = TRAIN_WORDS, rounds: int = ROUNDS, longest_word: int = 48) -> LanguageModel:
-    """Fit a model on (doc_id, text, lang) rows with text and lang; `documents` and `most_words` bound what the driver holds.
+    """Fit a model on (doc_id, text, lang) rows with text and lang; the driver holds `most_words` words and counts a language.
 
-    Rows without text or lang are left out; a language needs no more than one row. No rows at all raise ValueError.
-    Words over `longest_word` bytes don't teach; every word is scored.
+    `documents` rows of each language teach. They are chosen by ids alone; then their texts are read, for all languages in one
+    pass, and their words counted where they are read. Rows without text or lang are left out; a language needs no more than
+    one row. No rows at all raise ValueError. Words over `longest_word` bytes don't teach; every word is scored.
     """
     rows = labelled.select("doc_id", "text", "lang").where("text is not null and lang is not null")
-    names = sorted(r[0] for r in rows.select("lang").distinct().collect())
-    if not names:
+    first = Window.partitionBy("lang").orderBy(F.xxhash64("doc_id"), "doc_id")  # limited before the shuffle, too
+    picked = rows.select("doc_id", "lang").withColumn("n_", F.row_number().over(first)).where(F.col("n_") <= documents)
+    picked = [(r.doc_id, r.lang) for r in picked.select("doc_id", "lang").distinct().collect()]
+    if not picked:
         raise ValueError("no labelled text")
+    names = sorted({lang for _, lang in picked})
+    chosen = rows.sparkSession.createDataFrame(picked, "p_id long, p_lang string")
+    taught = rows.join(F.broadcast(chosen), F.col("doc_id").eqNullSafe(F.col("p_id")) & (F.col("lang") == F.col("p_lang"))).select("lang", "text")
+    tally = taught.mapInArrow(_tally(longest_word), "lang string, word string, n long").groupBy("lang", "word").agg(F.sum("n").alias("n"))
+    common = tally.withColumn("i_", F.row_number().over(Window.partitionBy("lang").orderBy(F.desc("n"), "word"))).where(F.col("i_") <= most_words)
+    by_lang: dict[str, list[tuple[int, str]]] = {}
+    for r in common.select("lang", "word", "n").collect():
+        by_lang.setdefault(r.lang, []).append((r.n, r.word))
     index = PieceIndex(vocabulary)
     probs = np.zeros((len(index.pieces) + 1, len(names)))
     for j, name in enumerate(names):
-        picked = rows.where(F.col("lang") == name).orderBy(F.xxhash64("doc_id"), "doc_id").limit(documents)
-        tally: Counter[str] = Counter()
-        for (text,) in picked.select("text").toLocalIterator():
-            tally.update(words_in(text))
-        common = sorted(tally.items(), key=lambda x: (-x[1], x[0]))[:most_words]
-        pairs = [(b" " + w.encode(), n) for w, n in common if len(w.encode()) < longest_word]
+        pairs = [(b" " + w.encode("utf-8", "surrogatepass"), n) for n, w in sorted(by_lang.get(name, ()), key=lambda x: (-x[0], x[1]))]
         words, weight = [w for w, _ in pairs], np.array([n for _, n in pairs], float)
         p = np.array([0.1 ** len(t) for t in index.pieces] + [0.0])
         p /= p.sum()

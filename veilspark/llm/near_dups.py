@@ -370,7 +370,7 @@ def _verified_in_tiles(pairs: DataFrame, texts: DataFrame, threshold: float) ->
 def near_duplicates(docs: DataFrame, threshold: float = THRESHOLD, bands: int = BANDS, rows: int = ROWS, rounds: int = ROUNDS, chunk_bytes: int = CHUNK_BYTES) -> DataFrame:
     """doc_id, class_id, class_size, n_links of each document: the class is the smallest doc_id of documents linked to it.
 
-    n_links counts the verified links of a document's text to other texts. Equal texts are of one class. A null text is
+    n_links counts the links of a document's text to other texts that were tried and verified. Equal texts are of one class. A null text is
     nobody's copy; empty texts and texts without a word equal only their like. A null doc_id has no class (null). Rows that
     repeat a doc_id give one row each; their texts join as if they were documents of that id. An empty table gives an empty
     result. Columns other than doc_id and text are not looked at.
@@ -440,7 +440,16 @@ def near_duplicates(docs: DataFrame, threshold: float = THRESHOLD, bands: int =
 
 
 def one_of_each(docs: DataFrame, **options) -> DataFrame:
-    """The rows of `docs`, all columns, without those whose class has a document of a smaller id."""
+    """The rows of `docs`, all columns, without those whose class has a document of a smaller id.
+
+    Of rows that repeat a doc_id with one text, one stays.
+    """
     classes = near_duplicates(docs, **options)
     gone = classes.where("class_id < doc_id").select("doc_id").distinct()
-    return docs.join(gone, "doc_id", "left_anti").select(docs.columns)
+    left = docs.join(gone, "doc_id", "left_anti").select(docs.columns)
+    same = docs.where("doc_id is not null and text is not null").groupBy("doc_id", text_key(F.col("text")).alias("k_")).agg(F.count("*").alias("n_"))
+    twice = written(same.where("n_ > 1").select(F.col("doc_id").alias("veil_id"), "k_"), "repeated-rows")
+    if twice.isEmpty():
+        return left
+    again = (F.col("doc_id") == F.col("veil_id")) & (text_key(F.col("text")) == F.col("k_"))
+    return left.join(twice, again, "left_anti").unionByName(left.join(twice, again, "left_semi").dropDuplicates(["doc_id", "text"]))

@@ -1,6 +1,6 @@
 """Quality rules as a short-circuit cascade of native expressions.
 
-A rule is a boolean expression over the base columns and the text: true rejects. On a bounded sample the planner measures
+A rule is a boolean expression over the base columns and the text: true rejects. On a bounded random sample the planner measures
 what each rule costs (the time its evaluation adds) and how much it rejects, orders the rules by rejections per cost, and
 builds one CASE whose branches run until the first that rejects. The order changes the work only: a row is kept if no rule
 rejects it. Everything stays in the JVM: no Python runs on executors.
@@ -15,8 +15,11 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .common import written
+
 WINDOW = 5
-SAMPLE_ROWS = 400
+SAMPLE_ROWS = 2_000
+REPEATS = 3
 #: Fixed values of the base: symbol characters and white space inside texts.
 SYMBOLS = "#*$%&|<>"
 SPACES = " \t\n\x0b\x0c\r"
@@ -86,23 +89,30 @@ def default_rules() -> list[Rule]:
     ]
 
 
-def measured_order(features: DataFrame, rules: Sequence[Rule], sample_rows: int = SAMPLE_ROWS) -> list[Rule]:
-    """The rules by rejections per second of cost, both from a sample of at most `sample_rows` rows, which the driver holds."""
-    spark = features.sparkSession
-    sample = spark.createDataFrame(features.limit(sample_rows).collect(), features.schema).coalesce(1)
-
-    def run(reject: Column) -> tuple[float, int]:
-        began = time.perf_counter()
-        n = sample.agg(F.count_if(reject)).first()[0]
-        return time.perf_counter() - began, n
+def measured_order(docs: DataFrame, rules: Sequence[Rule], sample_rows: int = SAMPLE_ROWS) -> list[Rule]:
+    """The rules by rejections per second of cost, both from a random sample of about `sample_rows` documents of the whole table.
 
-    nothing = F.coalesce(F.col("n_words") < 0, F.lit(False))
-    run(nothing)
-    idle = min(run(nothing)[0] for _ in range(2))
-    found = []
-    for rule in rules:
-        seconds, rejected = run(F.coalesce(rule.rejects, F.lit(False)))
-        found.append((rejected / max(seconds - idle, rule.least_cost_s), rule))
+    The sample's features are written to the shared folder, in one partition. All selectivities come from one pass; a rule's
+    cost is the least of `REPEATS` timed passes over what that of an empty pass is.
+    """
+    n = docs.count()
+    if not n:
+        return list(rules)
+    sample = written(base_features(docs.sample(min(1.0, sample_rows / n), 17)).coalesce(1), "quality-sample")
+    reject = lambda rule: F.coalesce(rule.rejects, F.lit(False))
+    rejected = sample.agg(*[F.count_if(reject(rule)).alias(f"r{i}") for i, rule in enumerate(rules)]).first() if rules else ()
+
+    def seconds(test: Column) -> float:
+        best = float("inf")
+        for _ in range(REPEATS):
+            began = time.perf_counter()
+            sample.agg(F.count_if(test)).first()
+            best = min(best, time.perf_counter() - began)
+        return best
+
+    nothing = F.coalesce(F.col("n_words") + F.size("words_") + F.length("t_") < 0, F.lit(False))
+    idle = seconds(nothing)
+    found = [(r / max(seconds(reject(rule)) - idle, rule.least_cost_s), rule) for r, rule in zip(rejected, rules, strict=True)]
     return [rule for _, rule in sorted(found, key=lambda x: -x[0])]
 
 
@@ -122,6 +132,6 @@ def quality(docs: DataFrame, rules: Sequence[Rule] | None = None, sample_rows: i
     result. Columns other than doc_id and text are not looked at.
     """
     rows = base_features(docs.select("doc_id", "text"))
-    ordered = measured_order(rows, default_rules() if rules is None else rules, sample_rows)
+    ordered = measured_order(docs.select("doc_id", "text"), default_rules() if rules is None else rules, sample_rows)
     kept = F.when(F.col("base_failed"), F.lit(False)).otherwise(cascade(ordered))
     return rows.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", kept.alias("kept"))

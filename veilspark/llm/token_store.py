@@ -36,6 +36,8 @@ CHECKPOINT = 128
 STEP = 1 << 14
 #: Bytes of text that a range of doc_ids is cut for.
 RANGE_BYTES = 24 << 20
+#: Ranges of large tables are larger, up to this: they are streamed, no task holds one.
+MOST_RANGE_BYTES = 512 << 20
 
 
 def code_lengths(counts: np.ndarray, max_bits: int = MAX_BITS) -> np.ndarray:
@@ -231,8 +233,8 @@ def write_store(docs: DataFrame, tokenizer: str, pattern: str, end_id: int = 0,
     spark = docs.sparkSession
     path = path or f"{shared_folder(spark)}/token-store-{uuid.uuid4().hex}"
     rows = docs.select("doc_id", "text")
-    rows, ranges = in_chunks(rows, RANGE_BYTES)
-    in_order = rows.repartition(ranges, "chunk").sortWithinPartitions("chunk", "doc_id")
+    rows, ranges = in_chunks(rows, RANGE_BYTES, most_bytes=MOST_RANGE_BYTES)
+    in_order = rows.repartitionById(ranges, "chunk").sortWithinPartitions("chunk", "doc_id")  # a range is a partition: no two meet by hash
     raw = written(in_order.mapInArrow(_tokenize(tokenizer, pattern, end_id), _RAW), "ids", {"parquet.compression.codec.zstd.level": "1"})
     del in_order
     free_shuffles(spark)
