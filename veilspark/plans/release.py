@@ -38,6 +38,7 @@ class Release:
     exact: bool = True
     factor_weight: int | None = None
     steps: list[str] = field(default_factory=list)
+    rows: DataFrame | None = None
 
     def explain(self) -> str:
         return " -> ".join(self.steps)
@@ -95,7 +96,7 @@ def anonymize(df: DataFrame, spec: QuasiSpec, k: int, method: str = "forest", mo
     if 0 < n < k:
         raise ValueError(f"{n} rows can't hide among {k}")
     steps = ["Encode", "Collapse"]
-    out = Release(rows, spec, k, method, sigs, strategy=strategy)
+    out = Release(rows, spec, k, method, sigs, strategy=strategy, rows=rows)
     if method == "forest":
         near = kept(nearest(sigs, spec, k, strategy), "nearest")
         edges, verts, rounds = build_forest(sigs, near, k)

@@ -45,7 +45,7 @@ _sql("r01_scan_project_filter", f"SELECT c_custkey, c_nationkey, {_BAND} AS band
 _sql("r02_predicates", "SELECT p_partkey, p_type FROM part WHERE p_size BETWEEN 5 AND 20 AND p_type IN ('LARGE', 'PROMO') AND (p_brand LIKE 'Brand%1' OR p_retailprice < 1200) AND NOT p_size = 7")
 _sql("r03_null_safe", "SELECT count(*) AS n, CAST(sum(CASE WHEN toxic IS NOT DISTINCT FROM NULL THEN 1 ELSE 0 END) AS BIGINT) AS unlabelled FROM documents d LEFT JOIN labels l ON d.doc_id = l.doc_id")
 _sql("r04_inner", "SELECT r_name, n_name, count(*) AS n FROM customer JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY r_name, n_name")
-_sql("r05_left", "SELECT d.doc_id, quality FROM documents d LEFT JOIN labels l ON d.doc_id = l.doc_id WHERE d.doc_id < 500")
+_sql("r05_left", "SELECT d.doc_id, quality FROM documents d LEFT JOIN labels l ON d.doc_id = l.doc_id")
 _sql("r06_full", "SELECT coalesce(a.u, b.u) AS user_id, a.n AS views, b.n AS rest FROM (SELECT user_id AS u, count(*) AS n FROM events WHERE event_type = 'view' GROUP BY user_id) a FULL JOIN (SELECT user_id AS u, count(*) AS n FROM events WHERE event_type <> 'view' GROUP BY user_id) b ON a.u = b.u")
 _sql(
     "r07_semi_small_classes",
@@ -84,7 +84,7 @@ _sql("r26_bit_aggs", "SELECT c_mktsegment, bit_and(c_nationkey) AS a, bit_or(c_n
 _sql("r27_percentile", "SELECT event_type, round(percentile_cont(0.5) WITHIN GROUP (ORDER BY value), 6) AS median FROM events GROUP BY event_type")
 _sql("r28_mode_ties", "SELECT source, lang FROM (SELECT source, lang, row_number() OVER (PARTITION BY source ORDER BY count(*) DESC, lang) AS r FROM documents GROUP BY source, lang) x WHERE r = 1")
 _sql("r29_listagg", "SELECT n_regionkey, listagg(n_name, '|') WITHIN GROUP (ORDER BY n_name) AS names FROM nation GROUP BY n_regionkey", "SELECT n_regionkey, string_agg(n_name, '|' ORDER BY n_name) AS names FROM nation GROUP BY n_regionkey")
-_sql("r30_rank_family", "SELECT event_id, row_number() OVER w AS rn, rank() OVER w AS rk, dense_rank() OVER w AS dr, round(percent_rank() OVER w, 9) AS pr, round(cume_dist() OVER w, 9) AS cd FROM (SELECT event_id, event_type, CAST(floor(value) AS INT) AS v FROM events WHERE event_id < 2000) e WINDOW w AS (PARTITION BY event_type ORDER BY v, event_id)")
+_sql("r30_rank_family", "SELECT event_id, row_number() OVER w AS rn, rank() OVER w AS rk, dense_rank() OVER w AS dr, round(percent_rank() OVER w, 9) AS pr, round(cume_dist() OVER w, 9) AS cd FROM (SELECT event_id, event_type, CAST(floor(value) AS INT) AS v FROM events) e WINDOW w AS (PARTITION BY event_type ORDER BY v, event_id)")
 _sql("r31_lag_lead", "SELECT event_id, lag(event_id) OVER w AS before_, lead(event_id, 2, -1) OVER w AS after2 FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)")
 _sql("r32_first_last_nth", "SELECT o_orderkey, first_value(o_orderkey) OVER w AS f, last_value(o_orderkey) OVER w AS l, nth_value(o_orderkey, 2) OVER w AS n2 FROM orders WINDOW w AS (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING)")
 _sql("r33_running_sum_pack", "SELECT sig, n, CAST(sum(n) OVER (ORDER BY sig ROWS UNBOUNDED PRECEDING) AS BIGINT) AS total FROM (SELECT min(s_suppkey) AS sig, count(*) AS n FROM supplier GROUP BY s_nationkey) g")

@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from . import relational
 from .fixtures import quasi
-from .functions.hierarchy import Hierarchy, generalize, violations
+from .functions.hierarchy import NULL_LABEL, Hierarchy, generalize, violations
 from .functions.vectors import hamming, median3, stars3
 from .operators import audit, baselines, exact, factors, linkage
 from .operators.encode import encode, signatures, weight
@@ -138,12 +138,13 @@ def _packed(spark: SparkSession, sf_dir: str, bits: int) -> DataFrame:
     return load(spark, sf_dir, "embeddings").select(F.col("vec_id").alias("id"), signs.alias("w"))
 
 
-@query("""WITH v AS (SELECT vec_id, embedding FROM embeddings WHERE vec_id < 100)
-SELECT a.vec_id AS a, b.vec_id AS b, CAST(list_sum(list_transform(range(1, 65), lambda i: CASE WHEN (a.embedding[i] > 0) <> (b.embedding[i] > 0) THEN 1 ELSE 0 END)) AS INT) AS d FROM v a JOIN v b ON a.vec_id < b.vec_id""")
+@query("""WITH v AS (SELECT vec_id, list_sum(list_transform(range(1, 33), lambda i: CASE WHEN embedding[i] > 0 THEN CAST(1 AS BIGINT) << CAST(i - 1 AS INT) ELSE 0 END)) AS x,
+  list_sum(list_transform(range(1, 33), lambda i: CASE WHEN embedding[i + 32] > 0 THEN CAST(1 AS BIGINT) << CAST(i - 1 AS INT) ELSE 0 END)) AS y FROM embeddings)
+SELECT a.vec_id AS a, b.vec_id AS b, CAST(bit_count(xor(CAST(a.x AS BIGINT), CAST(b.x AS BIGINT))) + bit_count(xor(CAST(a.y AS BIGINT), CAST(b.y AS BIGINT))) AS INT) AS d FROM v a JOIN v b ON a.vec_id < b.vec_id""")
 def w08_hamming(spark: SparkSession, sf_dir: str) -> DataFrame:
-    df, spec = quasi(spark, sf_dir, "EMB64")
+    df, _ = quasi(spark, sf_dir, "EMB64")
     halves = [F.expr(" + ".join(f"shiftleft(cast(s{32 * h + i} as long), {i})" for i in range(32))).alias(f"w{h}") for h in (0, 1)]
-    rows = df.where("vec_id < 100").select("vec_id", *halves)
+    rows = df.select("vec_id", *halves)
     a, b = rows.alias("a"), rows.alias("b")
     d = hamming(F.col("a.w0"), F.col("b.w0")) + hamming(F.col("a.w1"), F.col("b.w1"))
     return a.join(b, F.col("a.vec_id") < F.col("b.vec_id")).select(F.col("a.vec_id").alias("a"), F.col("b.vec_id").alias("b"), d.cast("int").alias("d"))
@@ -155,6 +156,34 @@ def w08b_hamming_bands(spark: SparkSession, sf_dir: str) -> DataFrame:
     return hamming_bands(_packed(spark, sf_dir, 12), 12, 2)
 
 
+def _tag_sql(tag: str) -> str:
+    """Signatures g (sig, c, labels x0, x1, ...) of a table, and the weight of two of them, for SUPP, CUST3 and PART."""
+    source, labels = _LABELS[tag]
+    names = [f"x{i}" for i in range(len(labels))]
+    return f"s AS (SELECT {source[0]} AS id, {', '.join(f'{e} AS {n}' for (e, _), n in zip(labels, names, strict=True))} FROM {source[1]}), g AS (SELECT min(id) AS sig, count(*) AS c, {', '.join(names)} FROM s GROUP BY {', '.join(names)})"
+
+
+def _tag_weight(tag: str) -> str:
+    return "(" + " + ".join(f"CASE WHEN a.x{i} <> b.x{i} THEN {step} ELSE 0 END" for i, (_, step) in enumerate(_LABELS[tag][1])) + ")"
+
+
+def _band_sql(column: str, width: int) -> str:
+    return f"CAST(floor({column} / {width}) AS BIGINT)"
+
+
+#: For each tag its id and table, and the labels of all levels with the scaled cost of each.
+_LABELS = {
+    "SUPP": (("s_suppkey", "supplier JOIN nation ON s_nationkey = n_nationkey"), [("s_nationkey", 1), ("n_regionkey", 1), (_band_sql("s_acctbal", 1000), 1), (_band_sql("s_acctbal", 5000), 1)]),
+    "CUST3": (("c_custkey", "customer JOIN nation ON c_nationkey = n_nationkey"), [("c_nationkey", 1), ("n_regionkey", 1), ("c_mktsegment", 2), (_band_sql("c_acctbal", 1000), 1), (_band_sql("c_acctbal", 5000), 1)]),
+    "PART": (("p_partkey", "part"), [("p_brand", 6), ("p_type", 3), ("p_type IN ('LARGE','MEDIUM','SMALL')", 3), ("p_size", 2), (_band_sql("p_size", 5), 2), (_band_sql("p_size", 25), 2)]),
+}
+
+
+def _near_sql(tag: str, k: int) -> str:
+    w = _tag_weight(tag)
+    return f"near AS (SELECT src, dst, w, rank FROM (SELECT a.sig AS src, b.sig AS dst, CAST({w} AS BIGINT) AS w, row_number() OVER (PARTITION BY a.sig ORDER BY {w}, b.sig) AS rank FROM g a JOIN g b ON a.sig <> b.sig WHERE a.c < {k}) WHERE rank <= {k - 1})"
+
+
 def _supplier_near(spark: SparkSession, sf_dir: str, k: int, strategy: str = "lattice") -> tuple[DataFrame, DataFrame, QuasiSpec]:
     df, spec = quasi(spark, sf_dir, "SUPP")
     sigs = kept(signatures(encode(df, spec)), "sigs")
@@ -177,17 +206,32 @@ def w09c_knn_waves(spark: SparkSession, sf_dir: str) -> DataFrame:
     return by_lattice(kept(signatures(encode(df, spec)), "sigs"), spec, 5, waves=3)
 
 
-_BOUND = f"""WITH {_SUPP}, d AS (SELECT a.id, {_W} AS w, row_number() OVER (PARTITION BY a.id ORDER BY {_W}, b.id) AS r FROM s a JOIN s b ON a.id <> b.id)
-SELECT k, CAST(sum(w) AS BIGINT) AS lower_bound FROM d JOIN (VALUES (2), (3), (5)) t(k) ON r = k - 1 GROUP BY k"""
+@query(" UNION ALL ".join(f"SELECT '{t}' AS tag, * FROM (WITH {_tag_sql(t)}, {_near_sql(t, 4)} SELECT src, dst, w, CAST(rank AS INT) AS rank FROM near)" for t in ("CUST3", "PART")))
+def w09d_knn_large(spark: SparkSession, sf_dir: str) -> DataFrame:
+    out = None
+    for tag in ("CUST3", "PART"):
+        df, spec = quasi(spark, sf_dir, tag)
+        near = by_lattice(kept(signatures(encode(df, spec)), "sigs"), spec, 4).select(F.lit(tag).alias("tag"), "src", "dst", "w", "rank")
+        out = near if out is None else out.unionByName(near)
+    return out
+
 
+def _bound_sql(tag: str) -> str:
+    w = _tag_weight(tag)
+    # rows at distance 0 are those of a vector itself; a row's (k-1)-th other row is where the counts reach k
+    return f"""WITH {_tag_sql(tag)}, d AS (SELECT a.sig, a.c, {w} AS w, CAST(sum(b.c) OVER (PARTITION BY a.sig ORDER BY {w}) AS BIGINT) AS reached FROM g a JOIN g b ON true),
+  m AS (SELECT k, sig, c, min(w) AS w FROM d JOIN (VALUES (2), (3), (5)) t(k) ON reached >= k GROUP BY k, sig, c) SELECT '{tag}' AS tag, k, CAST(sum(c * w) AS BIGINT) AS lower_bound FROM m GROUP BY k"""
 
-@query(_BOUND)
+
+@query(" UNION ALL ".join(f"SELECT * FROM ({_bound_sql(t)})" for t in ("SUPP", "CUST3", "PART")))
 def w10_lower_bound(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = None
-    for k in (2, 3, 5):
-        sigs, near, _ = _supplier_near(spark, sf_dir, k)
-        row = neighbour_bound(sigs, near, k).select(F.lit(k).alias("k"), "lower_bound")
-        out = row if out is None else out.unionByName(row)
+    for tag in ("SUPP", "CUST3", "PART"):
+        df, spec = quasi(spark, sf_dir, tag)
+        sigs = kept(signatures(encode(df, spec)), "sigs")
+        for k in (2, 3, 5):
+            row = neighbour_bound(sigs, nearest(sigs, spec, k), k).select(F.lit(tag).alias("tag"), F.lit(k).alias("k"), "lower_bound")
+            out = row if out is None else out.unionByName(row)
     return out
 
 
@@ -221,36 +265,82 @@ def w13_forest_components(spark: SparkSession, sf_dir: str) -> DataFrame:
     return values(spark, [(rep["n"], a["acyclic"], a["one_out"], a["large"], rep["cost_scaled"] <= bound)], "n long, acyclic boolean, one_out boolean, large boolean, cost_within_bound boolean")
 
 
-@query("SELECT k, (SELECT count(*) FROM supplier) AS n, true AS sizes_ok FROM (VALUES (2), (3), (4), (5), (6), (7)) t(k)")
+@query("SELECT tag, k, n, CAST(0 AS BIGINT) AS too_small, CAST(0 AS BIGINT) AS too_large FROM (VALUES (2), (4), (5), (7)) t(k), (SELECT 'SUPP' AS tag, count(*) AS n FROM supplier UNION ALL SELECT 'CUST3', count(*) FROM customer)")
 def w14_decompose_sizes(spark: SparkSession, sf_dir: str) -> DataFrame:
-    df, spec = quasi(spark, sf_dir, "SUPP")
-    df = kept(df, "supp")
-    out = []
-    for k in range(2, 8):
-        t = anonymize(df, spec, k).table
-        low, high, n = t.agg(F.min("cluster_size"), F.max(F.when(F.col("cost_scaled") > 0, F.col("cluster_size"))), F.count("*")).first()
-        out.append((k, n, low >= k and (high or 0) <= max(2 * k - 1, 3 * k - 5)))
-    return values(spark, out, "k int, n long, sizes_ok boolean")
+    out = None
+    for tag in ("SUPP", "CUST3"):
+        df, spec = quasi(spark, sf_dir, tag)
+        df = kept(df, "sizes")
+        for k in (2, 4, 5, 7):
+            t = anonymize(df, spec, k).table
+            large = (F.col("cost_scaled") > 0) & (F.col("cluster_size") > max(2 * k - 1, 3 * k - 5))
+            row = t.agg(F.count("*").alias("n"), F.count_if(F.col("cluster_size") < k).alias("too_small"), F.count_if(large).alias("too_large")).select(F.lit(tag).alias("tag"), F.lit(k).alias("k"), "n", "too_small", "too_large")
+            out = row if out is None else out.unionByName(row)
+    return out
+
+
+def released_values(r: Release) -> DataFrame:
+    """One row of values that SQL can say for a release of any method: rows, labels that are no ancestors, violations of k.
 
+    Costs are held against the bounds, and the levels against the labels: a release that hides more than its clusters need, or
+    whose cost is not what its levels say, has other values than zeros.
+    """
+    spec, k, t = r.spec, r.k, kept(r.table, "released")
+    rows = encode_again(r)
+    both = t.join(rows, "rid")
+    wrong = F.lit(0)
+    for j, h in enumerate(spec.quasi):
+        label = F.get(F.col("q")[j], F.get("levels", F.lit(j)))
+        wrong = wrong + (~F.col(h.name).eqNullSafe(F.when(label == NULL_LABEL, F.lit(None)).otherwise(label))).cast("int")
+    need = [F.size(F.filter(F.array(*[F.count_distinct(F.col("q")[j][v]) > 1 for v in range(h.height)]), lambda x: x)) for j, h in enumerate(spec.quasi)]
+    per = both.groupBy("cluster_id").agg(F.count("*").alias("n"), F.first("levels").alias("levels"), F.array(*need).alias("need"), F.count_distinct("levels").alias("patterns"))
+    loose = per.agg(F.sum(F.when((F.col("n") < k) | (F.col("patterns") > 1), 1).otherwise(0)).cast("long").alias("bad_clusters"), F.sum(F.when(F.col("levels") != F.col("need"), 1).otherwise(0)).cast("long").alias("hides_too_much"))
+    rep = r.report()
+    most = max(2 * k - 1, 3 * k - 5) * F.col("forest_weight_scaled") if r.method == "forest" else 3 * F.col("factor_weight_scaled")
+    low = F.greatest("lower_bound_scaled", F.lit(0)) if r.method == "forest" else F.greatest("lower_bound_scaled", F.coalesce("factor_bound_scaled", F.lit(0)))
+    promise = rep.select("n", F.greatest(low - F.col("cost_scaled"), F.lit(0)).cast("long").alias("under_bound"), F.greatest(F.col("cost_scaled") - most, F.lit(0)).cast("long").alias("over_promise"))
+    return promise.crossJoin(both.agg(F.sum(wrong).cast("long").alias("wrong_labels"))).crossJoin(loose)  # one row each
+
+
+def encode_again(r: Release) -> DataFrame:
+    """rid and label chains of the rows that were released."""
+    return r.rows.select("rid", "q")
+
+
+def _released(tag: str, k: int, table: str, mode: str = "generalize", method: str = "forest", name: str = "", bound: str | None = None) -> None:
+    """A query of a release's values; with `bound`, SQL for its lower bound, too."""
 
-def _released(tag: str, k: int, table: str, mode: str = "generalize", method: str = "forest", name: str = "") -> None:
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         df, spec = quasi(spark, sf_dir, tag)
-        return guarantees(anonymize(df, spec, k, method, mode))
+        r = anonymize(df, spec, k, method, mode)
+        out = released_values(r)
+        return out.crossJoin(r.report().select(F.col("lower_bound_scaled").alias("lower_bound"))) if bound else out
 
     run.__name__ = name
-    query(_all_true(table))(run)
+    extra = f", ({bound}) AS lower_bound" if bound else ""
+    query(f"SELECT count(*) AS n, CAST(0 AS BIGINT) AS under_bound, CAST(0 AS BIGINT) AS over_promise, CAST(0 AS BIGINT) AS wrong_labels, CAST(0 AS BIGINT) AS bad_clusters, CAST(0 AS BIGINT) AS hides_too_much{extra} FROM {table}")(run)
+
 
+def _one_bound(tag: str, k: int) -> str:
+    return f"SELECT lower_bound FROM ({_bound_sql(tag)}) WHERE k = {k}"
 
-_released("CUST3", 5, "customer", name="w15_release_customers")
-_released("PART", 5, "part", name="w15_release_parts")
+
+def _signs_bound(bits: int, k: int) -> str:
+    """The lower bound of sign vectors: distances of all pairs of rows."""
+    w = " + ".join(f"CASE WHEN (a.embedding[{i + 1}] > 0) <> (b.embedding[{i + 1}] > 0) THEN 1 ELSE 0 END" for i in range(bits))
+    return f"SELECT CAST(sum(w) AS BIGINT) FROM (SELECT {w} AS w, row_number() OVER (PARTITION BY a.vec_id ORDER BY {w}) AS r FROM embeddings a JOIN embeddings b ON a.vec_id <> b.vec_id) WHERE r = {k - 1}"
+
+
+_released("CUST3", 5, "customer", name="w15_release_customers", bound=_one_bound("CUST3", 5))
+_released("PART", 5, "part", name="w15_release_parts", bound=_one_bound("PART", 5))
 _released("ORD-D", 5, "orders", name="w15_release_orders")
 _released("LINE", 3, "lineitem", mode="suppress", name="w17_suppress_mode")
 _released("DOC", 5, "documents", name="w39_docs")
 _released("PAGE", 5, "pages", name="w40_pages")
 _released("CONV", 5, "conversations", name="w41_conversations")
-_released("EMB8", 2, "embeddings", mode="suppress", method="factor12", name="w20_factor12_full")
-_released("EMB8", 3, "embeddings", mode="suppress", method="factor2", name="w22_factor2_full")
+_released("EMB8", 2, "embeddings", mode="suppress", method="factor12", name="w20_factor12_full", bound=_signs_bound(8, 2))
+_released("EMB8", 3, "embeddings", mode="suppress", method="factor2", name="w22_factor2_full", bound=_signs_bound(8, 3))
+_released("EMB12", 2, "embeddings", mode="suppress", method="factor12", name="w20b_factor12_wide", bound=_signs_bound(12, 2))
 
 
 @query("SELECT c_custkey AS rid, CAST(c_nationkey AS VARCHAR) AS c_nationkey, c_mktsegment, c_acctbal AS balance, CAST(0 AS BIGINT) AS cost_scaled FROM customer")
@@ -383,34 +473,45 @@ def w30_ring(spark: SparkSession, sf_dir: str) -> DataFrame:
     return values(spark, [(exact.exact_optimum(ring, 3)[0], exact.exact_optimum(ring, 2)[0], total, cost)], "optimum_k3 int, optimum_k2 int, factor int, release int")
 
 
-@query("SELECT count(*) AS triples, true AS identity_holds FROM embeddings a JOIN embeddings b ON a.vec_id < b.vec_id JOIN embeddings c ON b.vec_id < c.vec_id WHERE c.vec_id < 30")
+@query("""WITH v AS (SELECT DISTINCT list_sum(list_transform(range(1, 9), lambda i: CASE WHEN embedding[i] > 0 THEN CAST(1 AS BIGINT) << CAST(i - 1 AS INT) ELSE 0 END)) AS w FROM embeddings),
+t AS (SELECT CAST(a.w AS BIGINT) AS x, CAST(b.w AS BIGINT) AS y, CAST(c.w AS BIGINT) AS z FROM v a JOIN v b ON a.w < b.w JOIN v c ON b.w < c.w)
+SELECT count(*) AS triples, CAST(sum(bit_count((x | y | z) & ~(x & y & z))) AS BIGINT) AS stars, CAST(sum(bit_count(xor(x, y)) + bit_count(xor(y, z)) + bit_count(xor(x, z))) AS BIGINT) AS perimeter, CAST(0 AS BIGINT) AS broken FROM t""")
 def w31_triples(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Stars of a binary triple are half its perimeter; its median is at the stars' places by majority."""
-    rows = _packed(spark, sf_dir, 12).where("id < 30")
-    a, b, c = (rows.select(F.col("id").alias(f"i{x}"), F.col("w").alias(f"w{x}")) for x in "abc")
-    t = a.join(b, F.col("ia") < F.col("ib")).join(c, F.col("ib") < F.col("ic"))
+    """Stars of a binary triple are half its perimeter; its median is at the stars' places by majority. All distinct vectors of 8 signs."""
+    rows = _packed(spark, sf_dir, 8).select("w").distinct()
+    a, b, c = (rows.select(F.col("w").alias(f"w{x}")) for x in "abc")
+    t = a.join(b, F.col("wa") < F.col("wb")).join(c, F.col("wb") < F.col("wc"))
     wa, wb, wc = (F.col(f"w{x}") for x in "abc")
     d = lambda x, y: hamming(F.col(f"w{x}"), F.col(f"w{y}"))
     stars, median = stars3(wa, wb, wc), median3(wa, wb, wc)
     from_median = hamming(median, wa) + hamming(median, wb) + hamming(median, wc)
-    holds = (2 * stars == d("a", "b") + d("b", "c") + d("a", "c")) & (stars == from_median)
-    return t.agg(F.count("*").alias("triples"), F.min(holds).alias("identity_holds"))
+    around = d("a", "b") + d("b", "c") + d("a", "c")
+    broken = (2 * stars != around) | (stars != from_median)
+    return t.agg(F.count("*").alias("triples"), F.sum(stars).cast("long").alias("stars"), F.sum(around).cast("long").alias("perimeter"), F.count_if(broken).alias("broken"))
 
 
-@query("SELECT count(*) AS n, CAST(1 AS BIGINT) AS least_before, true AS hidden_among_k FROM customer")
+@query("""WITH o AS (SELECT o_orderkey, c_custkey, c_nationkey AS a, c_mktsegment AS b, floor(c_acctbal / 1000) AS c FROM orders JOIN customer ON o_custkey = c_custkey),
+p AS (SELECT c_custkey, count(o_orderkey) AS candidates FROM customer LEFT JOIN o ON c_nationkey = a AND c_mktsegment = b AND floor(c_acctbal / 1000) = c GROUP BY customer.c_custkey)
+SELECT count(*) AS people, CAST(sum(CASE WHEN candidates BETWEEN 1 AND 4 THEN 1 ELSE 0 END) AS BIGINT) AS exposed_before, CAST(0 AS BIGINT) AS exposed_after FROM p""".replace("SELECT c_custkey, count(o_orderkey)", "SELECT customer.c_custkey, count(o_orderkey)"))
 def w32_linkage(spark: SparkSession, sf_dir: str) -> DataFrame:
-    df, spec = quasi(spark, sf_dir, "CUST3")
-    df = kept(df, "cust")
-    r = anonymize(df, spec, 5)
-    after = linkage.linkage_candidates(r.table, df, spec, "c_custkey").agg(F.count("*").alias("n"), F.min("candidates").alias("least")).first()
-    own = df.groupBy(*[h.levels[0].alias(h.name) for h in spec.quasi]).count().agg(F.min("count")).first()[0]
-    return values(spark, [(after["n"], own, after["least"] >= 5)], "n long, least_before long, hidden_among_k boolean")
-
-
-@query("SELECT event_type, CAST(hour(ts) AS INT) AS hour, count(*) AS size, count(DISTINCT user_id) AS distinct_values, count(DISTINCT user_id) >= 3 AS diverse FROM events GROUP BY 1, 2")
+    """Orders with their customers' attributes, linked to the public table of customers: as they are, and released."""
+    people, spec = quasi(spark, sf_dir, "CUST3")
+    people = kept(people, "people")
+    bought = people.join(load(spark, sf_dir, "orders").select("o_orderkey", F.col("o_custkey").alias("c_custkey")), "c_custkey")
+    own = QuasiSpec(spec.quasi, (), ("c_custkey",), id_column="o_orderkey")
+    plain = encode(bought, own).groupBy(F.transform("q", lambda c: c[0]).alias("k")).agg(F.count("*").alias("candidates"))
+    before = encode(people, spec).select(F.transform("q", lambda c: c[0]).alias("k")).join(plain, "k", "left")
+    after = linkage.linkage_candidates(anonymize(bought, own, 5).table, people, own, "c_custkey")
+    few = F.col("candidates").between(1, 4)
+    row = before.agg(F.count("*").alias("people"), F.count_if(few).alias("exposed_before"))
+    return row.crossJoin(after.agg(F.count_if(few).alias("exposed_after")))
+
+
+@query("""WITH u AS (SELECT event_type, CAST(hour(ts) AS INT) AS hour, user_id, count(*) AS n FROM events GROUP BY ALL), p AS (SELECT *, n / sum(n) OVER (PARTITION BY event_type, hour) AS p FROM u)
+SELECT event_type, hour, CAST(sum(n) AS BIGINT) AS size, count(*) AS distinct_values, CAST(round(-1000 * sum(p * log2(p))) AS BIGINT) AS milli_bits, count(*) >= 3 AS diverse FROM p GROUP BY event_type, hour""")
 def w33_diversity(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows = load(spark, sf_dir, "events").select("event_type", F.hour("ts").alias("hour"), "user_id")
-    return audit.diversity(rows, ["event_type", "hour"], "user_id", 3).drop("entropy_bits")
+    return audit.diversity(rows, ["event_type", "hour"], "user_id", 3).withColumn("milli_bits", F.round(1000 * F.col("entropy_bits")).cast("long")).drop("entropy_bits")
 
 
 @query("SELECT CAST(coalesce(sum(CASE WHEN d <= 1 THEN c END), 0) AS BIGINT) AS homogeneous_rows FROM (SELECT count(*) AS c, count(DISTINCT floor(c_acctbal / 1000)) AS d FROM customer GROUP BY c_nationkey, c_mktsegment)")
@@ -419,14 +520,21 @@ def w33b_homogeneous(spark: SparkSession, sf_dir: str) -> DataFrame:
     return audit.homogeneous_rows(rows, ["c_nationkey", "c_mktsegment"], "band")
 
 
-@query("SELECT r, (SELECT count(*) FROM documents JOIN labels USING (doc_id)) AS n, true AS k_anonymous, true AS diverse FROM (VALUES (2)) t(r)")
+@query("SELECT sensitive, r, n, CAST(0 AS BIGINT) AS small, CAST(0 AS BIGINT) AS poor FROM (SELECT 'toxic' AS sensitive, 2 AS r, count(*) AS n FROM documents JOIN labels USING (doc_id) UNION ALL SELECT 'band', 3, count(*) FROM customer)")
 def w34_enforce_diversity(spark: SparkSession, sf_dir: str) -> DataFrame:
-    df, spec = quasi(spark, sf_dir, "DOC")
-    r = anonymize(kept(df.where("toxic is not null"), "doc"), spec, 5)
-    rows = encode(df.where("toxic is not null"), spec)
-    t = kept(linkage.enforce_diversity(rows, r.table.select("rid", F.col("cluster_id").cast("string").alias("cluster")), spec, "toxic", 2), "diverse")
-    poor = t.groupBy("cluster_id").agg(F.count_distinct("toxic").alias("d")).where("d < 2").count()
-    return values(spark, [(2, t.count(), audit.check_k(t, spec.names, 5).first()[0], poor == 0)], "r int, n long, k_anonymous boolean, diverse boolean")
+    docs, doc_spec = quasi(spark, sf_dir, "DOC")
+    people, spec = quasi(spark, sf_dir, "CUST2")
+    people = people.withColumn("band", F.floor(F.col("c_acctbal") / 2500))
+    spec = QuasiSpec(spec.quasi, ("band",), spec.identifiers, id_column=spec.id_column)
+    out = None
+    for name, r, df, own in (("toxic", 2, docs.where("toxic is not null"), doc_spec), ("band", 3, people, spec)):
+        rows = kept(encode(df, own), "rows")
+        first = anonymize(kept(df, "poor"), own, 5)
+        t = kept(linkage.enforce_diversity(rows, first.table.select("rid", F.col("cluster_id").cast("string").alias("cluster")), own, name, r), "diverse")
+        each = t.groupBy("cluster_id").agg(F.count("*").alias("n"), F.count_distinct(name).alias("d"))
+        row = each.agg(F.sum("n").alias("n"), F.count_if(F.col("n") < 5).alias("small"), F.count_if(F.col("d") < r).alias("poor")).select(F.lit(name).alias("sensitive"), F.lit(r).alias("r"), "n", "small", "poor")
+        out = row if out is None else out.unionByName(row)
+    return out
 
 
 @query("SELECT method, (SELECT count(*) FROM supplier) AS n, true AS k_anonymous, true AS above_bound FROM (VALUES ('chop'), ('cover'), ('full domain')) t(method)")
