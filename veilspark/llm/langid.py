@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import PieceCache, worker_cache
+from .common import PieceCache, drop_worker_cache, rows_of, worker_cache
 
 LONGEST = 12
 #: Documents for each language that training reads at most, those with the smallest hashes of their ids.
@@ -150,9 +150,10 @@ _TALLY = pa.schema([("lang", pa.string()), ("word", pa.string()), ("n", pa.int64
 
 def _tally(longest_word: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        drop_worker_cache()
+        for langs, texts in rows_of(batches, "lang", "text", size=64):
             found: Counter[tuple[str, str]] = Counter()
-            for lang, text in zip(batch.column("lang").to_pylist(), batch.column("text").to_pylist(), strict=True):
+            for lang, text in zip(langs, texts, strict=True):
                 found.update((lang, w) for w in words_in(text) if len(w.encode("utf-8", "surrogatepass")) < longest_word)
             rows = [(lang, w, n) for (lang, w), n in found.items()]
             yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*rows, strict=True) if rows else ([], [], []), _TALLY, strict=True)], schema=_TALLY)
@@ -199,7 +200,7 @@ def train(labelled: DataFrame, vocabulary: str, documents: int = TRAIN_DOCUMENTS
 
 
 class Scorer:
-    def __init__(self, model: LanguageModel, most: int = 400_000):
+    def __init__(self, model: LanguageModel, most: int = 200_000):
         self.model, self.index = model, PieceIndex(model.vocabulary)
         self.known = PieceCache(most)
 
@@ -230,8 +231,8 @@ def label_column(spark: SparkSession, model: LanguageModel, text: Column) -> Col
         names = own.model.languages
         for column in columns:
             lang, score = [], []
-            for at in range(0, len(column), 1024):
-                texts = column.slice(at, 1024).to_pylist()
+            for at in range(0, len(column), 256):
+                texts = column.slice(at, 256).to_pylist()
                 lettered = [bool(t) and any(map(str.isalpha, t)) for t in texts]
                 logs = own.scores([t for t, ok in zip(texts, lettered, strict=True) if ok])
                 best = logs.argmax(1)
