@@ -288,83 +288,78 @@ def _verified(pairs: DataFrame, texts: DataFrame, threshold: float) -> DataFrame
     return both.select("a", "b", alike.alias("similarity")).where(F.col("similarity") >= threshold - 1e-6)
 
 
-_TILE = ("band", "i", "j")
+def _crossing(split: DataFrame, texts: DataFrame, bands: int, threshold: float) -> DataFrame:
+    """a, b: links that join all components which any pair of a bucket's texts joins, as many as texts of a tile at most.
 
-
-def _agreeing(split: DataFrame, texts: DataFrame, bands: int) -> DataFrame:
-    """band, i, j, a, b: all pairs of a bucket that are of different components and whose samples agree, each in one bucket only.
-
-    `split` has doc_id, band and comp of the buckets with several components. A bucket is dealt to blocks by hashes; tile i, j has two.
+    `split` has doc_id, band and comp of the buckets with several components. A bucket is dealt to blocks by hashes; tile i, j has
+    two of them. All its pairs of different components are compared by samples; those that agree are verified there and then,
+    but for pairs that links found before them have joined: so no list of pairs leaves a tile.
     """
-    light = texts.select("doc_id", "samples", "bands")
     sized = split.join(texts.select("doc_id", F.octet_length("elements").alias("bytes")), "doc_id")
     sized = sized.groupBy("band").agg(F.count("*").alias("n"), F.sum("bytes").alias("bytes")).where("n > 2")  # the first round tried both of two
     blocks = F.ceil(F.greatest(F.col("n") / TILE_TEXTS, F.col("bytes") / TILE_BYTES)).cast("int").alias("blocks")
     dealt = split.join(sized.select("band", blocks), "band").select("doc_id", "band", "comp", F.pmod(F.xxhash64("doc_id"), F.col("blocks")).cast("int").alias("own"), F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("other"))
-    rows = dealt.join(light, "doc_id").select("band", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "own", "doc_id", "comp", "samples", (F.array_position("bands", F.col("band")) - 1).cast("int").alias("number"))
-    kind = pa.schema([("band", pa.int64()), ("i", pa.int32()), ("j", pa.int32()), ("a", pa.int64()), ("b", pa.int64())])
+    full = texts.select("doc_id", "samples", "bands", "elements", "weights", "weight")
+    rows = dealt.join(full, "doc_id").select("band", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "own", "doc_id", "comp", "samples", (F.array_position("bands", F.col("band")) - 1).cast("int").alias("number"), "elements", "weights", "weight")
+    kind = pa.schema([("a", pa.int64()), ("b", pa.int64()), ("similarity", pa.float64())])
 
     def compare(key: tuple, table: pa.Table) -> pa.Table:
-        drop_worker_cache()
+        if table.num_rows >= TILE_TEXTS:
+            drop_worker_cache()  # not for each of many small tiles: it takes longer than they do
         i, j = key[1].as_py(), key[2].as_py()
-        own, ids, comp, number = (table.column(c).to_numpy() for c in ("own", "doc_id", "comp", "number"))
+        own, ids, comp, number, total = (table.column(c).to_numpy() for c in ("own", "doc_id", "comp", "number", "weight"))
         drawn = table.column("samples").combine_chunks().flatten().to_numpy().reshape(len(ids), -1)
         left, right = np.nonzero(own == i)[0], np.nonzero(own == j)[0]
-        agree = np.zeros((left.size, right.size), np.int32)
+        agree = np.zeros((left.size, right.size), np.int16)
         for c in range(drawn.shape[1]):
             agree += drawn[left, c][:, None] == drawn[right, c]
         good = (agree >= drawn.shape[1] * LEAST_AGREEMENT) & (comp[left][:, None] != comp[right])
         if i == j:
             good = np.triu(good)
         x, y = np.nonzero(good)
-        x, y = left[x], right[y]
-        out: list[tuple[np.ndarray, np.ndarray]] = []
+        if not x.size:
+            return kind.empty_table()
+        closest = np.argsort(-agree[x, y], kind="stable")  # likely links first: they spare others
+        x, y = left[x[closest]], right[y[closest]]
+        keep = []
         for s in range(0, x.size, 1 << 16):
-            a, b = x[s : s + (1 << 16)], y[s : s + (1 << 16)]
-            same = (drawn[a] == drawn[b]).reshape(a.size, bands, -1).all(2)
-            here = same.argmax(1) == number[a]  # the first band that they share names them
-            out.append((a[here], b[here]))
-        a, b = (np.concatenate(c) for c in zip(*out, strict=True)) if out else (x, y)
-        a, b = np.minimum(ids[a], ids[b]), np.maximum(ids[a], ids[b])
-        tile = [np.full(a.size, k.as_py(), t) for k, t in zip(key, (np.int64, np.int32, np.int32), strict=True)]
-        return pa.Table.from_arrays([pa.array(c) for c in (*tile, a, b)], schema=kind)
-
-    return rows.groupBy(*_TILE).applyInArrow(compare, "band long, i int, j int, a long, b long")
-
-
-def _verified_in_tiles(pairs: DataFrame, texts: DataFrame, threshold: float) -> DataFrame:
-    """`_verified` for pairs that are dense in their tiles: a tile gets each of its texts once."""
-    needed = pairs.select(*[F.col(c).alias(f"at_{c}") for c in _TILE], F.explode(F.array("a", "b")).alias("doc_id")).distinct()
-    full = needed.join(texts.select("doc_id", "elements", "weights", "weight"), "doc_id")
-    kind = pa.schema([("a", pa.int64()), ("b", pa.int64()), ("similarity", pa.float64())])
+            same = (drawn[x[s : s + (1 << 16)]] == drawn[y[s : s + (1 << 16)]]).reshape(-1, bands, drawn.shape[1] // bands).all(2)
+            keep.append(same.argmax(1) == number[x[s : s + (1 << 16)]])  # the first band that they share names them
+        keep = np.concatenate(keep)
+        x, y = x[keep], y[keep]
+        needed = np.unique(np.concatenate([x, y]))
+        elements, weights = table.column("elements"), table.column("weights")
+        words = [unpack_words(elements[k].as_py(), WIDTH + 1) for k in needed.tolist()]
+        amounts = [np.frombuffer(weights[k].as_py(), np.float32) for k in needed.tolist()]
+        known, place = np.unique(np.concatenate(words) if words else np.zeros(0, np.uint64), return_inverse=True)
+        places = np.split(place, np.cumsum([w.size for w in words])[:-1]) if words else []
+        x, y = np.searchsorted(needed, x).tolist(), np.searchsorted(needed, y).tolist()
+        total, ids, comp = total[needed], ids[needed], comp[needed].tolist()
+        root: dict[int, int] = {}
+
+        def find(c: int) -> int:
+            while c in root:
+                c = root[c]
+            return c
 
-    def verify(key: tuple, pairs: pa.Table, rows: pa.Table) -> pa.Table:
-        drop_worker_cache()
-        if not pairs.num_rows:
-            return kind.empty_table()
-        ids, total = rows.column("doc_id").to_numpy(), rows.column("weight").to_numpy()
-        words = [unpack_words(x, WIDTH + 1) for x in rows.column("elements").to_pylist()]
-        weights = [np.frombuffer(x, np.float32) for x in rows.column("weights").to_pylist()]
-        known, place = np.unique(np.concatenate(words), return_inverse=True)
-        places = np.split(place, np.cumsum([w.size for w in words])[:-1])
-        by_id = np.argsort(ids)
-        a, b = (by_id[np.searchsorted(ids, pairs.column(c).to_numpy(), sorter=by_id)] for c in ("a", "b"))
-        order = np.argsort(a, kind="stable")
-        a, b = a[order], b[order]
-        alike = np.empty(a.size)
+        out = []
         row, at = np.zeros(known.size, np.float32), -1
-        for n, (x, y) in enumerate(zip(a.tolist(), b.tolist(), strict=True)):
-            if x != at:
+        for p, q in zip(x, y, strict=True):
+            u, v = find(comp[p]), find(comp[q])
+            if u == v:
+                continue
+            if p != at:
                 if at >= 0:
                     row[places[at]] = 0
-                row[places[x]], at = weights[x], x
-            both = float(np.minimum(row[places[y]], weights[y]).sum(dtype=np.float64))
-            alike[n] = both / (total[x] + total[y] - both)
-        good = alike >= threshold - 1e-6
-        x, y = ids[a[good]], ids[b[good]]
-        return pa.Table.from_arrays([pa.array(c) for c in (np.minimum(x, y), np.maximum(x, y), alike[good])], schema=kind)
+                row[places[p]], at = amounts[p], p
+            both = float(np.minimum(row[places[q]], amounts[q]).sum(dtype=np.float64))
+            alike = both / (total[p] + total[q] - both)
+            if alike >= threshold - 1e-6:
+                root[max(u, v)] = min(u, v)
+                out.append((int(min(ids[p], ids[q])), int(max(ids[p], ids[q])), float(alike)))
+        return pa.Table.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*out, strict=True) if out else ([], [], []), kind, strict=True)], schema=kind)
 
-    return pairs.groupBy(*_TILE).cogroup(full.groupBy(*[f"at_{c}" for c in _TILE])).applyInArrow(verify, "a long, b long, similarity double")
+    return rows.groupBy("band", "i", "j").applyInArrow(compare, "a long, b long, similarity double")
 
 
 def near_duplicates(docs: DataFrame, threshold: float = THRESHOLD, bands: int = BANDS, rows: int = ROWS, rounds: int = ROUNDS, chunk_bytes: int = CHUNK_BYTES) -> DataFrame:
@@ -425,8 +420,7 @@ def near_duplicates(docs: DataFrame, threshold: float = THRESHOLD, bands: int =
         comp = join_up()
     split = keep(label(), "labelled")
     several = split.groupBy("band").agg(F.min("comp").alias("low"), F.max("comp").alias("high")).where("low < high").select("band")
-    left = _agreeing(split.join(several, "band", "left_semi"), texts, bands).join(tried, ["a", "b"], "left_anti")
-    new = keep(_verified_in_tiles(keep(left.select(*_TILE, "a", "b"), "pairs"), texts, threshold), "links")
+    new = keep(_crossing(split.join(several, "band", "left_semi"), texts, bands, threshold), "links")
     if not new.isEmpty():
         links = links.unionByName(new)
         comp = join_up()
