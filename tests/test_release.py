@@ -1,7 +1,9 @@
 """Releases of tables: guarantees, methods against each other, edge cases."""
 
 import random
+from itertools import combinations
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
@@ -125,6 +127,35 @@ def test_baselines_hold(spark):
     assert "s_name" not in baselines.drop_identifiers(df, spec).columns
 
 
+def _plain_cover(w, k):
+    """The same greedy cover with every ball priced anew at every step."""
+    n, balls = len(w), []
+    for i in range(n):
+        order = sorted(range(n), key=lambda j: (w[i][j], j != i, j))
+        balls += [(max(w[a][b] for a, b in combinations(order[:s], 2)), order[:s]) for s in range(k, min(2 * k - 1, n) + 1)]
+    free, out = set(range(n)), []
+    while free:
+        prices = [((d * len(b) + 1e-9) / len(free.intersection(b)), x) for x, (d, b) in enumerate(balls) if free.intersection(b)]
+        out.append([i for i in balls[min(prices)[1]][1] if i in free])
+        free.difference_update(out[-1])
+    return out
+
+
+def test_greedy_cover_takes_the_cheapest_ball():
+    r = random.Random(5)
+    for _ in range(40):
+        n, k = r.randint(3, 25), r.choice([2, 3])
+        v = np.array([[r.randint(0, 2) for _ in range(3)] for _ in range(n)])
+        w = (v[:, None] != v).sum(2).astype(np.int32)
+        assert baselines.cover_by_balls(w, k) == _plain_cover(w.tolist(), k)
+
+
+def test_greedy_cover_of_many_equal_rows(spark):
+    rows = spark.createDataFrame([(i, "a") for i in range(20)], "id long, x string")
+    t = baselines.greedy_cover(rows, QuasiSpec((Hierarchy.suppress("x"),), id_column="id"), 3)
+    assert t.count() == 20 and t.agg(F.sum("cost_scaled")).first()[0] == 0
+
+
 def test_linkage_hides_among_k(spark):
     df, spec = quasi(spark, SF, "CUST3")
     t = anonymize(df, spec, 4).table

@@ -2,8 +2,10 @@
 
 from __future__ import annotations
 
+from heapq import heapify, heappop, heappush
 from itertools import combinations, product
 
+import numpy as np
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -15,7 +17,7 @@ from .factors import chain_weight
 from .recode import cluster_levels, recode, release
 
 #: Rows that the greedy cover and the matching of pairs hold in memory.
-MOST_COVER_ROWS, MOST_PAIR_ROWS = 400, 14
+MOST_COVER_ROWS, MOST_PAIR_ROWS = 5_000, 14
 
 
 def suppress_all(df: DataFrame, spec: QuasiSpec) -> DataFrame:
@@ -72,6 +74,48 @@ def _small(rows: DataFrame, most: int) -> list[tuple[int, list[list[str]]]]:
     return found
 
 
+def _all_weights(chains: list, steps: tuple[int, ...]) -> np.ndarray:
+    """The weight of every two rows, from their label chains."""
+    w = np.zeros((len(chains), len(chains)), np.int32)
+    for j, step in enumerate(steps):
+        for level in range(len(chains[0][j])):
+            code: dict = {}
+            labels = np.array([code.setdefault(c[j][level], len(code)) for c in chains])
+            w += step * (labels[:, None] != labels).astype(np.int32)
+    return w
+
+
+def cover_by_balls(w: np.ndarray, k: int) -> list[list[int]]:
+    """Parts of a greedy cover: again and again the ball with the least price for each row that it covers first.
+
+    A ball has a row and the k-1 to 2k-2 nearest others (ties: smaller places), and costs its size times its diameter. Prices
+    for a row only rise while rows get covered, so the cheapest ball of a heap is priced anew and stands if its price still does.
+    """
+    n = len(w)
+    balls: list[list[int]] = []
+    costs: list[float] = []
+    for i in range(n):
+        far = w[i].copy()
+        far[i] = -1  # first in its own ball, however many rows are equal to it
+        order = np.argsort(far, kind="stable")[: 2 * k - 1]
+        inner = w[np.ix_(order, order)]
+        for size in range(k, len(order) + 1):
+            balls.append(order[:size].tolist())
+            costs.append(int(inner[:size, :size].max()) * size + 1e-9)
+    heap = [(c / len(b), x) for x, (c, b) in enumerate(zip(costs, balls, strict=True))]
+    heapify(heap)
+    free, chosen = set(range(n)), []
+    while free:
+        price, x = heappop(heap)
+        part = [i for i in balls[x] if i in free]
+        if part and costs[x] / len(part) == price:
+            free.difference_update(part)
+            chosen.append(part)
+        elif part:
+            heappush(heap, (costs[x] / len(part), x))
+    return chosen
+
+
 def greedy_cover(df: DataFrame, spec: QuasiSpec, k: int) -> DataFrame:
     """Greedy cover by balls of k to 2k-1 rows, each priced by size times diameter; rows covered twice stay in the first ball.
 
@@ -79,30 +123,17 @@ def greedy_cover(df: DataFrame, spec: QuasiSpec, k: int) -> DataFrame:
     """
     rows = kept(encode(df, spec), "cover")
     small = _small(rows, MOST_COVER_ROWS)
-    n, steps = len(small), spec.steps
-    if n < k:
-        raise ValueError(f"{n} rows can't hide among {k}")
-    w = [[chain_weight(a[1], b[1], steps) for b in small] for a in small]
-    balls = []
-    for i in range(n):
-        order = sorted(range(n), key=lambda j: (w[i][j], j))
-        for size in range(k, min(2 * k - 1, n) + 1):
-            part = order[:size]
-            balls.append((max(w[a][b] for a, b in combinations(part, 2)), part))
-    free, chosen = set(range(n)), []
-    while free:
-        price = lambda b: ((b[0] * len(b[1]) + 1e-9) / len(free.intersection(b[1])) if free.intersection(b[1]) else float("inf"))  # noqa: E731,B023
-        best = min(range(len(balls)), key=lambda x: (price(balls[x]), x))
-        part = [i for i in balls[best][1] if i in free]
-        free.difference_update(part)
-        chosen.append(part)
+    if len(small) < k:
+        raise ValueError(f"{len(small)} rows can't hide among {k}")
+    w = _all_weights([q for _, q in small], spec.steps)
+    chosen = cover_by_balls(w, k)
     full = [p for p in chosen if len(p) >= k]
     loose = [i for p in chosen if len(p) < k for i in p]
     while not full or (loose and len(loose) >= k):
         full.append(loose[:k])
         loose = loose[k:]
     for i in loose:
-        min(full, key=lambda p: (min(w[i][j] for j in p), p[0])).append(i)
+        min(full, key=lambda p: (w[i, p].min(), p[0])).append(i)
     pairs = [(small[i][0], str(c)) for c, p in enumerate(full) for i in p]
     return recode(rows, df.sparkSession.createDataFrame(pairs, "rid long, cluster string"), spec)
 
