@@ -31,7 +31,7 @@ def same_as_sql(spark, name, folder):
     return rows
 
 
-@pytest.mark.parametrize(("name", "balance"), [("w06_pair_weights", 1)])
+@pytest.mark.parametrize(("name", "balance"), [("w06_pair_weights", 1), ("w07_weighted_pairs", 2)])
 def test_pair_weights_follow_from_classes(spark, tmp_path, name, balance):
     given = pq.read_table(f"{SF}/supplier.parquet").to_pylist()
     rows = [r | {"s_suppkey": r["s_suppkey"] + 1000 * i} for r in given for i in range(40)]
