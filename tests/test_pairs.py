@@ -49,3 +49,13 @@ def test_pair_weights_follow_from_classes(spark, tmp_path, name, balance):
             if a["s_suppkey"] < b["s_suppkey"]:
                 x, y = sorted((own[a["s_suppkey"]], own[b["s_suppkey"]]))
                 assert w.get((x, y), 0) == sum(p for (p, u), (_, v) in zip(labels(a), labels(b), strict=True) if u != v)
+
+
+def test_hamming_search_meets_every_row(spark, tmp_path):
+    given = pq.read_table(f"{SF}/embeddings.parquet").to_pylist()[:101]
+    given[50]["embedding"] = [None, *given[50]["embedding"][1:]]
+    given[7]["embedding"] = None
+    pq.write_table(pa.Table.from_pylist(given, pq.read_schema(f"{SF}/embeddings.parquet")), tmp_path / "embeddings.parquet")
+    found = same_as_sql(spark, "w08_hamming", tmp_path)
+    ids = [r["vec_id"] for r in given]
+    assert sorted((r.a, r.b) for r in found) == sorted((a, b) for a in ids for b in ids if a % 50 == 0 and a != b)
