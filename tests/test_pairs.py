@@ -1,6 +1,8 @@
 """Operators on pairs: classes with their members in place of all pairs of rows, and searches."""
 
 import math
+import random
+from collections import Counter
 
 import duckdb
 import pyarrow as pa
@@ -8,6 +10,9 @@ import pyarrow.parquet as pq
 import pytest
 
 import __spark_entry__ as entry
+from veilspark.functions.hierarchy import Hierarchy
+from veilspark.operators import baselines
+from veilspark.schema import QuasiSpec
 
 from .conftest import SF
 
@@ -51,6 +56,25 @@ def test_pair_weights_follow_from_classes(spark, tmp_path, name, balance):
                 assert w.get((x, y), 0) == sum(p for (p, u), (_, v) in zip(labels(a), labels(b), strict=True) if u != v)
 
 
+def test_greedy_cover_of_more_rows_than_a_matrix_holds(spark):
+    r = random.Random(3)
+    rows = [(i, "ab"[i % 2], "x") for i in range(5200)] + [(6000 + i, str(r.randint(0, 30)), r.choice("xyz")) for i in range(150)]
+    df = spark.createDataFrame(rows, "id long, x string, y string")
+    t = baselines.greedy_cover(df, QuasiSpec((Hierarchy.suppress("x"), Hierarchy.suppress("y")), id_column="id"), 3).collect()
+    assert sorted(x.rid for x in t) == [i for i, *_ in rows]
+    by: dict = {}
+    for x in t:
+        by.setdefault(x.cluster_id, []).append(x)
+    values = {i: (x, y) for i, x, y in rows}
+    n = Counter(values.values())
+    for part in by.values():
+        assert len(part) >= 3 and {p.cluster_size for p in part} == {len(part)}
+        for p in part:
+            need = [len({values[q.rid][j] for q in part}) > 1 for j in range(2)]
+            assert list(p.levels) == need and p.cost_scaled == sum(need)
+    assert all(len({values[q.rid] for q in p}) == 1 or any(n[values[q.rid]] < 3 for q in p) for p in by.values())
+
+
 def test_hamming_search_meets_every_row(spark, tmp_path):
     given = pq.read_table(f"{SF}/embeddings.parquet").to_pylist()[:101]
     given[50]["embedding"] = [None, *given[50]["embedding"][1:]]

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
 from heapq import heapify, heappop, heappush
 from itertools import combinations, product
 
@@ -12,12 +13,13 @@ from pyspark.sql import functions as F
 from veilspark.schema import QuasiSpec
 from veilspark.sources.tables import kept
 
-from .encode import encode, signatures
+from .encode import base, encode, signatures
 from .factors import chain_weight
+from .neighbours import nearest
 from .recode import cluster_levels, recode, release
 
-#: Rows that the greedy cover and the matching of pairs hold in memory.
-MOST_COVER_ROWS, MOST_PAIR_ROWS = 5_000, 14
+#: Rows that the matching of pairs holds in memory.
+MOST_PAIR_ROWS = 14
 
 
 def suppress_all(df: DataFrame, spec: QuasiSpec) -> DataFrame:
@@ -74,68 +76,118 @@ def _small(rows: DataFrame, most: int) -> list[tuple[int, list[list[str]]]]:
     return found
 
 
-def _all_weights(chains: list, steps: tuple[int, ...]) -> np.ndarray:
-    """The weight of every two rows, from their label chains."""
-    w = np.zeros((len(chains), len(chains)), np.int32)
-    for j, step in enumerate(steps):
-        for level in range(len(chains[0][j])):
-            code: dict = {}
-            labels = np.array([code.setdefault(c[j][level], len(code)) for c in chains])
-            w += step * (labels[:, None] != labels).astype(np.int32)
-    return w
+def _cheapest_first(balls: list[list[tuple[int, int]]], costs: list[float], left: list[int]) -> list[list[tuple[int, int]]]:
+    """Again and again the ball with the least price for each row that it covers first: what each ball taken covers.
+
+    A ball is (vector, rows of it); left[v] rows of vector v are free, and get used up. Prices for a row only rise while rows get
+    covered, so the cheapest ball of a heap is priced anew and stands if its price still does.
+    """
+    covers = lambda ball: [(v, min(n, left[v])) for v, n in ball if left[v]]
+    heap = [(c / sum(n for _, n in part), x) for x, (c, b) in enumerate(zip(costs, balls, strict=True)) if (part := covers(b))]
+    heapify(heap)
+    free, chosen = sum(left), []
+    while free:
+        price, x = heappop(heap)
+        part = covers(balls[x])
+        size = sum(n for _, n in part)
+        if part and costs[x] / size == price:
+            for v, n in part:
+                left[v] -= n
+            free -= size
+            chosen.append(part)
+        elif part:
+            heappush(heap, (costs[x] / size, x))
+    return chosen
 
 
 def cover_by_balls(w: np.ndarray, k: int) -> list[list[int]]:
-    """Parts of a greedy cover: again and again the ball with the least price for each row that it covers first.
+    """Parts of a greedy cover of rows, by their weights: the cheapest ball for each row that it covers first.
 
-    A ball has a row and the k-1 to 2k-2 nearest others (ties: smaller places), and costs its size times its diameter. Prices
-    for a row only rise while rows get covered, so the cheapest ball of a heap is priced anew and stands if its price still does.
+    A ball has a row and the k-1 to 2k-2 nearest others (ties: smaller places), and costs its size times its diameter.
     """
-    n = len(w)
-    balls: list[list[int]] = []
+    balls: list[list[tuple[int, int]]] = []
     costs: list[float] = []
-    for i in range(n):
+    for i in range(len(w)):
         far = w[i].copy()
         far[i] = -1  # first in its own ball, however many rows are equal to it
         order = np.argsort(far, kind="stable")[: 2 * k - 1]
         inner = w[np.ix_(order, order)]
         for size in range(k, len(order) + 1):
-            balls.append(order[:size].tolist())
+            balls.append([(x, 1) for x in order[:size].tolist()])
             costs.append(int(inner[:size, :size].max()) * size + 1e-9)
-    heap = [(c / len(b), x) for x, (c, b) in enumerate(zip(costs, balls, strict=True))]
-    heapify(heap)
-    free, chosen = set(range(n)), []
-    while free:
-        price, x = heappop(heap)
-        part = [i for i in balls[x] if i in free]
-        if part and costs[x] / len(part) == price:
-            free.difference_update(part)
-            chosen.append(part)
-        elif part:
-            heappush(heap, (costs[x] / len(part), x))
-    return chosen
+    return [[x for x, _ in part] for part in _cheapest_first(balls, costs, [1] * len(w))]
+
+
+class _Vectors:
+    """Vectors (sig, c, q) by number, with their labels as integers: a column for each attribute and level."""
+
+    def __init__(self, found: list, steps: tuple[int, ...]):
+        self.sigs, self.count = [r.sig for r in found], [r.c for r in found]
+        self.number = {s: i for i, s in enumerate(self.sigs)}
+        heights = [len(c) for c in found[0].q]
+        self.steps = np.repeat(np.array(steps), heights)
+        self.labels = np.empty((len(found), sum(heights)), np.int32)
+        for at, (j, level) in enumerate((j, level) for j, h in enumerate(heights) for level in range(h)):
+            code: dict = {}
+            self.labels[:, at] = [code.setdefault(r.q[j][level], len(code)) for r in found]
+
+    def weights(self, i: int, others: list[int]) -> np.ndarray:
+        return ((self.labels[others] != self.labels[i]) * self.steps).sum(1)
+
+    def balls(self, i: int, others: list[int], k: int) -> Iterator[tuple[list[tuple[int, int]], float]]:
+        """The balls of k to 2k-1 rows around a row of vector i, with their costs; `others` nearest first."""
+        inside, size, far, at = [i], self.count[i], 0, iter(others)
+        for most in range(k, 2 * k):
+            while size < most and (x := next(at, None)) is not None:
+                far = max(far, int(self.weights(x, inside).max()))
+                inside.append(x)
+                size += self.count[x]
+            if size < most:
+                return
+            before = size - self.count[inside[-1]]
+            yield [(v, self.count[v]) for v in inside[:-1]] + [(inside[-1], most - before)], far * most + 1e-9
 
 
 def greedy_cover(df: DataFrame, spec: QuasiSpec, k: int) -> DataFrame:
     """Greedy cover by balls of k to 2k-1 rows, each priced by size times diameter; rows covered twice stay in the first ball.
 
-    A ball that keeps fewer than k rows gives them to the nearest full one. The approach of the k log k approximation.
+    k equal rows or more are a cluster that costs nothing, so it comes first; equal rows are otherwise alike, and balls count them.
+    A ball that keeps fewer than k rows gives them to the nearest full cluster. The approach of the k log k approximation. Spark
+    finds the nearest vectors; the driver holds each distinct vector and, for one with fewer than k rows, 2k-2 others.
     """
     rows = kept(encode(df, spec), "cover")
-    small = _small(rows, MOST_COVER_ROWS)
-    if len(small) < k:
-        raise ValueError(f"{len(small)} rows can't hide among {k}")
-    w = _all_weights([q for _, q in small], spec.steps)
-    chosen = cover_by_balls(w, k)
-    full = [p for p in chosen if len(p) >= k]
-    loose = [i for p in chosen if len(p) < k for i in p]
-    while not full or (loose and len(loose) >= k):
-        full.append(loose[:k])
-        loose = loose[k:]
-    for i in loose:
-        min(full, key=lambda p: (w[i, p].min(), p[0])).append(i)
-    pairs = [(small[i][0], str(c)) for c, p in enumerate(full) for i in p]
-    return recode(rows, df.sparkSession.createDataFrame(pairs, "rid long, cluster string"), spec)
+    sigs = kept(signatures(rows), "cover-sigs")
+    total = sigs.agg(F.coalesce(F.sum("c"), F.lit(0))).first()[0]
+    if total < k:
+        raise ValueError(f"{total} rows can't hide among {k}")
+    v = _Vectors(sigs.orderBy("sig").collect(), spec.steps)
+    few = [i for i, c in enumerate(v.count) if c < k]
+    others: dict[int, list[int]] = {i: [] for i in few}
+    if few:
+        near = nearest(sigs, spec, 2 * k - 1).join(sigs.where(F.col("c") < k).select(F.col("sig").alias("src")), "src")
+        for r in near.select("src", "dst").orderBy("src", "rank").collect():
+            others[v.number[r.src]].append(v.number[r.dst])
+    found = [b for i in few for b in v.balls(i, others[i], k)]
+    left = [c if c < k else 0 for c in v.count]
+    chosen = _cheapest_first([b for b, _ in found], [c for _, c in found], left)
+    full = [[(i, c)] for i, c in enumerate(v.count) if c >= k] + [p for p in chosen if sum(n for _, n in p) >= k]
+    place = [(i, c) for c, p in enumerate(full) for i, _ in p]
+    inside, cluster = [i for i, _ in place], [c for _, c in place]
+    parts = [(v.sigs[i], n, c) for c, p in enumerate(full) for i, n in p]
+    for i, n in (x for p in chosen if sum(n for _, n in p) < k for x in p):
+        parts.append((v.sigs[i], n, cluster[int(v.weights(i, inside).argmin())]))
+    parts.sort()
+    taken: dict[int, int] = {}
+    spans = []
+    for sig, n, c in parts:
+        spans.append((sig, taken.get(sig, 0), taken.get(sig, 0) + n, str(c)))
+        taken[sig] = taken.get(sig, 0) + n
+    named = df.sparkSession.createDataFrame(spans, "sig long, low long, high long, cluster string")
+    known = rows.select("rid", base().alias("b_")).join(sigs.select("sig", "c", base().alias("b_")), "b_")
+    whole = known.where(F.col("c") >= k).join(named, "sig").select("rid", "cluster")
+    nth = F.row_number().over(Window.partitionBy("sig").orderBy("rid")) - 1
+    split = known.where(F.col("c") < k).withColumn("nth", nth).join(named, "sig").where("nth >= low and nth < high").select("rid", "cluster")
+    return recode(rows, whole.unionByName(split), spec)
 
 
 def best_pairs(w: list[list[int]]) -> tuple[int, list[tuple[int, ...]]]:
