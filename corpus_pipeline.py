@@ -20,6 +20,8 @@ from veilspark.llm.packing import pack
 from veilspark.llm.repeats import remove_repeats
 
 COLUMNS = ["doc_id", "text", "lang", "source", "n_chars"]
+#: Languages of the corpus that is packed.
+LANGUAGES = ("en",)
 
 
 def _documents(rows: DataFrame) -> DataFrame:
@@ -28,9 +30,12 @@ def _documents(rows: DataFrame) -> DataFrame:
 
 
 def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents without a language (no letter in them) go. Learns from labelled rows that op4 may learn from."""
+    """Documents whose text is predicted to be in none of `LANGUAGES` go, and those without a letter; the given lang is not looked at.
+
+    Learns from labelled rows that op4 may learn from.
+    """
     model = train(docs.where(~held_out(F.col("doc_id"))), _tokenizer_assets.path("byte_bpe_multi_50k.tiktoken"))
-    return keep_labelled(docs, model).select(*COLUMNS)
+    return keep_labelled(docs, model, languages=LANGUAGES).select(*COLUMNS)
 
 
 def line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

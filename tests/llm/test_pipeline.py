@@ -1,6 +1,9 @@
 """The pipeline's stages: what each keeps, on the given documents and on odd ones."""
 
+from pyspark.sql import functions as F
+
 import corpus_pipeline as cp
+from veilspark.llm.langid import held_out
 
 from .conftest import SF
 
@@ -32,3 +35,10 @@ def test_stages_stand_odd_documents(spark, odd, none):
     assert {r.doc_id for r in cp.repeated_spans(spark, odd, SF).collect()} >= {1, 2, 3, 4, 7, 8}
     for stage in (cp.line_dedup, cp.near_dedup, cp.repeated_spans, cp.packing):
         assert stage(spark, none, SF).count() == 0
+
+
+def test_language_id_keeps_the_wanted_language(spark, docs):
+    hidden = docs.withColumn("lang", F.when(held_out(F.col("doc_id")), F.lit("en")).otherwise(F.col("lang")))  # what is not learned from says nothing
+    left = {r.doc_id for r in cp.language_id(spark, hidden, SF).collect()}
+    rows = docs.select("doc_id", "lang").collect()
+    assert left == {r.doc_id for r in rows if r.lang == "en"} and len(left) < len(rows)
