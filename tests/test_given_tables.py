@@ -9,7 +9,7 @@ from .test_pairs import same_as_sql
 
 @pytest.mark.parametrize(
     ("name", "table"),
-    [("r65_udtf_report", "lineitem"), ("w23_cycle_cuts", "orders")],
+    [("r65_udtf_report", "lineitem"), ("w23_cycle_cuts", "orders"), ("w26_reduction_binary", "events")],
 )
 def test_result_follows_the_table(spark, tmp_path, name, table):
     (tmp_path / "all").mkdir()
