@@ -9,7 +9,7 @@ from .test_pairs import same_as_sql
 
 @pytest.mark.parametrize(
     ("name", "table"),
-    [("r65_udtf_report", "lineitem"), ("w23_cycle_cuts", "orders"), ("w26_reduction_binary", "events"), ("w27_reduction_ternary", "events"), ("w28_threshold", "events"), ("w29_limit", "lineitem")],
+    [("r65_udtf_report", "lineitem"), ("w23_cycle_cuts", "orders"), ("w26_reduction_binary", "events"), ("w27_reduction_ternary", "events"), ("w28_threshold", "events"), ("w29_limit", "lineitem"), ("w30_ring", "embeddings")],
 )
 def test_result_follows_the_table(spark, tmp_path, name, table):
     (tmp_path / "all").mkdir()
