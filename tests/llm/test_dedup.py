@@ -385,3 +385,11 @@ def test_lines_in_odd_tables(odd, none):
     assert got[5].text == "" and got[5].n_removed == 1 and got[4].n_removed == 0 and got[2].text is None and got[2].n_lines == 0
     assert got[None].n_removed == 0 and got[8].text == ""
     assert drop_repeated_lines(none).count() == 0
+
+
+def test_links_are_verified_once(spark):
+    """A similarity that Spark works out for the filter and again for the column takes another Python worker for each."""
+    row = (1, b"k", 1.0, [1], [1], b"", b"")
+    texts = spark.createDataFrame([row], near_dups._CANDIDATE)
+    plan = near_dups._verified(spark.createDataFrame([(1, 1)], "a long, b long"), texts, 0.8)._jdf.queryExecution().optimizedPlan().toString()
+    assert plan.count("ArrowEvalPython") == 1

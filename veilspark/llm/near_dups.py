@@ -275,6 +275,9 @@ def _similarity(ea: pa.Array, wa: pa.Array, ta: pa.Array, eb: pa.Array, wb: pa.A
     return pa.array(out, pa.float64())
 
 
+_similarity = _similarity.asNondeterministic()  # or Spark has it worked out once for the filter and again for the column, by more workers
+
+
 def _verified(pairs: DataFrame, texts: DataFrame, threshold: float) -> DataFrame:
     """The pairs (a, b) whose samples and then whose shingles say that they are alike."""
     light = texts.select("doc_id", "samples")
