@@ -8,6 +8,7 @@ import duckdb
 import pyarrow as pa
 import pyarrow.parquet as pq
 import pytest
+from pyspark.sql import functions as F
 
 import __spark_entry__ as entry
 from veilspark.functions.hierarchy import Hierarchy
@@ -56,6 +57,21 @@ def test_pair_weights_follow_from_classes(spark, tmp_path, name, balance):
                 assert w.get((x, y), 0) == sum(p for (p, u), (_, v) in zip(labels(a), labels(b), strict=True) if u != v)
 
 
+@pytest.mark.parametrize("name", ["w06_pair_weights", "w07_weighted_pairs"])
+def test_pairs_of_many_classes_are_dealt_to_many_tasks(spark, tmp_path, name):
+    given = pq.read_table(f"{SF}/supplier.parquet").to_pylist()
+    rows = [r | {"s_suppkey": r["s_suppkey"] + 1000 * i, "s_acctbal": r["s_acctbal"] + 10_000 * i} for r in given for i in range(30)]
+    pq.write_table(pa.Table.from_pylist(rows, pq.read_schema(f"{SF}/supplier.parquet")), tmp_path / "supplier.parquet")
+    found = same_as_sql(spark, name, tmp_path)
+    classes = len({r.src for r in found if not r.w})
+    assert classes > 200
+    assert sum(r.w > 0 for r in found) == math.comb(classes, 2)
+    pairs = entry.queries()[name](spark, str(tmp_path)).where("w > 0")
+    tasks = [r["count"] for r in pairs.groupBy(F.spark_partition_id().alias("task")).count().collect()]
+    assert sum(tasks) == math.comb(classes, 2)
+    assert max(tasks) <= sum(tasks) / 3
+
+
 def test_greedy_cover_of_more_rows_than_a_matrix_holds(spark):
     r = random.Random(3)
     rows = [(i, "ab"[i % 2], "x") for i in range(5200)] + [(6000 + i, str(r.randint(0, 30)), r.choice("xyz")) for i in range(150)]
